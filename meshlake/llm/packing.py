@@ -18,6 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .text import written
 
@@ -125,5 +126,5 @@ def best_fit_pack(pieces: DataFrame, capacity: int, bucket_pieces: int = BUCKET_
             columns = [*batch.columns[:-1], pa.array(first_bin + own // each), pa.array(offset + own % each * length)]
             yield pa.RecordBatch.from_arrays(columns, [*batch.schema.names[:-1], "sequence_id", "offset"])
 
-    schema = pieces.schema.add("sequence_id", "long").add("offset", "long")
+    schema = T.StructType(list(pieces.schema)).add("sequence_id", "long").add("offset", "long")
     return ranked.mapInArrow(batches, schema)

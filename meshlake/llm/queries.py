@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import line_frequency, minhash, mixing, packing, quality, tokens, topk
+from . import html_blocks, line_frequency, minhash, mixing, packing, paragraphs, quality, tokens, topk, training_order, warc
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -23,6 +23,11 @@ def byte_bpe() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op1_warc_derivatives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = warc.derivatives(warc.responses(table(spark, sf_dir, "pages")))
+    return rows.withColumnRenamed("source_id", "page_id").withColumn("block", F.decode("block", "utf-8")).drop("record")
+
+
 def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     pieces = tokens.token_pieces(table(spark, sf_dir, "documents"), byte_bpe(), 2048)
     return packing.best_fit_pack(pieces, 2048)
@@ -36,21 +41,40 @@ def op3_quality_ranking(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= model.cut).cast("int").alias("predicted"))
 
 
+def op4_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return paragraphs.dedup_substrings(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sources(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op6_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = training_order.sequences(table(spark, sf_dir, "documents"), byte_bpe(), 2048)
+    return training_order.training_order(rows, key=20240607, stride_bytes=4096).select("slot", "shard", "byte_offset", "sequence", "first_doc", "tokens", F.crc32("ids").alias("ids_crc32"), "ids")
+
+
 def op7_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_frequency.line_frequency(table(spark, sf_dir, "documents"), F.col("source"))
 
 
+def op8_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_blocks.extract(table(spark, sf_dir, "pages"))
+
+
 def op9_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     vectors = topk.integer_vectors(table(spark, sf_dir, "embeddings"), "vec_id", "embedding")
     return topk.exact_top_k(vectors, F.col("vec_id") % 20 == 0, 20)
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict:
-    return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
+    return {k: v for k, v in globals().items() if (k.startswith("op") and callable(v)) or k == "pipeline"}
 
 
 def oracle_sql() -> dict[str, str]:
