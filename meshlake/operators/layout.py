@@ -115,7 +115,7 @@ def pack(nested: DataFrame) -> DataFrame:
 def unfold(data: bytes, k: int) -> list[tuple[int, int, int, int, int, int, np.ndarray]]:
     """Cells of one tree from its bytes alone: (level, path, x, y, z relative to the root, tag, variables).  Parents come from the tags, as no links are stored."""
     root, levels = unpack_tree(data, k)
-    out, above = [(0, 0, 0, 0, 0, int(bool(levels)), root)], [(0, 0, 0, 0)]
+    out, above = [(0, 0, 0, 0, 0, int(bool(levels)), root)], [(0, 0, 0, 0)] * bool(levels)
     for depth, (values, tags) in enumerate(levels, 1):
         if len(above) != len(values):
             raise ValueError("the number of nodes is not the number of tags set one level up")

@@ -75,3 +75,9 @@ class OctreeStore(DataSource):
 
     def reader(self, schema):
         return OctreeReader(self.options["path"], int(self.options.get("bufferbytes", self.options.get("bufferBytes", 1 << 20))))
+
+
+def register(spark) -> None:
+    """Makes the format "octree_store" known and lets filters reach it."""
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    spark.dataSource.register(OctreeStore)
