@@ -69,7 +69,7 @@ def mix_sources(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     )
     sized = written(sized, "sizes")
     targets = written(source_targets(sized, weights, share, cap), "targets")
-    mean = sized.groupBy("source").agg((F.sum(F.col("v") * F.col("size")) / F.sum("size")).alias("mean"))
+    mean = sized.groupBy("source").agg(F.coalesce(F.sum(F.col("v") * F.col("size")) / F.nullif(F.sum("size"), F.lit(0)), F.lit(1.0)).alias("mean"))
     t = targets.alias("t")
     rows = sized.alias("d").join(t, F.col("d.source").eqNullSafe(F.col("t.source"))).select("d.*", "source_size", "docs", "target")
     if priority is None:
@@ -80,7 +80,8 @@ def mix_sources(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     u = uniform(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), seed)
     rows = rows.withColumn("u", u).withColumn("odds", F.when(F.col("p") > 0, F.col("u") / (1 - F.col("u")) / (F.col("p") / (1 - F.col("p")))))
     # The odds back on (0, 1), as if p were the source's own fraction: even buckets, in the order of the odds.
-    own = F.col("target") / F.col("source_size") - F.floor(F.col("target") / F.col("source_size"))
+    own = F.coalesce(F.col("target") / F.nullif("source_size", F.lit(0)), F.lit(0.0))
+    own = own - F.floor(own)
     own = F.when((own > 0) & (own < 1), own).otherwise(0.5)
     even = F.col("odds") * (own / (1 - own))
     rows = rows.withColumn("bucket", F.floor(F.ceil(F.col("docs") / bucket_docs) * (even / (1 + even))))
