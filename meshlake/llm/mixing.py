@@ -6,7 +6,8 @@ taken for certain; the fraction p is an inclusion probability.  Documents are ra
 words that the source still needs: a sample of fixed size in words.
 
 Nothing is sorted globally: the odds are dealt into buckets of about ``bucket_docs`` documents, prefix sums over bucket totals find the
-one bucket of each source in which the sample ends, and only that bucket is walked in order.
+one bucket of each source in which the sample ends, and only that bucket is walked in order: a document that fits what is missing is taken, and at last
+the one that comes nearest to the rest.
 """
 
 from __future__ import annotations
@@ -103,8 +104,12 @@ def mix_sources(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     taken = F.aggregate(
         "items", F.struct(F.col("gap"), F.array().cast("array<int>").alias("f")),
         lambda s, x: F.struct(F.when(x["size"] <= s["gap"], s["gap"] - x["size"]).otherwise(s["gap"]).alias("gap"), F.concat(s["f"], F.array((x["size"] <= s["gap"]).cast("int"))).alias("f")),
-    )["f"]
-    walked = walked.withColumn("f", taken).select("source", "source_size", "target", F.explode(F.arrays_zip("items", "f")).alias("x"))
+    )
+    # What is still missing then: the document left whose size comes nearest to it, if taking it brings the source nearer to its target.
+    walked = walked.withColumn("w", taken)
+    left = F.transform("items", lambda x, i: F.when((F.get("w.f", i) == 0) & (x["size"] > 0) & (x["size"] < F.col("w.gap") * 2), F.struct(F.abs(x["size"] - F.col("w.gap")).alias("d"), i.alias("i"))))
+    walked = walked.withColumn("best", F.array_min(F.filter(left, lambda x: x.isNotNull()))["i"])
+    walked = walked.withColumn("f", F.transform("w.f", lambda v, i: F.when(i == F.col("best"), 1).otherwise(v))).select("source", "source_size", "target", F.explode(F.arrays_zip("items", "f")).alias("x"))
     walked = walked.select(F.col("x.items.doc_id").alias("doc_id"), "source", F.col("x.items.size").alias("size"), "source_size", "target", F.col("x.items.whole").alias("whole"), F.col("x.f").alias("extra"))
     out = clear.select(*columns).unionByName(walked)
     copies = (F.col("whole") + F.col("extra")).cast("long")
@@ -157,10 +162,16 @@ with sized as (
     select q.source, q.n, q.doc_id, q.size, q.source_size, q.target, q.whole, (q.size <= g.gap)::int, case when q.size <= g.gap then g.gap - q.size else g.gap end
     from go g join q0 q on q.n = g.n + 1 and q.source is not distinct from g.source
   ) select * from go
+), missing as (
+  select source, arg_max(gap, n) as g from walk group by source
+), nearest as (
+  select source, n from (
+    select w.source, w.n, row_number() over (partition by w.source order by abs(w.size - m.g), w.n) as r
+    from walk w join missing m on w.source is not distinct from m.source where w.extra = 0 and w.size > 0 and w.size < m.g * 2) where r = 1
 ), joined as (
   select doc_id, size, source_size, target, whole, case when odds is not null and (last is null or bucket < last) then 1 else 0 end as extra from p0 where bucket is distinct from last or bucket is null
   union all
-  select doc_id, size, source_size, target, whole, extra from walk
+  select w.doc_id, w.size, w.source_size, w.target, w.whole, case when b.n is null then w.extra else 1 end from walk w left join nearest b on w.n = b.n and w.source is not distinct from b.source
 )
 select doc_id, size, source_size, target, (size * (whole + extra))::bigint as taken from joined
 """

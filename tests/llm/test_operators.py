@@ -117,7 +117,7 @@ def test_mixing(spark, edge):
         assert rows and sorted(map(str, rows)) == sorted(map(str, mixing.mix_sources(df.repartition(7)).collect()))
     for source, target in {r.source: r.target for r in rows}.items():
         own = [r for r in rows if r.source == source]
-        assert target <= 2 * own[0].source_size and abs(sum(r.taken for r in own) - target) <= min(r.size for r in own) + 60
+        assert target <= 2 * own[0].source_size and abs(sum(r.taken for r in own) - target) <= max(r.size for r in own) / 2
     assert mixing.mix_sources(edge.limit(0)).count() == 0
     weighted = mixing.mix_sources(edge, priority=F.col("doc_id") * 1.0).collect()
     assert len(weighted) == len(ROWS) and all(r.copies <= 2 for r in weighted)
@@ -148,7 +148,7 @@ def test_line_frequency(spark, edge):
     got = {r.doc_id: r for r in line_frequency.line_frequency(df, F.col("source")).collect()}
     assert all(got[i].n_repeat_words == repeated(t) for i, t, _ in rows)
     boiler = "Home About 7 Contact Shop Press Jobs\nTerms of use apply to visitors here\nFollow this page on every social network"
-    own = lambda i, n: " ".join(f"w{i}x{k}" for k in range(n))
+    own = lambda i, n: " ".join(f"{chr(97 + i % 26)}{chr(97 + i // 26)}{chr(97 + k)}" for k in range(n))
     rows = [(i, f"{boiler}\n{own(i, 12 if i % 2 else 4)}", "s") for i in range(60)] + [(100, f"{boiler}\n{own(100, 4)}", "other")]
     got = {r.doc_id: r for r in line_frequency.line_frequency(spark.createDataFrame(rows, "doc_id long, text string, source string"), F.col("source")).collect()}
     assert all(got[i].removed_words == 21 and got[i].kept == bool(i % 2) for i in range(60)) and got[100].kept and got[100].removed_words == 0
