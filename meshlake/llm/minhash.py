@@ -10,8 +10,8 @@ With the defaults (14 chunks of 5 symbols, 1 error) that is every pair within 27
 Pairs are never expanded within a bucket of copies:
 1. documents with the same shingle set become one class, named by its smallest id;
 2. each class in a bucket is linked to the bucket's smallest class, links are confirmed on full sets, and components are formed;
-3. only classes of one bucket that are still in different components are paired, if their signatures are near enough; again
-   confirmed on full sets.  A pair inside one component can't change the result, so no link between components is lost.
+3. only classes of one bucket that are still in different components are paired, if longer signatures (1536 symbols) leave a chance above
+   3e-7 that they are similar enough; again confirmed on full sets.  A pair inside one component can't change the result, so no link between components is lost.
 """
 
 from __future__ import annotations
@@ -25,18 +25,21 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .graph import connected_components
-from .text import SHINGLE, Words, minhash, mix, slices, written
+from .text import SHINGLE, Words, minhash, mix, slices, small_batches, written
 
 CHUNKS, WIDTH, ERRORS = 14, 5, 1
+#: Bits of a symbol, and deviations from the mean distance, that pairs of the second step are held against.
+BITS, DEVIATIONS = 4, 5.5
+#: Symbols, bits and deviations of the longer signatures of the third step: a pair of similarity 0.75 is missed in 3e-7.
+LONG, LONG_BITS, LONG_DEVIATIONS = 1536, 2, 5.0
 #: Ids that may be broadcast (16 MB of longs); above that the same join shuffles.
 BROADCAST_IDS = 2_000_000
-_NIBBLES = 16
 
 
-def allowed_distance(symbols: int, similarity: float) -> int:
-    """Differing 4-bit symbols that a pair of this similarity exceeds with a chance below 1e-7 (mean + 5.5 deviations)."""
-    p = (1 - similarity) * 15 / 16
-    return int(symbols * p + 5.5 * sqrt(symbols * p * (1 - p))) + 1
+def allowed_distance(symbols: int, bits: int, similarity: float, deviations: float) -> int:
+    """Symbols that differ in their low bits, which a pair of this similarity exceeds by chance beyond so many deviations only."""
+    p = (1 - similarity) * (1 - 0.5**bits)
+    return int(symbols * p + deviations * sqrt(symbols * p * (1 - p))) + 1
 
 
 def signatures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", symbols: int = CHUNKS * WIDTH, shingle: int = SHINGLE) -> DataFrame:
@@ -87,32 +90,59 @@ def chunk_keys(reps: DataFrame, chunks: int = CHUNKS, width: int = WIDTH, errors
     return reps.select("id", "sig").mapInArrow(batches, "key long, id long")
 
 
-def _nibble_words(reps: DataFrame, symbols: int) -> DataFrame:
-    """(id, n, s0, s1, ...): the low 4 bits of each symbol, sixteen to a long, so that distances stay in generated code."""
-    count = -(-symbols // _NIBBLES)
+def _planes(sig: np.ndarray, bits: int) -> list[pa.Array]:
+    """The low ``bits`` bits of each symbol as bit planes, 64 symbols to a long: block by block, plane by plane."""
+    rows, symbols = sig.shape
+    blocks = -(-symbols // 64)
+    full = np.zeros((rows, blocks * 64), np.uint16)
+    full[:, :symbols] = sig
+    packed = [np.packbits((full >> k & 1).astype(np.uint8), axis=1, bitorder="little").reshape(rows, blocks, 8).copy().view("<i8")[:, :, 0] for k in range(bits)]
+    return [pa.array(np.ascontiguousarray(packed[k][:, j])) for j in range(blocks) for k in range(bits)]
+
+
+def _plane_columns(symbols: int, bits: int) -> list[str]:
+    return [f"s{i}" for i in range(-(-symbols // 64) * bits)]
+
+
+def traits_of(reps: DataFrame, symbols: int, bits: int) -> DataFrame:
+    """(id, n, s0, s1, ...): signatures as bit planes, so that distances stay in generated code."""
+    names = _plane_columns(symbols, bits)
 
     def batches(it):
         for batch in it:
-            if not batch.num_rows:
-                continue
-            sig = np.frombuffer(b"".join(batch.column(2).to_pylist()), np.uint16).reshape(batch.num_rows, symbols).astype(np.uint64) & np.uint64(15)
-            full = np.zeros((batch.num_rows, count * _NIBBLES), np.uint64)
-            full[:, :symbols] = sig
-            full = (full.reshape(-1, count, _NIBBLES) << (np.arange(_NIBBLES, dtype=np.uint64) * np.uint64(4))).sum(axis=2, dtype=np.uint64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(full[:, i].copy().view(np.int64)) for i in range(count))], ["id", "n", *(f"s{i}" for i in range(count))])
+            if batch.num_rows:
+                sig = np.frombuffer(b"".join(batch.column(2).to_pylist()), np.uint16).reshape(batch.num_rows, symbols)
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *_planes(sig, bits)], ["id", "n", *names])
 
-    return reps.select("id", "n", "sig").mapInArrow(batches, "id long, n long, " + ", ".join(f"s{i} long" for i in range(count)))
+    return reps.select("id", "n", "sig").mapInArrow(batches, "id long, n long, " + ", ".join(f"{c} long" for c in names))
 
 
-def _near(symbols: int, percent: int, allowed: int) -> Column:
-    """Whether rows x and y may reach the similarity: by set sizes, and by the distance of their 4-bit symbols."""
+def long_traits(texts: DataFrame, symbols: int, bits: int, shingle: int = SHINGLE) -> DataFrame:
+    """The same, straight from (id, text), for signatures too long to keep as symbols; texts without words are left out."""
+    names = _plane_columns(symbols, bits)
+
+    def batches(it):
+        for batch in it:
+            for rows, data, offsets in slices(batch, "text"):
+                values, to = Words(data, offsets, lower=True).shingles(shingle)
+                full = np.flatnonzero(np.diff(to))
+                n = [len(np.unique(values[to[g] : to[g + 1]])) for g in full]
+                sig = minhash(values, np.append(to[:-1][full], to[-1]), symbols, seed=13)
+                yield pa.RecordBatch.from_arrays([rows.column(0).take(pa.array(full)), pa.array(n, pa.int64()), *_planes(sig, bits)], ["id", "n", *names])
+
+    return texts.select("id", "text").mapInArrow(batches, "id long, n long, " + ", ".join(f"{c} long" for c in names))
+
+
+def _near(symbols: int, bits: int, percent: int, deviations: float) -> Column:
+    """Whether rows x and y may reach the similarity: by set sizes, and by the number of symbols that differ in their low bits."""
     far = F.lit(0)
-    for i in range(-(-symbols // _NIBBLES)):
-        d = F.col(f"x.s{i}").bitwiseXOR(F.col(f"y.s{i}"))
-        d = d.bitwiseOR(F.shiftrightunsigned(d, 2))
-        d = d.bitwiseOR(F.shiftrightunsigned(d, 1)).bitwiseAND(F.lit(0x1111111111111111))
+    for j in range(-(-symbols // 64)):
+        d = None
+        for k in range(bits):
+            one = F.col(f"x.s{j * bits + k}").bitwiseXOR(F.col(f"y.s{j * bits + k}"))
+            d = one if d is None else d.bitwiseOR(one)
         far = far + F.bit_count(d)
-    return (F.least("x.n", "y.n") * 100 >= F.greatest("x.n", "y.n") * percent) & (far <= allowed)
+    return (F.least("x.n", "y.n") * 100 >= F.greatest("x.n", "y.n") * percent) & (far <= allowed_distance(symbols, bits, percent / 100, deviations))
 
 
 def shingle_sets(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str, shingle: int = SHINGLE) -> DataFrame:
@@ -125,10 +155,15 @@ def shingle_sets(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str, sh
                 own = [np.unique(values[to[g] : to[g + 1]]).tobytes() for g in range(len(to) - 1)]
                 yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(own, pa.binary())], ["id", "own"])
 
+    return texts_of(docs, ids, id_col, text_col).mapInArrow(batches, "id long, own binary")
+
+
+def texts_of(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(id, text) of the rows whose id is in ``ids``: by broadcast up to BROADCAST_IDS ids, else by shuffle."""
     ids = ids.select(F.col("id").alias("wanted"))
     ids = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    return texts.join(ids, F.col("id") == F.col("wanted"), "left_semi").mapInArrow(batches, "id long, own binary")
+    return texts.join(ids, F.col("id") == F.col("wanted"), "left_semi")
 
 
 def confirmed(docs: DataFrame, pairs: DataFrame, id_col: str, text_col: str, percent: int, shingle: int = SHINGLE) -> DataFrame:
@@ -157,6 +192,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     Ids are taken as keys: of rows that share an id each is judged by its own text.  A row without an id is never linked and always
     kept, with a null component.  Empty and null texts have no shingles and no links.  Extra columns of ``docs`` are ignored.  An empty table gives an empty result.
     """
+    small_batches(docs.sparkSession)
     symbols = chunks * width
     rows = written(signatures(docs, id_col, text_col, symbols, shingle), "signatures")
     live = rows.where("n > 0 and id is not null")
@@ -164,8 +200,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     keyed = chunk_keys(reps, chunks, width, errors)
     pivots = keyed.groupBy("key").agg(F.min("id").alias("p"), F.max("id").alias("q")).where("p < q").select("key", "p")
     members = written(keyed.join(pivots, "key"), "buckets")
-    traits = written(_nibble_words(reps, symbols), "traits")
-    near = _near(symbols, percent, allowed_distance(symbols, percent / 100))
+    traits = written(traits_of(reps, symbols, BITS), "traits")
+    near = _near(symbols, BITS, percent, DEVIATIONS)
 
     first = members.where("id <> p").select(F.col("p").alias("a"), F.col("id").alias("b")).distinct()
     first = first.join(traits.alias("x"), F.col("a") == F.col("x.id")).join(traits.alias("y"), F.col("b") == F.col("y.id")).where(near).select("a", "b")
@@ -175,7 +211,11 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     # What is left: classes that share a bucket with a class of another component.
     placed = members.select("key", "id").join(labels.withColumnRenamed("node", "id"), "id", "left").select("key", "id", F.coalesce("component", "id").alias("c"))
     mixed = placed.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 < c1").select("key")
-    left = written(placed.join(mixed, "key").join(traits, "id"), "mixed")
+    left = written(placed.join(mixed, "key"), "mixed")
+    ids = written(left.select("id").distinct(), "ids")
+    long = long_traits(texts_of(docs, ids, id_col, text_col), LONG, LONG_BITS, shingle).dropDuplicates(["id"])
+    left = left.join(written(long, "traits"), "id")
+    near = _near(LONG, LONG_BITS, percent, LONG_DEVIATIONS)
     second = left.alias("x").join(left.alias("y"), (F.col("x.key") == F.col("y.key")) & (F.col("x.c") < F.col("y.c")) & near)
     second = written(second.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct(), "pairs")
     more = confirmed(docs, second, id_col, text_col, percent, shingle)

@@ -41,6 +41,12 @@ def shared_dir(spark: SparkSession, name: str) -> str:
     return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
+def small_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Arrow batches of at most ``rows`` rows from now on: rows hold whole texts, and 10,000 of them (the default) fill a worker's memory."""
+    if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > rows:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+
+
 def written(df, name: str):
     """df, written as Parquet to the shared folder and read back: cuts the lineage, survives lost executors."""
     path = shared_dir(df.sparkSession, name)
