@@ -214,10 +214,13 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     left = written(placed.join(mixed, "key"), "mixed")
     ids = written(left.select("id").distinct(), "ids")
     long = long_traits(texts_of(docs, ids, id_col, text_col), LONG, LONG_BITS, shingle).dropDuplicates(["id"])
-    left = left.join(written(long, "traits"), "id")
+    keys = left.groupBy("id").agg(F.collect_set("key").alias("keys"))  # chunks * choices at most
+    left = left.join(written(long.join(keys, "id"), "traits"), "id")
     near = _near(LONG, LONG_BITS, percent, LONG_DEVIATIONS)
-    second = left.alias("x").join(left.alias("y"), (F.col("x.key") == F.col("y.key")) & (F.col("x.c") < F.col("y.c")) & near)
-    second = written(second.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct(), "pairs")
+    # A pair is taken in one of the buckets that it shares, the one of the least key.
+    once = F.array_min(F.array_intersect("x.keys", "y.keys")) == F.col("x.key")
+    second = left.alias("x").join(left.alias("y"), (F.col("x.key") == F.col("y.key")) & (F.col("x.c") < F.col("y.c")) & near & once)
+    second = written(second.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")), "pairs")
     more = confirmed(docs, second, id_col, text_col, percent, shingle)
     # Links between components, by the components' names: the first round's stars need no second look.
     renamed = labels.select(F.col("node").alias("a"), F.col("component").alias("ca"))
