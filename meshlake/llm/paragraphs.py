@@ -4,8 +4,9 @@ Two kinds of substrings are looked at:
 - paragraphs (lines) of at least ``min_words`` words: MinHash banding, tuned for recall, proposes pairs; each is confirmed by exact Jaccard similarity of five-word
   shingle sets; confirmed pairs are clustered by connected components, and all of a cluster but its first paragraph go;
 - passages inside paragraphs: word windows chosen by winnowing (the window of the least hash in every ``winnow`` neighbours) are joined across documents.
-  Equal runs of ``window + winnow - 1`` words always share one.  A run of neighbouring shared windows of at least ``min_run`` words goes, unless its document is the
-  first (smallest id) that has them.  With the defaults every passage of 50 words or more that repeats word for word is met.
+  Equal runs of ``window + winnow - 1`` words always share one.  They are seeds only: about those that are shared, all runs of ``min_run`` words are joined across
+  documents, and every word of a run goes, unless its document is the first (smallest id) that has it.  With the defaults every passage of 23 words or more that
+  repeats word for word goes from its first word to its last; of 20 to 22 words those that share a seed.
 """
 
 from __future__ import annotations
@@ -19,8 +20,8 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .minhash import near_duplicates
-from .text import Words, mix, slices, written
+from .minhash import near_duplicates, texts_of
+from .text import Words, mix, slices, small_batches, written
 
 MIN_WORDS, WINDOW, WINNOW, MIN_RUN, RECALL, ROWS = 40, 8, 16, 20, 0.995, 3
 _PARA_BITS = 20
@@ -57,8 +58,17 @@ def winnowed(h: np.ndarray, winnow: int) -> np.ndarray:
     return np.unique(len(h) - 1 - at)
 
 
+def _placed(values: np.ndarray, doc: np.ndarray, at: np.ndarray, ids: pa.Array, names: list[str]) -> pa.RecordBatch:
+    """A row for each different value of a document: the value, the document's id, and its places."""
+    order = np.lexsort((at, values, doc))
+    values, doc, at = values[order], doc[order], at[order]
+    first = np.flatnonzero(np.append(True, (values[1:] != values[:-1]) | (doc[1:] != doc[:-1]))[: len(values)])
+    places = pa.ListArray.from_arrays(pa.array(np.append(first, len(at)), pa.int32()), pa.array(at, pa.int32()))
+    return pa.RecordBatch.from_arrays([pa.array(values[first].view(np.int64)), ids.take(pa.array(doc[first])), places], names)
+
+
 def anchors(docs: DataFrame, id_col: str, text_col: str, window: int = WINDOW, winnow: int = WINNOW) -> DataFrame:
-    """(h, id, n, at): chosen windows of each document, by number and by the place of their first word."""
+    """(h, id, at): chosen windows of each document, once each, with the places of their first words."""
 
     def batches(it):
         for batch in it:
@@ -67,23 +77,59 @@ def anchors(docs: DataFrame, id_col: str, text_col: str, window: int = WINDOW, w
                 values, to = words.shingles(window)
                 values = mix(values ^ np.uint64(0xA5A5A5A5))
                 got = [winnowed(values[to[g] : to[g + 1]], winnow) if words.counts[g] >= window else np.zeros(0, np.int64) for g in range(len(to) - 1)]
-                size = [len(x) for x in got]
                 at = np.concatenate(got) if got else np.zeros(0, np.int64)
-                doc = np.repeat(np.arange(len(got)), size)
-                n = np.concatenate([np.arange(s) for s in size]) if size else at
-                yield pa.RecordBatch.from_arrays([pa.array(values[to[:-1][doc] + at].view(np.int64)), rows.column(0).take(pa.array(doc)), pa.array(n, pa.int32()), pa.array(at, pa.int32())], ["h", "id", "n", "at"])
+                doc = np.repeat(np.arange(len(got)), [len(x) for x in got])
+                yield _placed(values[to[:-1][doc] + at], doc, at, rows.column(0), ["h", "id", "at"])
+
+    return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(batches, "h long, id long, at array<int>")
+
+
+def grams(docs: DataFrame, spots: DataFrame, id_col: str, text_col: str, window: int = WINDOW, winnow: int = WINNOW, width: int = MIN_RUN) -> DataFrame:
+    """(h, id, at): the runs of ``width`` words that lie about the anchors ``spots`` (id, spots), each different one once, with the places of their first words.
+
+    A run inside a passage of window + winnow - 1 words or more has winnow neighbouring windows of the passage about it, and one of them is an anchor wherever
+    the passage stands: the run begins at most max(winnow, own) - 1 before that anchor and winnow - own behind it, where own is the number of its windows.
+    """
+    own = width - window + 1
+    before, behind = max(winnow, own) - 1, max(0, winnow - own)
+
+    def batches(it):
+        for batch in it:
+            for rows, data, offsets in slices(batch, "text"):
+                words = Words(data, offsets, lower=True)
+                values, to = words.shingles(width)
+                full = np.maximum(words.counts - width + 1, 0)
+                got = []
+                for g, spot in enumerate(rows.column(2)):
+                    spot = spot.values.to_numpy(zero_copy_only=False)
+                    near = np.zeros(full[g] + 1, np.int32)
+                    np.add.at(near, np.clip(spot - before, 0, full[g]), 1)
+                    np.add.at(near, np.clip(spot + behind + 1, 0, full[g]), -1)
+                    got.append(np.flatnonzero(np.cumsum(near[:-1])))
+                at = np.concatenate(got) if got else np.zeros(0, np.int64)
+                doc = np.repeat(np.arange(len(got)), [len(x) for x in got])
+                yield _placed(values[to[:-1][doc] + at], doc, at, rows.column(0), ["h", "id", "at"])
 
-    return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(batches, "h long, id long, n int, at int")
+    total = spots.agg(F.sum(F.size("spots"))).first()[0] or 0
+    if total <= BROADCAST_SPANS:
+        texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(spots), "id")
+    else:
+        texts = texts_of(docs, spots, id_col, text_col).join(spots, "id")
+    return texts.select("id", "text", "spots").mapInArrow(batches, "h long, id long, at array<int>")
 
 
 def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, winnow: int = WINNOW, min_run: int = MIN_RUN) -> DataFrame:
-    """(id, first, after): runs of words, by place in the document, that an earlier document has too."""
+    """(id, first, after): runs of words, by place in the document, that earlier documents have too: all words of every repeated run of min_run words."""
+    small_batches(docs.sparkSession)
+    min_run = max(min_run, window)
     all_ = anchors(docs, id_col, text_col, window, winnow)
+    shared = all_.groupBy("h").agg(F.min("id").alias("owner"), F.max("id").alias("last")).where("owner < last").select("h")
+    spots = written(all_.join(shared, "h").groupBy("id").agg(F.flatten(F.collect_list("at")).alias("spots")), "spots")
+    all_ = grams(docs, spots, id_col, text_col, window, winnow, min_run)
     shared = all_.groupBy("h").agg(F.min("id").alias("owner"), F.max("id").alias("last")).where("owner < last").select("h", "owner")
-    hit = all_.join(shared, "h").where("id > owner").select("id", "n", "at").distinct()
-    run = hit.withColumn("run", F.col("n") - F.row_number().over(W.partitionBy("id").orderBy("n")))
-    run = run.groupBy("id", "run").agg(F.min("at").alias("first"), (F.max("at") + window).alias("after"))
-    return run.where(F.col("after") - F.col("first") >= min_run).select("id", "first", "after")
+    hit = all_.join(shared, "h").where("id > owner").select("id", F.explode("at").alias("at")).distinct()
+    run = hit.withColumn("run", F.col("at") - F.row_number().over(W.partitionBy("id").orderBy("at")))
+    return run.groupBy("id", "run").agg(F.min("at").alias("first"), (F.max("at") + min_run).alias("after")).select("id", "first", "after")
 
 
 def cut(text: str, lines: set[int], runs: list[tuple[int, int]]) -> tuple[str, list[int], int]:

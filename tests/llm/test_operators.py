@@ -270,6 +270,24 @@ def test_substrings(spark, edge):
     assert paragraphs.bands_for(0.995, 0.75, 3) == 10
 
 
+def test_passages_go_from_end_to_end(spark):
+    rng = random.Random(31)
+    rows, want = [], {}
+    for k, n in enumerate([23, 24, 30, 50, 55, 60, 100] * 4):
+        passage = words(rng, n)
+        before, after = rng.randrange(30), rng.randrange(30)
+        rows += [(10 * k, f"{words(rng, 40)} {passage} {words(rng, 40)}"), (10 * k + 1, f"{words(rng, before)} {passage} {words(rng, after)}".strip())]
+        want[10 * k + 1] = n, " ".join(w for w in rows[-1][1].split() if w not in passage.split())
+    # Both halves of a passage have owners of their own; a changed word between two passages stays; a stretch of 19 words does too.
+    a, b, c, d, few = words(rng, 40), words(rng, 40), words(rng, 30), words(rng, 30), words(rng, 19)
+    rows += [(900, f"{words(rng, 9)} {a} {words(rng, 9)}"), (901, f"{b} {words(rng, 9)}"), (902, f"{a} {b} z"), (910, f"{c} one {d}"), (911, f"{c} two {d}"), (920, f"{few} x"), (921, f"y {few}")]
+    rows += [(930, "w " * 3000), (931, "w " * 4000), (940, "last")]
+    want |= {902: (80, "z"), 911: (60, "two"), 921: (0, f"y {few}"), 931: (4000, "")}
+    got = {r.doc_id: r for r in paragraphs.dedup_substrings(spark.createDataFrame(rows, "doc_id long, text string"), min_words=10**6).collect()}
+    assert {i: (got[i].removed_words, " ".join(got[i].text.split())) for i in want} == want
+    assert all(got[i].removed_words == 0 and got[i].text == t for i, t in rows if i not in want)
+
+
 def test_winnowing_meets_every_window():
     rng = np.random.default_rng(1)
     for n in (1, 5, 16, 17, 200):
