@@ -313,6 +313,24 @@ query(
             select *, unnest(range((("offset" - lo) // {SMALL})::bigint, (("offset" + length - 1 - lo) // {SMALL} + 1)::bigint)) as k from (
               select *, min("offset") over o as lo, max("offset" + length) over o as hi from trace_events where seq % 5 < 3 and length > 0 window o as (partition by proc, file_id, op)))) group by proc, file_id, op, k)) group by proc, file_id, op""", "trace_events",
 )
+
+
+def _box_updates(s: Setting) -> DataFrame:
+    """The trees of a box, read and written back in place: what lies between them in the files are holes."""
+    return _box_rows(s).select("proc", F.explode(F.array(F.lit("read"), F.lit("write"))).alias("op"), "file_id", "offset", F.col("bytes").alias("length"))
+
+
+def _sieved_sql(requests: str) -> str:
+    part = f"""select r.*, e.lo, e.hi, unnest(range((r."offset" - e.lo) // {SMALL}, (r."offset" + r.length - 1 - e.lo) // {SMALL} + 1)) as k from ({requests}) r
+      join (select proc, file_id, op, min("offset")::bigint as lo, max("offset" + length)::bigint as hi from ({requests}) group by all) e using (proc, file_id, op)"""
+    chunk = f"""select proc, file_id, op, k, least({SMALL}, hi - lo - k * {SMALL}) as size, sum(least("offset" + length, lo + (k + 1) * {SMALL}) - greatest("offset", lo + k * {SMALL})) as wanted from ({part}) group by all"""
+    moved = f"select *, case when op = 'write' and wanted < size then 2 else 1 end as times from ({chunk})"
+    return f"select proc, file_id, op, count(*) as chunks, sum(times) as operations, sum(times * size) as transferred, sum(times * size - wanted) as extra from ({moved}) group by all"
+
+
+SIEVED = "proc int, file_id int, op varchar, chunks bigint, operations bigint, transferred bigint, extra bigint"
+query("data_sieving_whole", SIEVED, lambda s: baselines.data_sieving(s.trace("events"), SMALL), _sieved_sql('select proc, file_id, op, "offset"::bigint as "offset", length::bigint as length from trace_events where length > 0'), "trace_events")
+query("data_sieving_box", SIEVED, lambda s: baselines.data_sieving(_box_updates(s), SMALL), _sieved_sql("""select proc, file_id, unnest(['read', 'write']) as op, "offset"::bigint as "offset", bytes::bigint as length from boxed"""), "boxed")
 query(
     "two_phase", "file_id int, op varchar, domain int, operations bigint, covered bigint, exchanged bigint", lambda s: baselines.two_phase(s.trace("events", files=1), 3, SMALL, PROCS),
     f"""select file_id, op, d as domain, (sum(b - a) + {SMALL - 1}) // {SMALL} as operations, sum(b - a) as covered, sum(case when proc <> d * {PROCS} // 3 then b - a else 0 end) as exchanged from (

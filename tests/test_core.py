@@ -167,3 +167,13 @@ def test_sql_twins(spark, name):
     cols = sorted(df.columns)
     want = con.sql(registered.oracle_sql()[name])
     assert sorted(map(str, (tuple(r) for r in df.select(*cols).collect()))) == sorted(map(str, want.select(*[f'"{c}"' for c in cols]).fetchall()))
+
+
+@pytest.mark.parametrize("name", ["data_sieving_whole", "data_sieving_box"])
+def test_sieving_takes_every_request(spark, name):
+    test_sql_twins(spark, name)
+    trace = Setting(spark, SF).trace("events") if name == "data_sieving_whole" else registered._box_updates(Setting(spark, SF))
+    got = registered.queries()[name](spark, SF).groupBy("op").agg(F.sum("transferred").alias("t"), F.sum("extra").alias("e"), F.sum("operations").alias("o"), F.sum("chunks").alias("c")).collect()
+    asked = {r.op: r.n for r in trace.groupBy("op").agg(F.sum("length").alias("n")).collect()}
+    assert {r.op: r.t - r.e for r in got} == asked
+    assert all((r.e > 0) == (name == "data_sieving_box") and (r.o > r.c) == (name == "data_sieving_box" and r.op == "write") for r in got)
