@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from dataclasses import dataclass, field
 from functools import cache
 
@@ -20,7 +21,9 @@ from pyspark.sql import functions as F
 # Element names of HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr td th".split())
-RAW = "script|style|noscript|template|textarea|select|iframe|object|svg|math|title|head|canvas|audio|video|button"
+RAW = "script|style|textarea|title|iframe"
+SKIPPED = frozenset("noscript template select object svg math canvas audio video button".split())
+OPTIONAL = frozenset("p li dd dt tr thead tbody tfoot colgroup caption option optgroup html head body".split())  # may be left open
 ASIDE = frozenset("nav header footer aside form menu dialog fieldset".split())
 # Words in class, id or role that mark parts outside the main text.
 HINTS = frozenset(
@@ -29,7 +32,9 @@ HINTS = frozenset(
     related respond replies reply search share sharing sidebar sidebars signup skip social sponsor sponsored subscribe subscription toolbar widget widgets""".split()
 )
 
-_TOKEN = re.compile(rf"<!--.*?(?:-->|$)|<({RAW})\b[^>]*>.*?(?:</\1\s*>|$)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S | re.I)
+_TOKEN = re.compile(rf"<!--.*?(?:-->|$)|<({RAW})(?=[\s/>])[^>]*>.*?(?:</\1(?=[\s/>])[^>]*>|$)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S | re.I)
+_QUOTED = re.compile(r"\"[^\"]*\"|'[^']*'")
+_BARE_VALUE = re.compile(r"=\s*[^\s\"']\S*$")
 _NAMED = re.compile(r"\b(?:class|id|role)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+)", re.I)
 _HIDDEN = re.compile(r"\bhidden\b(?!\s*=\s*[\"']?until)|display\s*:\s*none|aria-hidden\s*=\s*[\"']?true", re.I)
 _PART = re.compile(r"[a-z]+")
@@ -78,8 +83,34 @@ def _hinted(attributes: str) -> bool:
     return bool(_HIDDEN.search(attributes))
 
 
+def _closes_itself(attributes: str) -> bool:
+    return attributes.endswith("/") and not _BARE_VALUE.search(_QUOTED.sub('""', attributes))
+
+
+def _ends(tokens: list[re.Match]) -> dict[int, int]:
+    """For each start tag of a skipped element its end tag, both by number; one that is not closed, or only after a part around it is, has none."""
+    out, opened, count = {}, [], Counter()
+    for i, m in enumerate(tokens):
+        if m[3] is None or (name := m[3].lower()) in INLINE or name in VOID or name in OPTIONAL:
+            continue
+        if not m[2]:
+            if not (name in ("svg", "math") and _closes_itself(m[4])):
+                opened.append((name, i))
+                count[name] += 1
+        elif count[name]:
+            while True:
+                last, at = opened.pop()
+                count[last] -= 1
+                if last == name:
+                    break
+            if name in SKIPPED:
+                out[at] = i
+    return out
+
+
 def blocks(source: str | None) -> list[Block]:
-    """The flat text blocks of a page in page order; a null or empty page has none.  Unclosed and crossing tags are tolerated."""
+    """The flat text blocks of a page in page order; a null or empty page has none.  Unclosed and crossing tags are tolerated: a skipped element is left
+    out up to its own end tag, and only its tag is where it has none."""
     page, at = _Page(), 0
     source = source or ""
 
@@ -89,15 +120,26 @@ def blocks(source: str | None) -> list[Block]:
             if page.in_link:
                 page.links.append(piece)
 
-    for m in _TOKEN.finditer(source):
-        text(source[at : m.start()])
-        at = m.end()
+    tokens = list(_TOKEN.finditer(source))
+    ends, i, in_option = _ends(tokens), -1, False
+    while (i := i + 1) < len(tokens):
+        m = tokens[i]
+        if not in_option:
+            text(source[at : m.start()])
+        at, in_option = m.end(), False
         name = m[3]
         if name is None:
             if m[1]:
-                page.run.append(" ") if m[1].lower() in ("svg", "math", "button") else page.close_block()
+                page.close_block()
             continue
         name, closing, attributes = name.lower(), bool(m[2]), m[4]
+        if name in SKIPPED:
+            page.run.append(" ") if name in ("svg", "math", "button") else page.close_block()
+            if i in ends:
+                i = ends[i]
+                at = tokens[i].end()
+            continue
+        in_option = name == "option" and not closing
         if name in INLINE:
             if name == "a":
                 page.in_link = not closing
@@ -119,12 +161,12 @@ def blocks(source: str | None) -> list[Block]:
         elif name == "p":
             page.heading = False
         if closing:
-            for i in range(len(page.parts) - 1, -1, -1):
-                if page.parts[i].name == name:
-                    del page.parts[i:]
+            for k in range(len(page.parts) - 1, -1, -1):
+                if page.parts[k].name == name:
+                    del page.parts[k:]
                     break
             continue
-        if name in ("p", "li", "tr", "dd", "dt", "html", "body") and not (name in ("p", "li", "tr") and attributes):
+        if name in ("p", "li", "tr", "dd", "dt", "html", "head", "body", "option") and not (name in ("p", "li", "tr") and attributes):
             continue
         outer = page.parts[-1] if page.parts else _Part("", 0, "")
         if name in ("article", "main"):
@@ -141,7 +183,8 @@ def blocks(source: str | None) -> list[Block]:
             part = outer
         if name not in ("p", "li", "tr") or part is not outer:
             page.parts.append(_Part(name, part.region, part.kind))
-    text(source[at:])
+    if not in_option:
+        text(source[at:])
     page.close_block()
     return page.blocks
 

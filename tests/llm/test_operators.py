@@ -182,6 +182,23 @@ def test_main_text(spark):
     assert html_blocks.extract(df.limit(0)).count() == 0
 
 
+def test_pages_with_open_tags_keep_their_text(spark):
+    body = f"<main><article><h1>Title here</h1><p>{'word ' * 40}end.</p></article></main>"
+    want = html_blocks.main_text(f"<html><head><title>t</title></head><body>{body}</body></html>")
+    assert want.count("word") == 40
+    closed = "<button>b</button><svg><title>no</title><path d='M0'/></svg><select><option>no</select><object><object>no</object>no</object><noscript>no<p>no</noscript><template><div>no</template>"
+    starts = ("<html><head><title>t</title><meta charset=utf-8><body>", "<html><head><title>t</title>", "<head><style>x</style><body>", f"<head></head><body>{closed}", "<body><svg/>", "<body><svg viewBox='0 > 1' />", "<body><math/>")
+    starts += ("<body><div><button>Menu</div>", "<body><div><select><option>A<option>B</div>", "<body><object data=x>", "<body><head-bar></head-bar>", "<body><title-x></title-x><svg-icon></svg-icon>", "<body><div><button>Menu</div><button>no</button>")
+    for start in starts:
+        assert html_blocks.main_text(start + body) == want, start
+        plain = html_blocks.plain_text(start + body)
+        assert want.split("\n")[-1] in plain and not re.search(r"\bno\b", plain), start
+    rows = spark.createDataFrame([(1, "http://h/", starts[0] + body)], "page_id long, url string, html string")
+    assert html_blocks.extract(rows).first().text == want
+    assert bytes(warc.derivatives(warc.responses(rows)).where("record_type = 'conversion'").first().block).decode().count("word") == 40
+    assert html_blocks.blocks("<div>" * 20000 + "</p></svg>" * 20000) == []
+
+
 def test_main_text_of_the_pages_is_the_article(spark):
     from html import unescape
 
