@@ -1,7 +1,8 @@
 """Tokenisation with a public byte-level BPE vocabulary, each distinct piece of text tokenised once a worker.
 
 The vocabulary's pattern never lets a token reach across a space that is followed by a character that is no white space: such a space begins
-the next token.  Texts are therefore cut there, pieces are hashed together, and only new ones meet the tokenizer.
+the next token.  Texts are therefore cut there, pieces are hashed together, and only new ones meet the tokenizer.  With ``added``, the vocabulary's added
+tokens are ids of their own, as in the tokenizer as loaded; white space before one belongs together then, so nothing is cut before their first two bytes.
 """
 
 from __future__ import annotations
@@ -25,12 +26,16 @@ _SAFE[0x21:0x7F] = _SAFE[0xC3:0xE1] = _SAFE[0xE4:0xF5] = True
 
 
 class PieceTokenizer:
-    def __init__(self, path: str):
+    def __init__(self, path: str, added: bool = False):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        self.tokenizer.encode_special_tokens = not added
+        contents = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()] if added else []
+        if any(set(c) & set(" \t\n\v\f\r") or len(c.encode()) < 2 for c in contents):
+            raise ValueError("added tokens must be two bytes or more without white space")
+        self.heads = sorted({tuple(c.encode()[:2]) for c in contents})
         self.clear()
 
     def clear(self) -> None:
@@ -60,6 +65,9 @@ class PieceTokenizer:
             return np.zeros(0, np.uint32), np.zeros(len(offsets), np.int64)
         cut = np.zeros(n, bool)
         cut[:-1] = (data[:-1] == 0x20) & _SAFE[data[1:]]
+        for a, b in self.heads:
+            at = np.flatnonzero((data[1:-1] == a) & (data[2:] == b))
+            cut[at] = False
         cut[offsets[:-1][offsets[:-1] < n]] = True
         cut[0] = True
         starts = np.flatnonzero(cut)
@@ -79,13 +87,13 @@ class PieceTokenizer:
         return ids, total[np.searchsorted(starts, offsets)]
 
 
-_tokenizers: dict[str, PieceTokenizer] = {}
+_tokenizers: dict[tuple[str, bool], PieceTokenizer] = {}
 
 
-def tokenizer(path: str) -> PieceTokenizer:
-    if path not in _tokenizers:
-        _tokenizers[path] = PieceTokenizer(path)
-    return _tokenizers[path]
+def tokenizer(path: str, added: bool = False) -> PieceTokenizer:
+    if (path, added) not in _tokenizers:
+        _tokenizers[path, added] = PieceTokenizer(path, added)
+    return _tokenizers[path, added]
 
 
 def with_end(ids: np.ndarray, to: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarray]:
@@ -106,7 +114,7 @@ def token_pieces(docs: DataFrame, vocabulary: str, capacity: int, id_col: str =
     def batches(it):
         for batch in it:
             for part, data, offsets in slices(batch, "text"):
-                ids, to = with_end(*tokenizer(vocabulary).encode(data, offsets), end_id)
+                ids, to = with_end(*tokenizer(vocabulary, added=True).encode(data, offsets), end_id)
                 ids = ids.astype("<u4", copy=False)
                 size = np.diff(to)
                 count = -(-size // capacity)

@@ -77,7 +77,7 @@ def sequences(docs: DataFrame, vocabulary: str, length: int, id_col: str = "doc_
         rest_doc = np.zeros(0, object)
         for batch in it:
             for rows, data, offsets in slices(batch, "text"):
-                ids, to = with_end(*tokenizer(vocabulary).encode(data, offsets), end_id)
+                ids, to = with_end(*tokenizer(vocabulary, added=True).encode(data, offsets), end_id)
                 names = np.array(rows.column(0).to_pylist(), object)
                 ids = np.concatenate([rest, ids.astype("<u2")])
                 owner = np.concatenate([rest_doc, np.repeat(names, np.diff(to))])

@@ -102,6 +102,21 @@ def test_tokens_equal_the_tokenizer():
         assert ids[to[i] : to[i + 1]].tolist() == t.encode(x, add_special_tokens=False).ids, x
 
 
+def test_added_tokens_are_those_of_the_tokenizer_as_loaded(spark):
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(queries.byte_bpe())
+    rng = random.Random(10)
+    texts = ["".join(rng.choice(["a", " ", "  ", "\n", "'s", "é", "\u3000", "<|", "<|endoftext|>", " <|endoftext|>", "|>", "12", " x", "\x85"]) for _ in range(rng.randrange(60))) for _ in range(600)] + ["", "<|endoftext|>", "a  <|endoftext|>  b"]
+    want = {i: t.encode(x, add_special_tokens=False).ids for i, x in enumerate(texts)}
+    assert want[601] == [50256]
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: np.frombuffer(r.ids, "<u4").tolist() for r in tokens.token_pieces(rows, queries.byte_bpe(), 1 << 20, end_id=7, with_ids=True).collect()}
+    assert got == {i: [*x, 7] for i, x in want.items()}
+    flat = Counter(x for r in training_order.sequences(rows, queries.byte_bpe(), 64).collect() for x in np.frombuffer(r.ids, "<u2").tolist())
+    assert flat[50256] == sum(x.count(50256) for x in want.values())
+
+
 def test_pieces(edge):
     for r in tokens.token_pieces(edge, queries.byte_bpe(), 50, with_ids=True).collect():
         assert len(r.ids) == 4 * r.length and zlib.crc32(r.ids) == r.ids_crc32
