@@ -48,12 +48,7 @@ def mixed_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     copies = written(copies, "copies")
     # A row is known by id, source and size; equal ones (repeated rows) have equal copies or are taken in the same order.
     once = copies.groupBy("taken_id", "taken_source", "taken_size").agg(F.sort_array(F.collect_list("copies"), asc=False).alias("copies"))
-    several = once.where(F.size("copies") > 1)
     words = F.regexp_count(F.coalesce("text", F.lit("")), F.lit(mixing.WORDS)).cast("long")
-    if several.isEmpty():
-        same = F.col("doc_id").eqNullSafe(F.col("taken_id")) & F.col("source").eqNullSafe(F.col("taken_source"))
-        taken = docs.join(copies, same)
-        return taken.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).select(*docs.columns)
     from pyspark.sql import Window as W
 
     rows = docs.withColumn("taken_size", words).withColumn("nth", F.row_number().over(W.partitionBy("doc_id", "source", "taken_size").orderBy("text")))

@@ -357,3 +357,13 @@ def test_pipeline(spark):
     assert len({(r.sequence_id, r.offset) for r in packed}) == len(packed)
     twice = docs.limit(5).unionAll(docs.limit(5)).withColumn("text", F.when(F.col("doc_id") > 2, F.col("text")))
     assert corpus_pipeline.STAGES[1][1](spark, twice, SF).count() <= 5
+
+
+def test_mixed_rows_without_ids_are_taken_as_often_as_planned(spark):
+    import corpus_pipeline
+
+    rows = [(None if i % 2 else 7, " ".join([f"w{i}"] * (i + 1)), "en", "ab"[i % 4 > 1], 1) for i in range(24)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    want = Counter({(r.doc_id, r.source, r["size"]): r.copies for r in mixing.mix_sources(docs).collect() if r.copies})
+    got = corpus_pipeline.mixed_sources(spark, docs, SF).collect()
+    assert Counter((r.doc_id, r.source, len(r.text.split())) for r in got) == want
