@@ -1,16 +1,14 @@
 """Main text of raw HTML: flat text blocks, classified by a decision tree over word counts and link densities of a block and its neighbours.
 
-A page is cut into flat blocks of text at block-level tags.  A block knows its words, the share of them inside links, the same of its
-neighbours, and where it stands (in an article or main part; in a part whose tag, class, id or role says menu, advert, comment and so on; or neither).
-The tree is grown from BLOCKS, a small labelled table of such blocks, when the module's ``tree()`` is first asked for.
+A page is cut into flat blocks of text at block-level tags.  A block knows its words, the share of them inside links, the same of the block before and the block
+after it, whether it is the only block of its element, and whether it is a heading.  No names of elements, classes or ids tell main text from the rest: tags
+set borders only.  The tree is grown from BLOCKS, a small labelled table of such blocks, when the module's ``tree()`` is first asked for.
 """
 
 from __future__ import annotations
 
 import html
-import re
 from collections import Counter
-from dataclasses import dataclass, field
 from functools import cache
 
 import numpy as np
@@ -18,199 +16,176 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .html_scan import Tag, closes_itself, tags
+
 # Element names of HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr td th".split())
-RAW = "script|style|textarea|title|iframe"
-SKIPPED = frozenset("noscript template select object svg math canvas audio video button".split())
+INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr td th".split())
+SKIPPED = frozenset("noscript template select datalist label legend object svg math canvas audio video button".split())  # no running text of the page
 OPTIONAL = frozenset("p li dd dt tr thead tbody tfoot colgroup caption option optgroup html head body".split())  # may be left open
-ASIDE = frozenset("nav header footer aside form menu dialog fieldset".split())
-# Words in class, id or role that mark parts outside the main text.
-HINTS = frozenset(
-    """ad ads adv advert adverts advertisement advertisements advertising banner banners breadcrumb breadcrumbs comment comments commentlist consent contentinfo cookie cookies
-    copyright dialog disclaimer disqus footer gdpr header hidden login masthead menu menus modal nav navbar navigation newsletter notice notices pager pagination popup promo promos promotion
-    related respond replies reply search share sharing sidebar sidebars signup skip social sponsor sponsored subscribe subscription toolbar widget widgets""".split()
-)
-
-_TOKEN = re.compile(rf"<!--.*?(?:-->|$)|<({RAW})(?=[\s/>])[^>]*>.*?(?:</\1(?=[\s/>])[^>]*>|$)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S | re.I)
-_QUOTED = re.compile(r"\"[^\"]*\"|'[^']*'")
-_BARE_VALUE = re.compile(r"=\s*[^\s\"']\S*$")
-_NAMED = re.compile(r"\b(?:class|id|role)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+)", re.I)
-_HIDDEN = re.compile(r"\bhidden\b(?!\s*=\s*[\"']?until)|display\s*:\s*none|aria-hidden\s*=\s*[\"']?true", re.I)
-_PART = re.compile(r"[a-z]+")
-_CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
-
-
-@dataclass
-class Block:
-    text: str
-    words: int
-    linked: int
-    region: int  # 1: article or main, -1: a part beside the text, 0: neither
-    heading: bool
+# Elements that hold text without making a part of the page of their own.
+TEXTUAL = frozenset("p h1 h2 h3 h4 h5 h6 hgroup ul ol dl li dt dd pre blockquote figure figcaption address center table caption thead tbody tfoot tr colgroup html head body".split())
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 
 
-@dataclass
-class _Part:
-    name: str
-    region: int
-    kind: str  # "tag", "hint" or ""
+class Block:
+    __slots__ = ("text", "words", "linked", "heading", "part", "alone")
+
+    def __init__(self, text: str, words: int, linked: int, heading: bool, part: int):
+        self.text, self.words, self.linked, self.heading, self.part, self.alone = text, words, linked, heading, part, False
 
 
-@dataclass
 class _Page:
-    blocks: list[Block] = field(default_factory=list)
-    parts: list[_Part] = field(default_factory=list)
-    run: list[str] = field(default_factory=list)
-    links: list[str] = field(default_factory=list)
-    heading: bool = False
-    in_link: bool = False
+    """Blocks found so far, and the parts of the page (elements that are not merely textual): part 0 is the page."""
+
+    def __init__(self):
+        self.blocks: list[Block] = []
+        self.run: list[str] = []
+        self.links: list[str] = []
+        self.heading = self.in_link = False
+        self.held = [0]  # blocks of each part
+        self.open: list[tuple[str, int]] = [("", 0)]
+        self.count: Counter[str] = Counter()
+
+    def text(self, piece: str) -> None:
+        if piece:
+            self.run.append(piece)
+            if self.in_link:
+                self.links.append(piece)
 
     def close_block(self) -> None:
         if self.run:
             text = " ".join(html.unescape("".join(self.run)).split())
             if text:
-                linked = len(html.unescape(" ".join(self.links)).split())
-                words = len(text.split())
-                self.blocks.append(Block(text, words, min(linked, words), self.parts[-1].region if self.parts else 0, self.heading))
+                words, part = text.count(" ") + 1, self.open[-1][1]
+                linked = len(html.unescape(" ".join(self.links)).split()) if self.links else 0
+                self.blocks.append(Block(text, words, min(linked, words), self.heading, part))
+                self.held[part] += 1
             self.run, self.links = [], []
 
+    def begin(self, name: str) -> None:
+        self.open.append((name, len(self.held)))
+        self.held.append(0)
+        self.count[name] += 1
 
-def _hinted(attributes: str) -> bool:
-    for value in _NAMED.findall(attributes):
-        if not HINTS.isdisjoint(_PART.findall(_CAMEL.sub(" ", value).lower())):
-            return True
-    return bool(_HIDDEN.search(attributes))
+    def end(self, name: str) -> None:
+        while self.count[name]:
+            last, _ = self.open.pop()
+            self.count[last] -= 1
+            if last == name:
+                break
 
+    def finished(self) -> list[Block]:
+        self.close_block()
+        for b in self.blocks:
+            b.alone = self.held[b.part] == 1
+        return self.blocks
 
-def _closes_itself(attributes: str) -> bool:
-    return attributes.endswith("/") and not _BARE_VALUE.search(_QUOTED.sub('""', attributes))
 
-
-def _ends(tokens: list[re.Match]) -> dict[int, int]:
+def _ends(found: list[Tag]) -> dict[int, int]:
     """For each start tag of a skipped element its end tag, both by number; one that is not closed, or only after a part around it is, has none."""
     out, opened, count = {}, [], Counter()
-    for i, m in enumerate(tokens):
-        if m[3] is None or (name := m[3].lower()) in INLINE or name in VOID or name in OPTIONAL:
+    for i, t in enumerate(found):
+        if not t.name or t.content is not None or t.name in INLINE or t.name in VOID or t.name in OPTIONAL:
             continue
-        if not m[2]:
-            if not (name in ("svg", "math") and _closes_itself(m[4])):
-                opened.append((name, i))
-                count[name] += 1
-        elif count[name]:
+        if not t.closing:
+            if not (t.name in ("svg", "math") and closes_itself(t.attributes)):
+                opened.append((t.name, i))
+                count[t.name] += 1
+        elif count[t.name]:
             while True:
                 last, at = opened.pop()
                 count[last] -= 1
-                if last == name:
+                if last == t.name:
                     break
-            if name in SKIPPED:
+            if t.name in SKIPPED:
                 out[at] = i
     return out
 
 
 def blocks(source: str | None) -> list[Block]:
     """The flat text blocks of a page in page order; a null or empty page has none.  Unclosed and crossing tags are tolerated: a skipped element is left
-    out up to its own end tag, and only its tag is where it has none."""
-    page, at = _Page(), 0
-    source = source or ""
-
-    def text(piece: str) -> None:
-        if piece:
-            page.run.append(piece)
-            if page.in_link:
-                page.links.append(piece)
-
-    tokens = list(_TOKEN.finditer(source))
-    ends, i, in_option = _ends(tokens), -1, False
-    while (i := i + 1) < len(tokens):
-        m = tokens[i]
+    out up to its own end tag, and only its tag is where it has none.  Takes time linear in the page."""
+    page, source, at = _Page(), source or "", 0
+    found = list(tags(source))
+    ends, i, in_option = _ends(found), -1, False
+    while (i := i + 1) < len(found):
+        t = found[i]
         if not in_option:
-            text(source[at : m.start()])
-        at, in_option = m.end(), False
-        name = m[3]
-        if name is None:
-            if m[1]:
-                page.close_block()
+            page.text(source[at : t.start])
+        at, in_option, name = t.end, False, t.name
+        if not name:
             continue
-        name, closing, attributes = name.lower(), bool(m[2]), m[4]
-        if name in SKIPPED:
-            page.run.append(" ") if name in ("svg", "math", "button") else page.close_block()
+        if t.content is not None:
+            page.close_block()
+        elif name in SKIPPED:
+            page.run.append(" ") if name in ("svg", "math", "button", "label") else page.close_block()
             if i in ends:
                 i = ends[i]
-                at = tokens[i].end()
-            continue
-        in_option = name == "option" and not closing
-        if name in INLINE:
+                at = found[i].end
+        elif name in INLINE:
             if name == "a":
-                page.in_link = not closing
-            if name in ("br", "td", "th", "img"):
+                page.in_link = not t.closing
+            elif name in ("br", "td", "th", "img"):
                 page.run.append(" ")
-            elif not closing and attributes and "=" in attributes and name == "span" and _hinted(attributes):
-                page.close_block()
-                page.parts.append(_Part(name, -1, "hint"))
-            elif closing and name == "span" and page.parts and page.parts[-1].name == "span":
-                page.close_block()
-                page.parts.pop()
-            continue
-        page.close_block()
-        page.in_link = False if name in ("p", "div", "li", "article", "section") else page.in_link
-        if name in VOID:
-            continue
-        if len(name) == 2 and name[0] == "h" and name[1] in "123456":
-            page.heading = not closing
-        elif name == "p":
-            page.heading = False
-        if closing:
-            for k in range(len(page.parts) - 1, -1, -1):
-                if page.parts[k].name == name:
-                    del page.parts[k:]
-                    break
-            continue
-        if name in ("p", "li", "tr", "dd", "dt", "html", "head", "body", "option") and not (name in ("p", "li", "tr") and attributes):
-            continue
-        outer = page.parts[-1] if page.parts else _Part("", 0, "")
-        if name in ("article", "main"):
-            part = outer if outer.kind == "hint" else _Part(name, 1, "")
-            if name == "article" and re.search(r"comment", attributes, re.I):
-                part = _Part(name, -1, "hint")
-        elif outer.region < 0:
-            part = outer
-        elif attributes and name not in ("html", "body") and _hinted(attributes):
-            part = _Part(name, -1, "hint")
-        elif name in ASIDE and not (name == "header" and outer.region == 1):
-            part = _Part(name, -1, "tag")
         else:
-            part = outer
-        if name not in ("p", "li", "tr") or part is not outer:
-            page.parts.append(_Part(name, part.region, part.kind))
+            page.close_block()
+            in_option = name == "option" and not t.closing
+            if name in ("p", "div", "li", "article", "section"):
+                page.in_link = False
+            if name in HEADINGS:
+                page.heading = not t.closing
+            elif name == "p":
+                page.heading = False
+            if name not in VOID and name not in TEXTUAL:
+                page.end(name) if t.closing else page.begin(name)
     if not in_option:
-        text(source[at:])
-    page.close_block()
-    return page.blocks
+        page.text(source[at:])
+    return page.finished()
 
 
-FEATURES = ("words", "link_share", "words_before", "link_share_before", "words_after", "link_share_after", "region", "heading")
+FEATURES = ("words", "link_share", "words_before", "link_share_before", "words_after", "link_share_after", "alone", "heading")
+#: Where the tree may cut: few places, so that a small table gives a tree that holds for other pages.
+LIMITS = ((25.5, 40.5), (0.5,), (0.5, 25.5), (0.5,), (0.5, 25.5), (0.5,), (0.5,), (0.5,))
 
-# Labelled table: words, linked words, those of the block before and after, region, heading, 1 for main text.
+# Labelled table: words, linked words, those of the block before and of the block after, 1 for a block alone in its element, 1 for a heading, 1 for main text.
 BLOCKS = (
-    # articles: paragraphs and headings of any length, also with links
-    (8, 0, 1, 1, 60, 0, 1, 1, 1), (8, 0, 12, 0, 60, 0, 1, 1, 1), (60, 0, 8, 0, 55, 2, 1, 0, 1), (55, 2, 60, 0, 70, 0, 1, 0, 1), (1, 0, 90, 0, 40, 0, 1, 0, 1), (2, 0, 5, 0, 3, 0, 1, 0, 1),
-    (120, 3, 60, 0, 15, 10, 1, 0, 1), (6, 0, 120, 3, 9, 0, 1, 1, 1), (14, 2, 30, 1, 25, 1, 1, 0, 1), (4, 0, 14, 0, 18, 12, 1, 0, 1), (35, 12, 50, 2, 45, 0, 1, 0, 1), (3, 0, 0, 0, 0, 0, 1, 0, 1),
-    (9, 0, 70, 0, 6, 1, 1, 0, 1), (300, 9, 9, 0, 8, 0, 1, 0, 1), (20, 6, 45, 2, 60, 1, 1, 0, 1), (1, 0, 1, 0, 1, 0, 1, 0, 1), (12, 0, 1, 1, 14, 0, 1, 1, 1), (5, 0, 200, 4, 8, 0, 1, 0, 1),
-    # articles: lists of links inside them
-    (4, 4, 80, 0, 5, 5, 1, 0, 0), (5, 5, 4, 4, 6, 6, 1, 0, 0), (6, 6, 5, 5, 10, 0, 1, 0, 0), (9, 9, 120, 2, 8, 8, 1, 0, 0), (3, 3, 60, 0, 2, 2, 1, 0, 0), (12, 12, 9, 9, 7, 7, 1, 0, 0),
-    # parts beside the text
-    (1, 1, 0, 0, 1, 1, -1, 0, 0), (1, 1, 1, 1, 1, 1, -1, 0, 0), (8, 0, 1, 1, 9, 0, -1, 0, 0), (30, 0, 8, 0, 40, 0, -1, 0, 0), (12, 1, 60, 0, 0, 0, -1, 0, 0), (75, 0, 20, 0, 60, 0, -1, 0, 0),
-    (140, 4, 30, 0, 90, 1, -1, 0, 0), (5, 0, 100, 0, 3, 3, -1, 1, 0), (9, 9, 70, 0, 6, 6, -1, 0, 0), (18, 0, 0, 0, 8, 0, -1, 0, 0), (45, 2, 12, 0, 5, 5, -1, 0, 0), (6, 0, 50, 0, 50, 0, -1, 1, 0),
-    (3, 0, 60, 0, 70, 0, -1, 0, 0), (220, 2, 60, 0, 70, 0, -1, 0, 0), (25, 0, 25, 0, 25, 0, -1, 0, 0),
-    # neither: running text between running text
-    (60, 2, 12, 0, 55, 0, 0, 0, 1), (45, 0, 60, 2, 80, 3, 0, 0, 1), (80, 3, 45, 0, 10, 8, 0, 0, 1), (30, 1, 35, 0, 50, 2, 0, 0, 1), (150, 10, 5, 5, 6, 6, 0, 0, 1), (22, 0, 40, 0, 60, 1, 0, 0, 1),
-    (12, 0, 45, 0, 60, 0, 0, 0, 1), (7, 0, 3, 3, 60, 2, 0, 1, 1), (6, 0, 70, 2, 50, 1, 0, 1, 1), (9, 0, 1, 1, 40, 1, 0, 1, 1), (5, 0, 60, 0, 75, 0, 0, 0, 1), (35, 0, 8, 0, 9, 9, 0, 0, 1),
-    (40, 0, 2, 2, 45, 0, 0, 0, 1), (28, 2, 60, 3, 12, 1, 0, 0, 1),
-    # neither: menus, link lists, imprints, buttons
-    (1, 1, 0, 0, 1, 1, 0, 0, 0), (2, 2, 1, 1, 1, 1, 0, 0, 0), (5, 5, 6, 6, 60, 0, 0, 0, 0), (6, 6, 5, 5, 4, 4, 0, 0, 0), (10, 8, 80, 3, 9, 8, 0, 0, 0), (14, 11, 3, 3, 15, 12, 0, 0, 0),
-    (8, 0, 9, 9, 4, 4, 0, 0, 0), (4, 0, 3, 3, 2, 2, 0, 0, 0), (9, 1, 6, 6, 0, 0, 0, 0, 0), (3, 0, 5, 5, 6, 6, 0, 1, 0), (2, 0, 4, 0, 3, 0, 0, 0, 0), (6, 0, 2, 2, 3, 0, 0, 0, 0),
-    (25, 20, 60, 1, 30, 25, 0, 0, 0), (40, 30, 8, 8, 6, 6, 0, 0, 0), (12, 2, 4, 4, 0, 0, 0, 0, 0), (7, 3, 8, 8, 9, 9, 0, 0, 0), (18, 14, 70, 0, 60, 0, 0, 0, 0), (5, 4, 60, 0, 70, 0, 0, 0, 0),
+    # running text in an article: paragraphs of any length, also with links
+    (60, 0, 8, 0, 55, 2, 0, 0, 1), (55, 2, 60, 0, 70, 0, 0, 0, 1), (120, 3, 60, 0, 15, 10, 0, 0, 1), (35, 12, 50, 2, 45, 0, 0, 0, 1), (300, 9, 9, 0, 8, 0, 0, 0, 1), (20, 6, 45, 2, 60, 1, 0, 0, 1),
+    (45, 0, 60, 2, 80, 3, 0, 0, 1), (80, 3, 45, 0, 10, 8, 0, 0, 1), (150, 10, 5, 5, 6, 6, 0, 0, 1), (22, 0, 40, 0, 60, 1, 0, 0, 1), (14, 2, 30, 1, 25, 1, 0, 0, 1), (9, 0, 70, 0, 6, 1, 0, 0, 1),
+    (1, 0, 90, 0, 40, 0, 0, 0, 1), (2, 0, 5, 0, 3, 0, 0, 0, 1), (1, 0, 1, 0, 1, 0, 0, 0, 1), (5, 0, 200, 4, 8, 0, 0, 0, 1), (12, 0, 14, 0, 16, 0, 0, 0, 1), (7, 0, 12, 0, 30, 0, 0, 0, 1),
+    (40, 0, 2, 2, 45, 0, 0, 0, 1), (65, 1, 1, 1, 80, 0, 0, 0, 1), (48, 0, 4, 3, 6, 0, 0, 0, 1), (38, 2, 1, 1, 33, 0, 0, 0, 1), (10, 0, 9, 0, 11, 0, 0, 0, 1), (3, 0, 12, 0, 15, 0, 0, 0, 1),
+    (9, 0, 40, 0, 22, 0, 0, 0, 1), (16, 0, 20, 1, 75, 0, 0, 0, 1), (3, 0, 66, 0, 51, 0, 0, 0, 1), (24, 0, 18, 0, 9, 0, 0, 0, 1), (6, 0, 4, 0, 110, 0, 0, 0, 1), (19, 1, 85, 0, 32, 0, 0, 0, 1), (11, 0, 25, 0, 2, 0, 0, 0, 1), (13, 0, 55, 0, 14, 0, 0, 0, 1),
+    (4, 0, 31, 0, 58, 0, 0, 0, 1), (21, 0, 3, 0, 17, 0, 0, 0, 1), (8, 0, 95, 1, 90, 0, 0, 0, 1), (2, 0, 72, 0, 30, 0, 0, 0, 1), (17, 0, 15, 0, 43, 0, 0, 0, 1), (10, 0, 130, 0, 64, 0, 0, 0, 1),
+    # running text, each paragraph in an element of its own
+    (60, 2, 12, 0, 55, 0, 1, 0, 1), (45, 0, 60, 2, 80, 3, 1, 0, 1), (30, 1, 35, 0, 50, 2, 1, 0, 1), (35, 0, 45, 0, 60, 0, 1, 0, 1), (41, 0, 2, 2, 41, 0, 1, 0, 1), (41, 0, 41, 0, 41, 0, 1, 0, 1), (41, 0, 41, 0, 3, 2, 1, 0, 1),
+    (90, 4, 70, 0, 85, 2, 1, 0, 1), (28, 0, 60, 3, 52, 1, 1, 0, 1), (75, 0, 6, 0, 62, 0, 1, 0, 1), (52, 0, 48, 1, 39, 0, 1, 0, 1),
+    # the last text of an article, and a page's only text
+    (60, 0, 70, 0, 0, 0, 0, 0, 1), (35, 1, 90, 2, 0, 0, 0, 0, 1), (48, 0, 52, 0, 0, 0, 1, 0, 1), (7, 0, 0, 0, 0, 0, 1, 0, 1), (3, 0, 0, 0, 0, 0, 1, 0, 1), (60, 0, 0, 0, 0, 0, 1, 0, 1),
+    (2, 0, 60, 0, 14, 0, 0, 0, 1), (6, 0, 45, 0, 12, 0, 0, 0, 1), (1, 0, 33, 0, 18, 0, 0, 0, 1), (1, 0, 8, 0, 16, 0, 0, 0, 1), (18, 0, 6, 0, 21, 0, 0, 0, 1), (55, 0, 50, 0, 11, 3, 0, 0, 1),
+    (60, 0, 0, 0, 40, 0, 0, 0, 1), (18, 0, 0, 0, 52, 0, 0, 0, 1), (33, 1, 0, 0, 70, 2, 0, 0, 1), (5, 0, 0, 0, 21, 0, 0, 1, 1), (9, 0, 0, 0, 14, 0, 0, 0, 1),
+    # linked text between running text
+    (6, 6, 60, 0, 55, 0, 0, 0, 1), (12, 12, 45, 1, 70, 0, 0, 0, 1), (3, 3, 80, 0, 40, 2, 0, 0, 1), (18, 14, 70, 0, 60, 0, 0, 0, 1), (5, 4, 60, 0, 70, 0, 0, 0, 1), (9, 9, 35, 0, 120, 3, 0, 0, 1),
+    # headings over text
+    (8, 0, 1, 1, 60, 0, 0, 1, 1), (8, 0, 12, 0, 60, 0, 0, 1, 1), (6, 0, 120, 3, 9, 0, 0, 1, 1), (12, 0, 1, 1, 14, 0, 0, 1, 1), (3, 0, 19, 0, 12, 0, 1, 1, 1), (9, 0, 1, 1, 40, 1, 0, 1, 1), (5, 0, 60, 0, 75, 0, 0, 1, 1),
+    (7, 0, 3, 3, 60, 2, 1, 1, 1), (10, 0, 8, 0, 1, 0, 0, 1, 1), (9, 0, 5, 0, 4, 0, 0, 1, 1), (11, 0, 16, 0, 7, 0, 0, 1, 1), (4, 0, 40, 0, 35, 0, 1, 1, 1), (1, 0, 30, 0, 22, 0, 0, 1, 1), (14, 0, 25, 0, 18, 0, 0, 1, 1), (8, 0, 0, 0, 30, 0, 0, 1, 1),
+    # headings over lists of links, and of parts beside the text
+    (3, 0, 5, 5, 6, 6, 0, 1, 0), (2, 0, 40, 0, 5, 5, 0, 1, 0), (4, 0, 1, 1, 3, 3, 0, 1, 0), (5, 0, 100, 0, 3, 3, 0, 1, 0), (2, 2, 9, 9, 8, 8, 0, 1, 0), (6, 6, 4, 4, 22, 0, 0, 1, 0), (8, 8, 2, 2, 18, 0, 0, 1, 0), (7, 7, 1, 1, 20, 0, 0, 1, 0),
+    # menus and lists of links
+    (1, 1, 0, 0, 1, 1, 0, 0, 0), (1, 1, 1, 1, 1, 1, 0, 0, 0), (2, 2, 1, 1, 1, 1, 0, 0, 0), (1, 1, 1, 1, 8, 0, 0, 0, 0), (1, 1, 1, 1, 60, 0, 0, 0, 0), (5, 5, 6, 6, 60, 0, 0, 0, 0), (6, 6, 5, 5, 4, 4, 0, 0, 0), (4, 4, 80, 0, 5, 5, 0, 0, 0),
+    (5, 5, 4, 4, 6, 6, 0, 0, 0), (9, 9, 120, 2, 8, 8, 0, 0, 0), (3, 3, 60, 0, 2, 2, 0, 0, 0), (12, 12, 9, 9, 7, 7, 0, 0, 0), (10, 8, 80, 3, 9, 8, 0, 0, 0), (14, 11, 3, 3, 15, 12, 0, 0, 0), (25, 20, 60, 1, 30, 25, 0, 0, 0), (40, 30, 8, 8, 6, 6, 0, 0, 0),
+    (7, 3, 8, 8, 9, 9, 0, 0, 0), (9, 9, 70, 0, 6, 6, 0, 0, 0), (2, 2, 0, 0, 30, 0, 0, 0, 0), (2, 2, 0, 0, 41, 0, 0, 0, 0), (3, 2, 41, 0, 0, 0, 0, 0, 0), (6, 6, 6, 6, 0, 0, 0, 0, 0), (2, 2, 30, 0, 0, 0, 0, 0, 0), (1, 1, 50, 0, 0, 0, 0, 0, 0),
+    # short text behind menus and links: notices, adverts, taglines, prompts
+    (8, 0, 1, 1, 9, 0, 1, 0, 0), (4, 0, 1, 1, 11, 0, 1, 0, 0), (9, 0, 1, 1, 7, 0, 1, 0, 0), (16, 0, 2, 2, 10, 0, 1, 0, 0), (22, 0, 1, 1, 8, 0, 1, 0, 0), (1, 0, 1, 1, 12, 0, 1, 0, 0), (2, 0, 1, 1, 4, 4, 0, 0, 0), (8, 0, 9, 9, 4, 4, 1, 0, 0),
+    (19, 0, 1, 1, 3, 0, 1, 0, 0), (12, 0, 3, 3, 40, 0, 1, 0, 0), (6, 0, 2, 2, 3, 0, 0, 0, 0), (10, 0, 1, 1, 9, 0, 1, 0, 0), (14, 0, 1, 1, 13, 0, 1, 0, 0), (5, 0, 1, 1, 6, 0, 1, 0, 0), (25, 0, 1, 1, 9, 0, 1, 0, 0), (3, 0, 1, 1, 8, 0, 1, 0, 0), (7, 0, 2, 2, 50, 0, 0, 0, 0),
+    (2, 0, 1, 1, 19, 0, 1, 0, 0), (4, 0, 3, 3, 2, 2, 1, 0, 0),
+    # teasers and comments: text between links
+    (20, 0, 6, 6, 2, 2, 0, 0, 0), (18, 0, 8, 8, 7, 7, 0, 0, 0), (24, 0, 2, 2, 1, 1, 0, 0, 0), (35, 0, 1, 1, 1, 1, 0, 0, 0), (15, 0, 2, 2, 2, 2, 0, 0, 0), (30, 1, 3, 3, 4, 4, 0, 0, 0),
+    # short text in a small element between running text, or beside it: adverts, boxes, comments
+    (12, 0, 2, 0, 15, 0, 1, 0, 0), (15, 0, 12, 0, 13, 0, 1, 0, 0), (13, 0, 15, 0, 2, 0, 1, 0, 0), (9, 0, 80, 0, 75, 0, 1, 0, 0), (20, 0, 90, 0, 60, 0, 1, 0, 0), (6, 0, 50, 0, 50, 0, 1, 0, 0), (3, 0, 60, 0, 70, 0, 1, 0, 0), (18, 0, 40, 0, 25, 0, 1, 0, 0), (14, 0, 100, 0, 16, 0, 1, 0, 0), (19, 0, 3, 0, 3, 0, 1, 0, 0),
+    # the page's last text: imprints and copyright lines
+    (2, 0, 13, 0, 0, 0, 1, 0, 0), (12, 0, 60, 0, 0, 0, 1, 0, 0), (18, 0, 35, 0, 0, 0, 1, 0, 0), (9, 1, 6, 6, 0, 0, 1, 0, 0), (12, 2, 4, 4, 0, 0, 0, 0, 0), (5, 0, 1, 0, 0, 0, 1, 0, 0), (14, 0, 1, 0, 0, 0, 1, 0, 0), (22, 0, 10, 0, 0, 0, 1, 0, 0), (16, 0, 80, 0, 0, 0, 0, 0, 0), (7, 0, 40, 0, 0, 0, 0, 0, 0), (24, 0, 55, 0, 0, 0, 1, 0, 0),
+    (11, 0, 2, 0, 0, 0, 1, 0, 0), (4, 0, 25, 0, 0, 0, 1, 0, 0),
 )
 
 
@@ -227,8 +202,7 @@ def grow(x: np.ndarray, y: np.ndarray, depth: int = 6, least: int = 2):
         return int(ones >= 0.5)
     best = None
     for f in range(x.shape[1]):
-        values = np.unique(x[:, f])
-        for limit in (values[1:] + values[:-1]) / 2:
+        for limit in LIMITS[f]:
             low = x[:, f] <= limit
             n = low.sum()
             if min(n, len(y) - n) < least:
@@ -255,17 +229,17 @@ def is_main(node, row: tuple[float, ...]) -> bool:
     return bool(node)
 
 
+def features(found: list[Block]) -> list[tuple[float, ...]]:
+    """A row of FEATURES for each block; beyond the first and the last block there are blocks without words."""
+    own = [(b.words, b.linked / b.words) for b in found]
+    near = [(0, 0.0), *own, (0, 0.0)]
+    return [(*near[i + 1], *near[i], *near[i + 2], float(b.alone), float(b.heading)) for i, b in enumerate(found)]
+
+
 def main_blocks(source: str | None, node=None) -> list[Block]:
     node = tree() if node is None else node
     found = blocks(source)
-    none = Block("", 0, 0, 0, False)
-    out = []
-    for i, b in enumerate(found):
-        a, c = found[i - 1] if i else none, found[i + 1] if i + 1 < len(found) else none
-        row = (b.words, b.linked / max(1, b.words), a.words, a.linked / max(1, a.words), c.words, c.linked / max(1, c.words), b.region, float(b.heading))
-        if is_main(node, row):
-            out.append(b)
-    return out
+    return [b for b, row in zip(found, features(found), strict=True) if is_main(node, row)]
 
 
 def main_text(source: str | None, node=None) -> str:

@@ -11,7 +11,6 @@ import base64
 import gzip
 import hashlib
 import html
-import re
 import uuid
 from collections.abc import Iterator
 from urllib.parse import urljoin
@@ -21,14 +20,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .html_blocks import plain_text
+from .html_scan import attribute, tags
 
 SPACE = uuid.uuid5(uuid.NAMESPACE_URL, "urn:meshlake:derivatives")
 FIELDS = "WARC-Type WARC-Record-ID WARC-Date WARC-Target-URI WARC-Refers-To WARC-Refers-To-Date WARC-Block-Digest WARC-Payload-Digest Content-Type Content-Length".split()
-_TITLE = re.compile(r"<title[^>]*>(.*?)</title>", re.S | re.I)
-_LANG = re.compile(r"<html[^>]*\blang\s*=\s*[\"']?([A-Za-z-]+)", re.I)
-_CHARSET = re.compile(r"<meta[^>]*\bcharset\s*=\s*[\"']?([\w-]+)", re.I)
-_LINK = re.compile(r"<a\b[^>]*\bhref\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
-
 
 def digest(data: bytes) -> str:
     return "sha1:" + base64.b32encode(hashlib.sha1(data).digest()).decode()
@@ -40,13 +35,25 @@ def record_id(kind: str, *names: str) -> str:
 
 def metadata_block(uri: str, headers: str, payload: bytes, source: str) -> bytes:
     """application/warc-fields: digest, length, source headers, then what the page says of itself and its links in page order."""
-    one = lambda m: " ".join(html.unescape(m[1]).split()) if m else ""
+    one = lambda text: " ".join(html.unescape(text or "").split())
     lines = [("payload-digest", digest(payload)), ("payload-length", str(len(payload)))]
     status, *rest = [x for x in headers.splitlines() if x.strip()] or [""]
     lines += [("http-status-line", status)] * bool(status) + [("http-header-" + k.strip().lower(), v.strip()) for k, colon, v in (x.partition(":") for x in rest) if colon]
-    lines += [(k, v) for k, v in (("title", one(_TITLE.search(source))), ("language", one(_LANG.search(source))), ("charset", one(_CHARSET.search(source)))) if v]
-    for m in _LINK.finditer(source):
-        to = " ".join(html.unescape(m[1] or m[2] or m[3] or "").split())
+    said, links = {}, []
+    for t in tags(source):
+        if t.closing:
+            continue
+        if t.name == "title":
+            said.setdefault("title", one(t.content))
+        elif t.name == "html":
+            said.setdefault("language", one(attribute(t.attributes, "lang")))
+        elif t.name == "meta":
+            if (charset := attribute(t.attributes, "charset")) is not None:
+                said.setdefault("charset", one(charset))
+        elif t.name == "a" and (to := attribute(t.attributes, "href")) is not None:
+            links.append(one(to))
+    lines += [(k, said[k]) for k in ("title", "language", "charset") if said.get(k)]
+    for to in links:
         try:
             lines.append(("outlink", urljoin(uri, to)))
         except ValueError:

@@ -11,7 +11,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from meshlake.llm import html_blocks, line_frequency, mixing, packing, paragraphs, quality, queries, text, tokens, topk, training_order, warc
+from meshlake.llm import html_blocks, html_scan, line_frequency, mixing, packing, paragraphs, quality, queries, text, tokens, topk, training_order, warc
 
 from .brute import ASCII_LOWER, WORD
 
@@ -223,6 +223,47 @@ def test_main_text_of_the_pages_is_the_article(spark):
         assert html_blocks.main_text(r.html) == "\n\n".join(x for x in want if x)
 
 
+def test_scanner_is_linear_and_keeps_text():
+    from time import perf_counter
+
+    for unit in ('<a "', "<p class='x", "<!--", "<!", "<title>", "<", "<script>", '<a ">', "<a \"'>", "<div>", "</p></svg>", "<a b='\"><c d=\"'>", "<p x=\"a'b>c", "<a href=x ", "<meta charset"):
+        page = "<p>kept text</p>" + unit * (1_000_000 // len(unit))
+        began = perf_counter()
+        assert html_blocks.blocks(page)[0].text == "kept text"
+        assert len([*warc.derived("r", "http://h/", "d", "", page.encode())]) == 2
+        assert perf_counter() - began < 15, unit
+    assert [b.text for b in html_blocks.blocks('<p class="x>one</p><p>two</p>')] == ["one", "two"]
+    assert [b.text for b in html_blocks.blocks("<p title='a > b'>one</p><p title=a'b>two</p>")] == ["one", "two"]
+    assert [t.name for t in html_scan.tags("a<b>c</b ><br/><!-- <i> --><?x?><script>if (a<b) '</s'</script>d")] == ["b", "b", "br", "", "", "script"]
+    assert html_scan.attribute(' HREF="x" b=c d', "href") == "x" and html_scan.attribute(" b=c d", "d") == "" and html_scan.attribute(" b=c", "href") is None
+    assert html_scan.closes_itself(" a='/'/") and html_scan.closes_itself("/") and not html_scan.closes_itself(" href=/x/")
+
+
+def test_word_counts_and_link_densities_tell_main_text(spark):
+    """The tree grown without the two flags still gives the article of every page; without link shares, or without word counts and flags, of next to none."""
+    from html import unescape
+
+    x, y = html_blocks.table()
+    pages = [r.html for r in spark.read.parquet(f"{SF}/pages.parquet").collect()]
+
+    def article(page):
+        inside = re.search(r"<article>(.*?)(</article>|$)", page, re.S)[1]
+        return "\n\n".join(t for t in (" ".join(unescape(re.sub("<[^>]*>", "", b)).split()) for b in re.split(r"</?(?:p|h1)>", inside)) if t)
+
+    def right(*blank):
+        node = html_blocks.grow(np.where(np.isin(html_blocks.FEATURES, blank), 0, x), y)
+        out = 0
+        for page in pages:
+            found = html_blocks.blocks(page)
+            rows = [[0.0 if n in blank else v for n, v in zip(html_blocks.FEATURES, r, strict=True)] for r in html_blocks.features(found)]
+            out += "\n\n".join(b.text for b, r in zip(found, rows, strict=True) if html_blocks.is_main(node, r)) == article(page)
+        return out
+
+    words, links, flags = html_blocks.FEATURES[0:6:2], html_blocks.FEATURES[1:6:2], html_blocks.FEATURES[6:]
+    assert right() == right(*flags) == len(pages)
+    assert max(right(*links), right(*words, *flags)) < len(pages) / 3
+
+
 def test_warc(spark, tmp_path):
     df = spark.createDataFrame([(1, "http://h/p?q", PAGE, 1), (2, None, None, 2)], "page_id long, url string, html string, block int")
     rows = warc.derivatives(warc.responses(df)).collect()
