@@ -151,12 +151,15 @@ def rowmajor_encode(x: Column, y: Column, z: Column, bits: int) -> Column:
 CURVES = {"hilbert": hilbert_encode, "morton": morton_encode, "rowmajor": rowmajor_encode}
 
 
-def ordinal(df: DataFrame, key: str = "sfc", name: str = "ordinal") -> DataFrame:
-    """Dense rank of distinct keys in two phases: counts per range partition, their prefix sums, and a rank within the partition."""
+def ordinal(df: DataFrame, key: str = "sfc", name: str = "ordinal", block: int = 1 << 16) -> DataFrame:
+    """Dense rank of distinct keys (not negative) in two phases: counts of blocks of the key's axis, their prefix sums, and a rank within the block.
+
+    Blocks have fixed borders, so a rank does not depend on how rows were dealt; one holds ``block`` keys at most.
+    """
     from pyspark.sql import Window as W
 
-    ranged = df.select(key).distinct().repartitionByRange(key).withColumn("__part", F.spark_partition_id())
-    counts = ranged.groupBy("__part").agg(F.count("*").alias("__n"), F.min(key).alias("__lo"))
-    before = counts.select(F.col("__lo"), F.coalesce(F.sum("__n").over(W.orderBy("__lo").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("__before"), F.col("__part").alias("__p"))
-    rank = F.row_number().over(W.partitionBy("__part").orderBy(key)) - 1
-    return ranged.join(F.broadcast(before), F.col("__part") == F.col("__p")).select(key, (rank + F.col("__before")).cast("long").alias(name))
+    keys = df.select(key).distinct().withColumn("__block", F.call_function("div", F.col(key), F.lit(block).cast("long")))
+    counts = keys.groupBy("__block").agg(F.count("*").alias("__n"))
+    before = counts.select(F.col("__block").alias("__b"), F.coalesce(F.sum("__n").over(W.orderBy("__block").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("__before"))  # one row a block
+    rank = F.row_number().over(W.partitionBy("__block").orderBy(key)) - 1
+    return keys.withColumn("__rank", rank).join(before, F.col("__block") == F.col("__b")).select(key, (F.col("__rank") + F.col("__before")).cast("long").alias(name))

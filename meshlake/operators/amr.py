@@ -117,11 +117,9 @@ def leaves(cells: DataFrame) -> DataFrame:
 def neighbours(cells: DataFrame, d: Domain, level_policy: str = "same", periodic: bool = False) -> DataFrame:
     """(level, ix, iy, iz, face, nlevel, nx, ny, nz): the cell across each of six faces (0: -x, 1: +x, 2: -y, ...).
 
-    "same": the cell of the same level, where it exists.  "leaf": for leaves, the leaf of the same level, else the coarser leaf that covers it, else (across a finer
-    neighbour) the four finer cells that touch the face are found from their own side, as a face of a leaf has one neighbour of its own or a lower level.
+    "same": the cell of the same level, where it exists.  "leaf": for leaves, all leaves across the face: the one of the same level, or the coarser one that covers it, or
+    the finer ones that touch the face.  Those are found from the finer side, where each face has one neighbour of its own or a lower level, and turned round.
     """
-    from pyspark.sql import Window as W
-
     own = cells.select(*KEYS, "refined")
     source = own if level_policy == "same" else own.where("refined = 0")
     side = F.expr("shiftleft(1, level)") * (1 << d.bits)
@@ -139,8 +137,12 @@ def neighbours(cells: DataFrame, d: Domain, level_policy: str = "same", periodic
     for a in "xyz":
         tried = tried.withColumn(f"c{a}", F.expr(f"cast(shiftright(n{a}, level - try) as int)"))
     on = (F.col("try") == F.col("nlevel")) & (F.col("cx") == F.col("tx")) & (F.col("cy") == F.col("ty")) & (F.col("cz") == F.col("tz"))
-    met = tried.join(target, on).withColumn("best", F.max("try").over(W.partitionBy(*KEYS, "face"))).where("try = best and split = 0")
-    return met.select(*KEYS, "face", "nlevel", F.col("tx").alias("nx"), F.col("ty").alias("ny"), F.col("tz").alias("nz"))
+    # Leaves cover the volume once, so of all levels exactly one leaf (or none, where the other side is finer) holds the place across.
+    met = tried.join(target.where("split = 0"), on).select(*KEYS, "face", "nlevel", F.col("tx").alias("nx"), F.col("ty").alias("ny"), F.col("tz").alias("nz"))
+    finer = met.where("nlevel < level").select(
+        F.col("nlevel").alias("level"), F.col("nx").alias("ix"), F.col("ny").alias("iy"), F.col("nz").alias("iz"), F.col("face").bitwiseXOR(F.lit(1)).alias("face"), F.col("level").alias("nlevel"), F.col("ix").alias("nx"), F.col("iy").alias("ny"), F.col("iz").alias("nz")
+    )
+    return met.unionByName(finer)
 
 
 def locate(points: DataFrame, cells: DataFrame, d: Domain) -> DataFrame:

@@ -32,7 +32,7 @@ def data_sieving(requests: DataFrame, buffer_bytes: int) -> DataFrame:
     """
     r = requests.where("length > 0")
     own = r.groupBy("proc", "file_id", "op").agg(F.min("offset").alias("lo"), F.max(F.col("offset") + F.col("length")).alias("hi"))
-    each = r.join(F.broadcast(own), ["proc", "file_id", "op"])
+    each = r.join(own, ["proc", "file_id", "op"])
     each = each.withColumn("chunk", F.explode(F.expr(f"sequence((offset - lo) div {buffer_bytes}, (offset + length - 1 - lo) div {buffer_bytes})")))
     start = F.col("lo") + F.col("chunk") * buffer_bytes
     stop = F.least(start + buffer_bytes, F.col("hi"))
@@ -48,7 +48,7 @@ def two_phase(requests: DataFrame, aggregators: int, buffer_bytes: int, procs: i
     """(file_id, op, domain, operations, covered, exchanged): aggregators own equal domains of a file; bytes asked for by a process that does not own the domain are exchanged."""
     r = requests.where("length > 0")
     whole = r.groupBy("file_id", "op").agg(F.min("offset").alias("lo"), F.max(F.col("offset") + F.col("length")).alias("hi"))
-    each = r.join(F.broadcast(whole), ["file_id", "op"]).withColumn("size", F.expr(f"(hi - lo + {aggregators - 1}) div {aggregators}"))
+    each = r.join(whole, ["file_id", "op"]).withColumn("size", F.expr(f"(hi - lo + {aggregators - 1}) div {aggregators}"))
     each = each.withColumn("domain", F.explode(F.expr("sequence((offset - lo) div size, (offset + length - 1 - lo) div size)")))
     start = F.col("lo") + F.col("domain") * F.col("size")
     each = each.withColumn("a", F.greatest("offset", start)).withColumn("b", F.least(F.col("offset") + F.col("length"), start + F.col("size")))

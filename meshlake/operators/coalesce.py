@@ -12,7 +12,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from .layout import request_counts
+
 DEFAULT_BUFFER = 1 << 20
+#: Bytes of a file that one task looks at where requests are compared with their neighbours.
+BLOCK = 1 << 26
 OWN = ["proc", "file_id", "op"]
 
 
@@ -84,6 +88,14 @@ def _batch(proc, file_id, op, run, n, out) -> pa.RecordBatch:
     )
 
 
+def predicted(trees: DataFrame, second: DataFrame, buffers: list[int]) -> DataFrame:
+    """(buffer, requests, operations, bytes): what write_behind() makes of a dump, from tree headers and the second level alone: a process writes its part of a file as one run."""
+    per = second.groupBy("proc", "file_id").agg(F.sum("bytes").alias("total"))
+    sizes = F.explode(F.array(*[F.lit(b).cast("long") for b in buffers]))
+    made = per.withColumn("buffer", sizes).groupBy("buffer").agg(F.sum(F.expr("(total + buffer - 1) div buffer")).alias("operations"), F.sum("total").alias("bytes"))
+    return made.crossJoin(request_counts(trees).agg(F.sum("requests").alias("requests")))  # one row
+
+
 def read_ahead(requests: DataFrame, buffer_bytes: int = DEFAULT_BUFFER, anchor: str = "request", file_ends: DataFrame | None = None) -> DataFrame:
     """(proc, file_id, op, run, op_no, offset, length): the loads of a read-ahead buffer on sequential runs.
 
@@ -102,7 +114,13 @@ def read_ahead(requests: DataFrame, buffer_bytes: int = DEFAULT_BUFFER, anchor:
         loads = each.select(*OWN, "run", (F.col("block") - F.expr(f"start div {buffer_bytes}")).alias("op_no"), (F.col("block") * buffer_bytes).alias("offset"))
     else:
         raise ValueError(f"no anchor {anchor!r}")
-    return loads.join(F.broadcast(ends), F.col("file_id") == F.col("f")).select(*OWN, "run", "op_no", "offset", clip.cast("long").alias("length"))
+    return loads.join(ends, F.col("file_id") == F.col("f")).select(*OWN, "run", "op_no", "offset", clip.cast("long").alias("length"))
+
+
+def request_loads(requests: DataFrame, buffer_bytes: int = DEFAULT_BUFFER) -> DataFrame:
+    """``requests`` without empty ones, with loads: how many blocks each request makes the buffer load on sequential runs (0: a hit).  Block k of a run begins k * buffer behind its start."""
+    upto = lambda c: F.call_function("div", c + (buffer_bytes - 1), F.lit(buffer_bytes).cast("long"))
+    return runs(requests).withColumn("loads", upto(F.col("sent") + F.col("length")) - upto(F.col("sent"))).drop("run", "sent", "run_offset")
 
 
 def read_ahead_any(requests: DataFrame, buffer_bytes: int = DEFAULT_BUFFER, anchor: str = "request") -> DataFrame:
@@ -125,20 +143,17 @@ def read_ahead_any(requests: DataFrame, buffer_bytes: int = DEFAULT_BUFFER, anch
         a, b, c = zip(*out, strict=True)
         return pa.table({"proc": t.column("proc"), "file_id": t.column("file_id"), "op": t.column("op"), "seq": t.column("seq"), "loads": pa.array(a, pa.int64()), "loaded": pa.array(b, pa.int64()), "hit": pa.array(c)})
 
-    r = requests.where("length > 0").join(F.broadcast(ends), "file_id").select(*OWN, "seq", "offset", "length", "end")
+    r = requests.where("length > 0").join(ends, "file_id").select(*OWN, "seq", "offset", "length", "end")
     return r.groupBy("proc", "file_id").applyInArrow(walk, "proc int, file_id int, op string, seq long, loads long, loaded long, hit boolean")
 
 
-def diagnose(requests: DataFrame, small: int = 100) -> DataFrame:
+def diagnose(requests: DataFrame, small: int = 100, block: int = BLOCK) -> DataFrame:
     """(metric, value): whether a buffer fits a trace: requests, per mille contiguous and small, overlaps between processes, interleaved neighbours, and the advice (1: coalesce)."""
-    by = W.partitionBy("proc", "file_id", "op").orderBy("seq")
-    at = W.partitionBy("file_id").orderBy("offset", "proc", "seq")
-    r = requests.withColumn("end", F.col("offset") + F.col("length")).withColumn("contiguous", (F.lag("end").over(by) == F.col("offset")).cast("int"))
-    r = r.withColumn("foreign", (F.lag("proc").over(at) != F.col("proc")).cast("int")).withColumn("before", F.lag("proc").over(at)).withColumn("overlap", ((F.col("offset") < F.lag("end").over(at)) & (F.col("before") != F.col("proc"))).cast("int"))
-    t = r.agg(
-        F.count("*").alias("requests"), F.expr("coalesce(sum(contiguous), 0) * 1000 div greatest(1, count(contiguous))").alias("contiguous_per_mille"), F.expr(f"sum(case when length <= {small} then 1 else 0 end) * 1000 div greatest(1, count(*))").alias("small_per_mille"),
-        F.expr("coalesce(sum(overlap), 0)").alias("overlaps"), F.expr("coalesce(sum(foreign), 0)").alias("interleaved"),
-    )
+    from .measures import contiguity, interleave, overlaps
+
+    t = requests.agg(F.count("*").alias("requests"), F.expr(f"coalesce(sum(case when length <= {small} then 1 else 0 end), 0) * 1000 div greatest(1, count(*))").alias("small_per_mille"))
+    t = t.crossJoin(contiguity(requests).agg(F.expr("coalesce(sum(contiguous), 0) * 1000 div greatest(1, coalesce(sum(pairs), 0))").alias("contiguous_per_mille")))
+    t = t.crossJoin(overlaps(requests, block).agg(F.expr("coalesce(sum(overlaps), 0)").alias("overlaps"))).crossJoin(interleave(requests, block).agg(F.expr("coalesce(sum(foreign), 0)").alias("interleaved")))  # one row each
     t = t.withColumn("advice", ((F.col("contiguous_per_mille") >= 900) & (F.col("overlaps") == 0) & (F.col("small_per_mille") >= 500)).cast("long"))
     names = ["requests", "contiguous_per_mille", "small_per_mille", "overlaps", "interleaved", "advice"]
     return t.select(F.explode(F.array(*[F.struct(F.lit(n).alias("metric"), F.col(n).cast("long").alias("value")) for n in names])).alias("x")).select("x.*")

@@ -159,6 +159,11 @@ def validate(cells: DataFrame) -> DataFrame:
     return wrong.union(roots).union(orphans)
 
 
+def request_counts(trees: DataFrame, granularity: str = "cell") -> DataFrame:
+    """(sfc, requests): how many requests each tree of (sfc, depth, nodes) is written in, without the requests themselves."""
+    return trees.select("sfc", ((F.col("depth") > 0).cast("long") + 2 + F.col("nodes") * (9 if granularity == "cell" else 2)).alias("requests"))
+
+
 def request_trace(trees: DataFrame, placed: DataFrame, k: int = 4, granularity: str = "cell", w: Widths = WIDTHS, op: str = "write") -> DataFrame:
     """(proc, seq, op, file_id, offset, length): one request for each array a tree is written from.
 

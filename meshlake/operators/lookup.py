@@ -28,18 +28,20 @@ def find_file(keys: DataFrame, first: DataFrame) -> DataFrame:
 
 
 def find_file_merged(keys: DataFrame, first: DataFrame) -> DataFrame:
-    """The same for a first level that is too large to broadcast: keys and starts are sorted together and the last start before a key is carried along.
-
-    Rows are dealt by ranges of sfc; what a range starts with comes from the ranges before it by a small prefix.
-    """
-    f = first.where("sfc_lo < sfc_hi").select(F.col("sfc_lo").alias("sfc"), F.struct("file_id", "sfc_hi").alias("f"), F.lit(0).alias("side"))
-    both = keys.select("sfc", F.lit(None).cast("struct<file_id:int,sfc_hi:bigint>").alias("f"), F.lit(1).alias("side")).unionByName(f)
-    both = both.repartitionByRange("sfc").withColumn("part", F.spark_partition_id())
-    ends = both.where("side = 0").groupBy("part").agg(F.max_by("f", "sfc").alias("end"))
-    parts = both.select("part").distinct().join(ends, "part", "left")
-    carry = parts.select("part", F.last("end", True).over(W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)).alias("carry"))
-    own = F.last("f", True).over(W.partitionBy("part").orderBy("sfc", "side").rowsBetween(W.unboundedPreceding, 0))
-    met = both.withColumn("own", own).where("side = 1").join(F.broadcast(carry), "part").withColumn("hit", F.coalesce("own", "carry"))
+    """The same for a first level that is too large to broadcast: keys and starts are dealt to blocks of the sfc axis, about one a file; in a block the last start before a key is
+    carried along, and what a block begins with comes from the blocks before it."""
+    f = first.where("sfc_lo < sfc_hi").select(F.col("sfc_lo").alias("sfc"), F.struct("file_id", "sfc_hi").alias("f"))
+    ends = f.agg(F.max("f.sfc_hi").alias("end"), F.count("*").alias("files")).first()  # one row
+    step = max(1, (ends["end"] or 1) // max(1, ends["files"]))
+    size = F.lit(step).cast("long")
+    block = F.call_function("div", F.col("sfc"), size)
+    starts = f.withColumn("block", block)
+    last = starts.groupBy("block").agg(F.max_by("f", "sfc").alias("end"))
+    every = keys.sparkSession.range((ends["end"] or 1) // step + 1).select(F.col("id").alias("block"))
+    carry = every.join(last, "block", "left").select("block", F.last("end", True).over(W.orderBy("block").rowsBetween(W.unboundedPreceding, -1)).alias("carry"))
+    both = keys.where("sfc >= 0").select("sfc", F.lit(None).cast("struct<file_id:int,sfc_hi:bigint>").alias("f"), F.lit(1).alias("side")).withColumn("block", block).unionByName(starts.withColumn("side", F.lit(0)))
+    own = F.last("f", True).over(W.partitionBy("block").orderBy("sfc", "side").rowsBetween(W.unboundedPreceding, 0))
+    met = both.withColumn("own", own).where("side = 1").join(carry, "block").withColumn("hit", F.coalesce("own", "carry"))
     return met.where(F.col("sfc") < F.col("hit.sfc_hi")).select("sfc", F.col("hit.file_id").alias("file_id"))
 
 
@@ -109,14 +111,17 @@ def in_box(box: tuple[int, int, int, int, int, int]) -> Column:
 def get_box(cells: DataFrame, first: DataFrame, box: tuple[int, int, int, int, int, int], bits: int, max_ranges: int = 4096, max_level: int | None = None, variables: list[str] | None = None) -> DataFrame:
     """Cells of the trees in a box of root cells, down to ``max_level``, with chosen variables.
 
-    The box becomes curve intervals; up to 32 of them are literal predicates that reach the scan, more are a broadcast interval join (at most max_ranges rows).  What a coarse cover lets
-    through is dropped by the exact test on coordinates.
+    ``cells`` is a stored snapshot, in which file_id is a partition and sfc a column that files are sorted by, so both prune the scan.  The box becomes curve intervals; up to 32 of them are
+    literal predicates that reach the scan, more are a broadcast interval join (at most max_ranges rows).  What a coarse cover lets through is dropped by the exact test on coordinates.
     """
     spark = cells.sparkSession
     ranges = box_cover(box, bits, max_ranges)
     if not ranges:
         return cells.limit(0)
-    files = [r.file_id for r in first.where("sfc_lo < sfc_hi").collect() if any(r.sfc_lo < b and a < r.sfc_hi for a, b in ranges)]
+    los, his = [a for a, _ in ranges], [b for _, b in ranges]
+    # M rows: the first level is held by every reader.  The first interval that ends behind a file's start tells whether the file is met.
+    held = first.where("sfc_lo < sfc_hi").select("file_id", "sfc_lo", "sfc_hi").collect()
+    files = [r.file_id for r in held if (k := bisect_right(his, r.sfc_lo)) < len(los) and los[k] < r.sfc_hi]
     rows = cells.where(F.col("file_id").isin(files) & F.col("sfc").between(ranges[0][0], ranges[-1][1] - 1))
     if max_level is not None:
         rows = rows.where(F.col("level") <= max_level)

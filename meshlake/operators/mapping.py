@@ -1,6 +1,7 @@
 """Mapping of N processes to M files: ranges, first-level and second-level index, groups, restart.
 
-Ranges and the first level have N and M rows; they are made as small frames and joined to trees by interval.  Above NESTED_PAIRS pairs intervals are matched by a sorted merge.
+Ranges and the first level have N and M rows; they are made as small frames and joined to trees by interval: broadcast up to BROADCAST_RANGES rows, by blocks of the sfc axis beyond.
+Two range tables of more than NESTED_PAIRS pairs are matched by blocks too.
 """
 
 from __future__ import annotations
@@ -10,6 +11,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 NESTED_PAIRS = 10_000_000
+BROADCAST_RANGES = 200_000
 
 
 def partition_equal(spark: SparkSession, trees: int, procs: int) -> DataFrame:
@@ -40,7 +42,7 @@ def prefix_sums(df: DataFrame, key: str, value: str, parts: int, total: int, nam
 def partition_weighted(trees: DataFrame, procs: int, weight: str, total_trees: int) -> DataFrame:
     """Tree t goes to process floor(W * procs / total), where W is the weight of all trees before it."""
     total = trees.agg(F.sum(weight).alias("total"))
-    placed = prefix_sums(trees.select("sfc", F.col(weight).cast("long").alias("w")), "sfc", "w", 64, total_trees).crossJoin(F.broadcast(total))
+    placed = prefix_sums(trees.select("sfc", F.col(weight).cast("long").alias("w")), "sfc", "w", max(64, total_trees >> 16), total_trees).crossJoin(F.broadcast(total))  # one row
     proc = F.call_function("div", F.col("before") * procs, F.col("total")).cast("int")
     starts = placed.groupBy(proc.alias("proc")).agg(F.min("sfc").alias("sfc_lo"))
     every = trees.sparkSession.range(procs).select(F.col("id").cast("int").alias("proc")).join(starts, "proc", "left")
@@ -95,7 +97,7 @@ def overlaps(left: DataFrame, right: DataFrame, pairs: int) -> DataFrame:
 
 
 def process_groups(first: DataFrame, procs: DataFrame, pairs: int = 0) -> DataFrame:
-    """(file_id, proc, sfc_lo, sfc_hi): which process touches which part of which file."""
+    """(file_id, proc, sfc_lo, sfc_hi): which process touches which part of which file; pairs: N * M, which chooses the join."""
     a = first.select("file_id", F.col("sfc_lo").alias("a_lo"), F.col("sfc_hi").alias("a_hi"))
     b = procs.select("proc", F.col("sfc_lo").alias("b_lo"), F.col("sfc_hi").alias("b_hi"))
     return overlaps(a, b, pairs).select("file_id", "proc", F.col("lo").alias("sfc_lo"), F.col("hi").alias("sfc_hi"))
@@ -112,19 +114,34 @@ def handoffs(groups: DataFrame) -> DataFrame:
     return by_file.crossJoin(by_proc)
 
 
-def placed_trees(trees: DataFrame, groups: DataFrame) -> DataFrame:
-    """``trees`` with file_id and proc: an interval join against the broadcast groups (N + M rows)."""
-    g = F.broadcast(groups)
-    return trees.join(g, (F.col("sfc") >= F.col("sfc_lo")) & (F.col("sfc") < F.col("sfc_hi"))).drop("sfc_lo", "sfc_hi")
+def in_ranges(rows: DataFrame, ranges: DataFrame, count: int | None = None) -> DataFrame:
+    """``rows`` (sfc, ..) with the columns of the one of ``ranges`` (sfc_lo, sfc_hi, ..) that holds sfc, without its ends; rows in none are dropped.
+
+    Up to BROADCAST_RANGES ranges are broadcast.  Beyond that both sides are dealt to blocks of the sfc axis, about one a range, and joined on the block.  count is the number of
+    ranges, if known; it is counted otherwise.
+    """
+    inside = (F.col("sfc") >= F.col("sfc_lo")) & (F.col("sfc") < F.col("sfc_hi"))
+    count = ranges.count() if count is None else count
+    if count <= BROADCAST_RANGES:
+        return rows.join(F.broadcast(ranges), inside).drop("sfc_lo", "sfc_hi")
+    size = max(1, (ranges.agg(F.max("sfc_hi")).first()[0] or 0) // count)
+    blocks = F.explode(F.sequence(F.call_function("div", F.col("sfc_lo"), F.lit(size).cast("long")), F.call_function("div", F.col("sfc_hi") - 1, F.lit(size).cast("long"))))
+    dealt = ranges.where("sfc_lo < sfc_hi").withColumn("__block", blocks)
+    return rows.withColumn("__block", F.call_function("div", F.col("sfc"), F.lit(size).cast("long"))).join(dealt, "__block").where(inside).drop("__block", "sfc_lo", "sfc_hi")
+
+
+def placed_trees(trees: DataFrame, groups: DataFrame, count: int | None = None) -> DataFrame:
+    """``trees`` with file_id and proc."""
+    return in_ranges(trees, groups, count)
 
 
-def second_level(trees: DataFrame, groups: DataFrame, mode: str = "scan") -> DataFrame:
+def second_level(trees: DataFrame, groups: DataFrame, mode: str = "scan", count: int | None = None) -> DataFrame:
     """(file_id, proc, sfc, offset, bytes): each tree's place in its file.
 
     "pipeline": one running sum a file, as when each process passes the next free offset on.  "scan": sums of (file, process), their prefix, and running sums within: the
-    same offsets without a chain; the longest running sum is one process's part of a file.
+    same offsets without a chain; the longest running sum is one process's part of a file.  count: rows of groups, N + M - 1 at most for contiguous ranges.
     """
-    placed = placed_trees(trees.select("sfc", "bytes"), groups)
+    placed = placed_trees(trees.select("sfc", "bytes"), groups, count)
     if mode == "pipeline":
         before = F.sum("bytes").over(W.partitionBy("file_id").orderBy("sfc").rowsBetween(W.unboundedPreceding, -1))
         return placed.select("file_id", "proc", "sfc", F.coalesce(before, F.lit(0)).cast("long").alias("offset"), "bytes")
@@ -134,7 +151,8 @@ def second_level(trees: DataFrame, groups: DataFrame, mode: str = "scan") -> Dat
     base = F.coalesce(F.sum("own").over(W.partitionBy("file_id").orderBy("proc").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
     sums = sums.select("file_id", "proc", base.alias("base"))
     local = F.coalesce(F.sum("bytes").over(W.partitionBy("file_id", "proc").orderBy("sfc").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    out = placed.withColumn("local", local).join(F.broadcast(sums), ["file_id", "proc"])
+    # Both sides are dealt by (file, process) already.
+    out = placed.withColumn("local", local).join(sums, ["file_id", "proc"])
     return out.select("file_id", "proc", "sfc", (F.col("base") + F.col("local")).cast("long").alias("offset"), "bytes")
 
 
@@ -143,12 +161,12 @@ def header_bytes(entries: Column) -> Column:
     return entries * 16 + 16
 
 
-def restart_plan(second: DataFrame, first: DataFrame, procs: DataFrame) -> DataFrame:
+def restart_plan(second: DataFrame, first: DataFrame, procs: DataFrame, pairs: int = 0) -> DataFrame:
     """(proc, file_id, sfc_lo, sfc_hi, offset, bytes, entries): the segment of each file that each of the new processes reads."""
-    g = process_groups(first, procs)
-    s = second.select("file_id", "sfc", "offset", "bytes").withColumnRenamed("file_id", "f")
-    both = s.join(F.broadcast(g), (F.col("f") == F.col("file_id")) & (F.col("sfc") >= F.col("sfc_lo")) & (F.col("sfc") < F.col("sfc_hi")))
-    return both.groupBy("proc", "file_id", "sfc_lo", "sfc_hi").agg(F.min("offset").alias("offset"), F.sum("bytes").alias("bytes"), F.count("*").alias("entries"))
+    g = process_groups(first, procs, pairs).select("proc", "sfc_lo", "sfc_hi", F.col("sfc_lo").alias("lo"), F.col("sfc_hi").alias("hi"))
+    # A file's ranges do not overlap those of others, so sfc alone finds the segment.
+    both = in_ranges(second.select("file_id", "sfc", "offset", "bytes"), g)
+    return both.groupBy("proc", "file_id", F.col("lo").alias("sfc_lo"), F.col("hi").alias("sfc_hi")).agg(F.min("offset").alias("offset"), F.sum("bytes").alias("bytes"), F.count("*").alias("entries"))
 
 
 def cache_footprint(plan: DataFrame, entry_bytes: int = 16) -> DataFrame:
@@ -160,4 +178,4 @@ def snapshot_groups(spark: SparkSession, trees: int, procs: int, files: int, str
     """(procs, first level, groups) of an equal partition."""
     p = partition_equal(spark, trees, procs)
     first = first_level(p, trees, files, procs, strategy)
-    return p, first, process_groups(first, p)
+    return p, first, process_groups(first, p, procs * files)

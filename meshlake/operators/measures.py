@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from .coalesce import BLOCK, read_ahead, request_loads
+
 
 def size_class(length: Column) -> Column:
     """c with 10^c <= length < 10^(c + 1), by comparisons."""
@@ -73,13 +75,24 @@ def trace_bytes(ops: DataFrame) -> DataFrame:
     return ops.agg(F.count("*").alias("lines"), F.sum(width.cast("long")).alias("bytes"))
 
 
-def overlaps(reqs: DataFrame) -> DataFrame:
-    """(file_id, overlaps): requests that start before the end of an earlier one of another process (0: disjoint)."""
-    end = F.col("offset") + F.col("length")
-    at = W.partitionBy("file_id").orderBy("offset", "proc", "seq").rowsBetween(W.unboundedPreceding, -1)
-    top = F.max(F.struct(end.alias("end"), F.col("proc"))).over(at)
-    hit = (F.col("offset") < F.col("top.end")) & (F.col("proc") != F.col("top.proc"))
-    return reqs.withColumn("top", top).groupBy("file_id").agg(F.sum(F.coalesce(hit.cast("long"), F.lit(0))).alias("overlaps"))
+def overlaps(reqs: DataFrame, block: int = BLOCK) -> DataFrame:
+    """(file_id, overlaps): requests that start before the end of an earlier one (by offset, process, seq) of another process (0: disjoint).
+
+    Files are looked at in blocks of ``block`` bytes; a request counts in the block that it starts in and is seen in all that it reaches.  The largest end so far may be the
+    process's own, so the largest end of the others is carried too: it is what the leader had when another process took the lead, or what a process that does not lead ends at.
+    """
+    r = reqs.where("length > 0").select("file_id", "proc", "seq", "offset", (F.col("offset") + F.col("length")).alias("end"))
+    div = lambda c: F.call_function("div", c, F.lit(block).cast("long"))
+    r = r.withColumn("block", F.explode(F.sequence(div(F.col("offset")), div(F.col("end") - 1))))
+    by = W.partitionBy("file_id", "block").orderBy("offset", "proc", "seq")
+    before = by.rowsBetween(W.unboundedPreceding, -1)
+    r = r.withColumn("top", F.max(F.struct("end", "proc")).over(before))
+    own = F.col("top.proc") == F.col("proc")
+    r = r.withColumn("left", F.when(~own, F.least("end", "top.end")))
+    other = F.when(own, F.max("left").over(before)).otherwise(F.col("top.end"))
+    hit = (div(F.col("offset")) == F.col("block")) & (F.col("offset") < other)
+    counted = r.withColumn("hit", F.coalesce(hit.cast("long"), F.lit(0))).groupBy("file_id").agg(F.sum("hit").alias("overlaps"))
+    return reqs.select("file_id").distinct().join(counted, "file_id", "left").na.fill(0, ["overlaps"])
 
 
 def contiguity(reqs: DataFrame) -> DataFrame:
@@ -88,10 +101,15 @@ def contiguity(reqs: DataFrame) -> DataFrame:
     return reqs.withColumn("c", (F.lag(F.col("offset") + F.col("length")).over(by) == F.col("offset")).cast("long")).groupBy("op").agg(F.count("c").alias("pairs"), F.coalesce(F.sum("c"), F.lit(0)).alias("contiguous"))
 
 
-def interleave(reqs: DataFrame) -> DataFrame:
-    """(file_id, pairs, foreign): neighbours by offset, and how many belong to different processes."""
-    at = W.partitionBy("file_id").orderBy("offset", "proc", "seq")
-    return reqs.withColumn("f", (F.lag("proc").over(at) != F.col("proc")).cast("long")).groupBy("file_id").agg(F.count("f").alias("pairs"), F.coalesce(F.sum("f"), F.lit(0)).alias("foreign"))
+def interleave(reqs: DataFrame, block: int = BLOCK) -> DataFrame:
+    """(file_id, pairs, foreign): neighbours by offset, and how many belong to different processes.  Blocks of a file are put in order by themselves; each learns the last request before it."""
+    r = reqs.withColumn("block", F.call_function("div", F.col("offset"), F.lit(block).cast("long")))
+    at = W.partitionBy("file_id", "block").orderBy("offset", "proc", "seq")
+    ends = r.groupBy("file_id", "block").agg(F.max(F.struct("offset", "proc", "seq")).alias("last"))
+    ends = ends.select("file_id", "block", F.lag("last.proc").over(W.partitionBy("file_id").orderBy("block")).alias("carry"))  # one row a block
+    r = r.withColumn("inside", F.lag("proc").over(at)).join(ends, ["file_id", "block"])
+    foreign = (F.coalesce("inside", "carry") != F.col("proc")).cast("long")
+    return r.withColumn("f", foreign).groupBy("file_id").agg(F.count("f").alias("pairs"), F.coalesce(F.sum("f"), F.lit(0)).alias("foreign"))
 
 
 def monotone(reqs: DataFrame) -> DataFrame:
@@ -144,11 +162,11 @@ def target_load(ops: DataFrame, kind: str, targets: int = 30, stripes: int = 4,
     return touched.groupBy("target").agg(F.count("*").alias("ops"), F.sum("b").alias("bytes"))
 
 
-def readahead_stats(requests: DataFrame, loads: DataFrame) -> DataFrame:
-    """(wanted, loaded, loads, requests, amplification_milli, hit_milli): a request that needed no load is a hit."""
-    a = requests.where("length > 0").agg(F.count("*").alias("requests"), F.sum("length").alias("wanted"))
-    b = loads.agg(F.count("*").alias("loads"), F.sum("length").alias("loaded"))
-    return a.crossJoin(b).select("wanted", "loaded", "loads", "requests", F.expr("loaded * 1000 div wanted").alias("amplification_milli"), F.expr("greatest(0, requests - loads) * 1000 div requests").alias("hit_milli"))
+def readahead_stats(requests: DataFrame, buffer_bytes: int) -> DataFrame:
+    """(wanted, loaded, loads, requests, amplification_milli, hit_milli) of sequential reads through a buffer: a request that needed no load is a hit."""
+    loads = read_ahead(requests, buffer_bytes).agg(F.count("*").alias("loads"), F.sum("length").alias("loaded"))
+    a = request_loads(requests, buffer_bytes).agg(F.count("*").alias("requests"), F.sum("length").alias("wanted"), F.sum((F.col("loads") == 0).cast("long")).alias("hits"))
+    return a.crossJoin(loads).select("wanted", "loaded", "loads", "requests", F.expr("loaded * 1000 div wanted").alias("amplification_milli"), F.expr("hits * 1000 div requests").alias("hit_milli"))
 
 
 def curve_locality(grid: DataFrame, curve: str, at: Column) -> DataFrame:

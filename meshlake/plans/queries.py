@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame
@@ -9,6 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions import domain, sfc
 from ..operators import amr, baselines, coalesce, costmodel, layout, lookup, mapping, measures
+from ..sources import store
 from . import sql, workloads
 from .workloads import BITS, FILES, LEVELS, LIMIT, PROCS, TREES, Setting
 
@@ -95,9 +97,9 @@ query(
 
 def _labelled(s: Setting) -> DataFrame:
     docs, q = s.table("documents"), BITS + LEVELS
-    top = docs.agg((F.max("doc_id") + 1).alias("ids"))
+    top = docs.agg((F.max("doc_id") + 1).alias("ids"), (F.max("n_chars") + 1).alias("chars"))
     rows = docs.join(s.table("labels"), "doc_id").crossJoin(F.broadcast(top))
-    pts = rows.select(domain.fine(F.col("doc_id"), 0, F.col("ids"), q).alias("fx"), domain.fine(F.col("n_chars"), 0, 20000, q).alias("fy"), (F.col("doc_id") % (1 << q)).cast("int").alias("fz"), (F.col("quality") == 1).cast("long").alias("v1"))
+    pts = rows.select(domain.fine(F.col("doc_id"), 0, F.col("ids"), q).alias("fx"), domain.fine(F.col("n_chars"), 0, F.col("chars"), q).alias("fy"), (F.col("doc_id") % (1 << q)).cast("int").alias("fz"), (F.col("quality") == 1).cast("long").alias("v1"))
     return amr.refine(pts, domain.Domain(BITS, LEVELS, (("v1", "sum"),)), amr.sum_over("v1", 1))
 
 
@@ -116,12 +118,10 @@ _INSIDE = f"least(nx, ny, nz) >= 0 and greatest(nx, ny, nz) < ({1 << BITS} << le
 sql.cte("moved", f"select * from ({_MOVED}) where {_INSIDE}", "cells_events")
 NEAR = KEY + ", face int, nlevel int, nx int, ny int, nz int"
 query("neighbours_same_events", NEAR, lambda s: amr.neighbours(s.cells("events"), s.domain("events")), "select m.*, m.level as nlevel from moved m join cells_events c on c.level = m.level and c.ix = m.nx and c.iy = m.ny and c.iz = m.nz", "moved")
-query(
-    "neighbours_leaf_events", NEAR, lambda s: amr.neighbours(s.cells("events"), s.domain("events"), "leaf"),
-    """select m.level, m.ix, m.iy, m.iz, m.face, c.level as nlevel, c.ix as nx, c.iy as ny, c.iz as nz from moved m join cells_events c
-    on c.level <= m.level and c.refined = 0 and c.ix = m.nx >> (m.level - c.level)::int and c.iy = m.ny >> (m.level - c.level)::int and c.iz = m.nz >> (m.level - c.level)::int where m.refined = 0""", "moved",
-)
-query("locate_events", "fx int, fy int, fz int, v2 bigint, level int, ix int, iy int, iz int", lambda s: amr.locate(s.points("events")[0], s.cells("events"), s.domain("events")), f"select p.*, c.level, c.ix, c.iy, c.iz from pts_events p join cells_events c on c.refined = 0 and c.ix = p.fx >> ({LEVELS} - c.level)::int and c.iy = p.fy >> ({LEVELS} - c.level)::int and c.iz = p.fz >> ({LEVELS} - c.level)::int", "cells_events")
+sql.cte("tried", "select *, unnest(range(level + 1)) as k from moved where refined = 0", "moved")
+sql.cte("across", "select m.level, m.ix, m.iy, m.iz, m.face, c.level as nlevel, c.ix as nx, c.iy as ny, c.iz as nz from tried m join cells_events c on c.level = m.k and c.refined = 0 and c.ix = m.nx >> (m.level - m.k)::int and c.iy = m.ny >> (m.level - m.k)::int and c.iz = m.nz >> (m.level - m.k)::int", "tried")
+query("neighbours_leaf_events", NEAR, lambda s: amr.neighbours(s.cells("events"), s.domain("events"), "leaf"), "select * from across union all select nlevel, nx, ny, nz, xor(face, 1), level, ix, iy, iz from across where nlevel < level", "across")
+query("locate_events", "fx int, fy int, fz int, v2 bigint, level int, ix int, iy int, iz int", lambda s: amr.locate(s.points("events")[0], s.cells("events"), s.domain("events")), f"select p.*, c.level, c.ix, c.iy, c.iz from (select *, unnest(range({LEVELS + 1})) as k from pts_events) p join cells_events c on c.level = p.k and c.refined = 0 and c.ix = p.fx >> ({LEVELS} - p.k)::int and c.iy = p.fy >> ({LEVELS} - p.k)::int and c.iz = p.fz >> ({LEVELS} - p.k)::int", "cells_events")
 
 # -- layout
 query("node_numbers_events", "sfc bigint, level int, path bigint, node_no int", lambda s: layout.nodes(s.cells("events")), "select * from nodes_events", "nodes_events")
@@ -131,6 +131,23 @@ for _t in ("lineitem", "events"):
 query("layout_violations", "violations bigint", lambda s: layout.validate(s.cells("events")).agg(F.count("*").alias("violations")), "select 0 as violations")
 
 
+
+def _broken(s: Setting) -> DataFrame:
+    """Cells without the fourth children of level 2, and with every cell of the deepest level tagged: what validate() must find."""
+    c = s.cells("events").where("not (level = 2 and child = 3)")
+    return c.withColumn("refined", F.when(F.col("level") == LEVELS, 1).otherwise(F.col("refined")))
+
+
+sql.cte("broken", f"select sfc, level, path, case when level = {LEVELS} then 1 else refined end as refined from cells_events where not (level = 2 and child = 3)", "cells_events")
+query(
+    "layout_violations_broken", "kind varchar, sfc bigint, level int, n bigint", lambda s: layout.validate(_broken(s)).groupBy("kind", "sfc", "level").agg(F.count("*").alias("n")),
+    """with here as (select sfc, level, count(*) as cells, sum(refined) as tags from broken group by all)
+    select 'node count' as kind, coalesce(a.sfc, b.sfc) as sfc, coalesce(a.level, b.level + 1) as level, 1 as n from here a full join here b on a.sfc = b.sfc and a.level = b.level + 1
+      where coalesce(a.level, b.level + 1) > 0 and coalesce(a.cells, 0) <> 8 * coalesce(b.tags, 0)
+    union all select 'no refined parent', c.sfc, c.level, count(*) from broken c where c.level > 0 and not exists (select 1 from broken p where p.sfc = c.sfc and p.level = c.level - 1 and p.path = c.path >> 3 and p.refined = 1) group by 2, 3""", "broken",
+)
+
+
 def _roundtrip(s: Setting) -> DataFrame:
     """Trees as bytes and back: bytes of each tree, and whether its cells and variables came back."""
     cells, names = s.cells("events"), ["v1", "v2", "v3", "v4"]
@@ -205,12 +222,30 @@ query("restart_cost", "procs bigint, opens bigint, most_files bigint, most_procs
 query("cache_footprint", "proc int, entries bigint, bytes bigint", lambda s: mapping.cache_footprint(_restart(s, 4)), "select proc, sum(entries) as entries, sum(entries) * 16 as bytes from plan_down group by proc", "plan_down")
 
 
+
+
+def _restart_read(s: Setting, procs: int) -> DataFrame:
+    """What each of the new processes reads from the packed store, parsed back into cells."""
+    rows = store.restart(s.spark, s.packed("lineitem"), procs)
+    cells = layout.unpack(rows, 4).groupBy("sfc").agg(F.count("*").alias("cells"), F.sum("refined").alias("refined"), *[F.sum(F.get("vars", F.lit(i))).cast("long").alias(f"v{i + 1}") for i in range(4)])
+    sums = [F.sum(c).alias(c) for c in ("cells", "refined", "v1", "v2", "v3", "v4")]
+    return rows.select("proc", "sfc", F.length("data").alias("size")).join(cells, "sfc").groupBy("proc").agg(F.count("*").alias("trees"), F.sum("size").alias("bytes"), *sums)
+
+
+for _n, _p in _RESTARTS.items():
+    query(
+        f"restart_read_{_n}", "proc int, trees bigint, bytes bigint, cells bigint, refined bigint, v1 bigint, v2 bigint, v3 bigint, v4 bigint", lambda s, p=_p: _restart_read(s, p),
+        f"""select p.proc, count(*) as trees, sum(t.bytes) as bytes, sum(c.cells) as cells, sum(c.refined) as refined, sum(c.v1) as v1, sum(c.v2) as v2, sum(c.v3) as v3, sum(c.v4) as v4
+        from procs_re_{_n} p join trees_lineitem t on t.sfc >= p.sfc_lo and t.sfc < p.sfc_hi
+        join (select sfc, count(*) as cells, sum(refined) as refined, sum(v1) as v1, sum(v2) as v2, sum(v3) as v3, sum(v4) as v4 from cells_lineitem group by sfc) c on c.sfc = t.sfc group by p.proc""", f"procs_re_{_n}", "trees_lineitem",
+    )
+
+
 # -- look-up and extraction
 def _stored(s: Setting, table: str = "lineitem") -> tuple[DataFrame, DataFrame]:
-    """Cells with their file, and the first level."""
-    _, first, _ = s.mapping()
-    f = F.broadcast(first.select("file_id", "sfc_lo", "sfc_hi"))
-    return s.cells(table).join(f, (F.col("sfc") >= F.col("sfc_lo")) & (F.col("sfc") < F.col("sfc_hi"))).drop("sfc_lo", "sfc_hi"), first
+    """Cells of the stored snapshot, in which file_id is a partition, and its first level."""
+    cells, first, _ = store.open_columnar(s.spark, s.columnar(table))
+    return cells, first
 
 
 sql.cte("stored", "select c.*, f.file_id from cells_lineitem c join first_object f on c.sfc >= f.sfc_lo and c.sfc < f.sfc_hi", "cells_lineitem", "first_object")
@@ -228,11 +263,23 @@ for _n, _f in (("find_file", lookup.find_file), ("find_file_merged", lookup.find
 query("get_tree", STORED, lambda s: lookup.get_tree(*_stored(s), 137), "select * from stored where sfc = 137", "stored")
 query("get_trees", STORED, lambda s: lookup.get_trees(*_stored(s), _keys(s)), f"select * from stored where sfc in ({_KEYSQL})", "stored")
 query("get_range", STORED, lambda s: lookup.get_range(*_stored(s), 100, 200), "select * from stored where sfc >= 100 and sfc < 200", "stored")
-_BOXSQL = f"ix >> level::int >= {BOX[0]} and ix >> level::int < {BOX[3]} and iy >> level::int >= {BOX[1]} and iy >> level::int < {BOX[4]} and iz >> level::int >= {BOX[2]} and iz >> level::int < {BOX[5]}"
+
+
+def _box_sql(box: tuple[int, ...]) -> str:
+    return " and ".join(f"i{a} >> level::int >= {box[k]} and i{a} >> level::int < {box[k + 3]}" for k, a in enumerate("xyz"))
+
+
+_BOXSQL = _box_sql(BOX)
 query("get_box", STORED, lambda s: lookup.get_box(*_stored(s), BOX, BITS), f"select * from stored where {_BOXSQL}", "stored")
 query("get_box_coarse_cover", STORED, lambda s: lookup.get_box(*_stored(s), BOX, BITS, max_ranges=3), f"select * from stored where {_BOXSQL}", "stored")
 query("get_box_level", "file_id int, sfc bigint, level int, path bigint, v2 bigint", lambda s: lookup.get_box(*_stored(s), BOX, BITS, max_level=1, variables=["v2"]), f"select * from stored where level <= 1 and {_BOXSQL}", "stored")
 query("scan_extract", STORED, lambda s: baselines.scan_extract(_stored(s)[0], BOX), f"select * from stored where {_BOXSQL}", "stored")
+# Boxes of 1/64 of the volume, and the same on events.
+SIXTY_FOURTH = (4, 2, 6, 6, 4, 8)
+sql.cte("stored_events", "select c.*, f.file_id from cells_events c join first_object f on c.sfc >= f.sfc_lo and c.sfc < f.sfc_hi", "cells_events", "first_object")
+for _n, _t, _b in (("get_box_64th", "lineitem", SIXTY_FOURTH), ("get_box_events", "events", BOX), ("get_box_64th_events", "events", SIXTY_FOURTH)):
+    query(_n, STORED, lambda s, t=_t, b=_b: lookup.get_box(*_stored(s, t), b, BITS), f"select * from {'stored' if _t == 'lineitem' else 'stored_events'} where {_box_sql(_b)}", "stored" if _t == "lineitem" else "stored_events")
+query("project_variables", "sfc bigint, level int, path bigint, v3 bigint", lambda s: layout.project(_stored(s)[0], ["v3"]), "select * from cells_lineitem", "cells_lineitem")
 query("box_cover", "lo bigint, hi bigint", lambda s: s.spark.createDataFrame(lookup.box_cover(BOX, BITS), "lo long, hi long"), f"select min(sfc) as lo, max(sfc) + 1 as hi from (select sfc, sfc - row_number() over (order by sfc) as run from curve where x >= {BOX[0]} and x < {BOX[3]} and y >= {BOX[1]} and y < {BOX[4]} and z >= {BOX[2]} and z < {BOX[5]}) group by run", "curve")
 
 
@@ -268,6 +315,11 @@ for _b, _n in ((256, "write_behind_ops_256"), (SMALL, "write_behind_ops_4k"), (L
     query(_n, OPS, lambda s, b=_b: coalesce.write_behind(s.trace("lineitem"), b), _split_sql("trace_lineitem", _b), "whole_trace_lineitem")
 query("write_behind_events", OPS, lambda s: coalesce.write_behind(s.trace("events"), SMALL), _split_sql("trace_events", SMALL), "whole_trace_events")
 query("buffered_histogram", HIST, lambda s: measures.size_histogram(coalesce.write_behind(s.trace(), LARGE)), f"select op, {_CLASS} as class, count(*) as n, sum(length) as bytes from behind where length > 0 group by 1, 2", "behind")
+# One file for all processes.
+sql.cte("behind_single", _split_sql("trace_single", LARGE), "whole_trace_single")
+query("trace_histogram_single", HIST, lambda s: measures.size_histogram(s.trace(files=1)), f"select op, {_CLASS} as class, count(*) as n, sum(length) as bytes from trace_single where length > 0 group by 1, 2", "trace_single")
+query("trace_small_share_single", "n bigint, small bigint, per_million bigint, largest bigint", lambda s: measures.small_share(s.trace(files=1)), "select count(*) as n, count(*) filter (length <= 100) as small, count(*) filter (length <= 100) * 1000000 // count(*) as per_million, max(length) as largest from trace_single", "trace_single")
+query("buffered_histogram_single", HIST, lambda s: measures.size_histogram(coalesce.write_behind(s.trace(files=1), LARGE)), f"select op, {_CLASS} as class, count(*) as n, sum(length) as bytes from behind_single where length > 0 group by 1, 2", "behind_single")
 _W = 1000
 sql.cte("steps", "select *, row_number() over (partition by proc, file_id, run order by seq) as i, count(*) over (partition by proc, file_id, run) as cnt from runs_trace_events_node", "runs_trace_events_node")
 query(
@@ -295,25 +347,41 @@ query("read_ahead_loads", OPS, lambda s: coalesce.read_ahead(_reads(s), LARGE),
 query("read_ahead_aligned", OPS, lambda s: coalesce.read_ahead(_reads(s), LARGE, "aligned"), _CLIPPED.format(op="'read'", b=LARGE, loads=_ALIGNED.format(b=LARGE, t="trace_lineitem"), t="trace_lineitem"), "whole_trace_lineitem")
 query("read_ahead_turns", OPS, lambda s: coalesce.read_ahead(s.turns(), SMALL), _CLIPPED.format(op="l.op", b=SMALL, loads=_split_sql("turns", SMALL), t="turns"), "whole_turns")
 query("read_ahead_any_turns", "proc int, file_id int, op varchar, seq bigint, loads bigint, loaded bigint, hit boolean", lambda s: coalesce.read_ahead_any(s.turns().withColumn("offset", F.expr("offset * 7919 % 100000")), SMALL))
-query("readahead_stats", "wanted bigint, loaded bigint, loads bigint, requests bigint, amplification_milli bigint, hit_milli bigint", lambda s: measures.readahead_stats(s.turns(), coalesce.read_ahead(s.turns(), SMALL)), "select wanted, loaded, loads, requests, loaded * 1000 // wanted as amplification_milli, greatest(0, requests - loads) * 1000 // requests as hit_milli from (select count(*) as requests, sum(length) as wanted from turns where length > 0), (select count(*) as loads, sum(length) as loaded from (" + _CLIPPED.format(op="l.op", b=SMALL, loads=_split_sql("turns", SMALL), t="turns") + "))", "whole_turns")
-query("op_reduction", "before bigint, after bigint, factor bigint", lambda s: measures.op_reduction(s.trace(), coalesce.write_behind(s.trace(), LARGE)), "select b as before, a as after, b // a as factor from (select count(*) as b from trace_lineitem), (select count(*) as a from behind)", "behind", "trace_lineitem")
-query(
-    "diagnose", "metric varchar, value bigint", lambda s: coalesce.diagnose(s.trace()),
-    """select unnest(['requests', 'contiguous_per_mille', 'small_per_mille', 'overlaps', 'interleaved', 'advice']) as metric, unnest([r, c, m, o, i, (c >= 900 and o = 0 and m >= 500)::bigint]) as value from (
-      select count(*)::bigint as r, (count(*) filter (p = "offset") * 1000 // count(p))::bigint as c, (count(*) filter (length <= 100) * 1000 // count(*))::bigint as m, count(*) filter ("offset" < e and q <> proc)::bigint as o, count(*) filter (q <> proc)::bigint as i from (
-        select *, lag("offset" + length) over (partition by proc, file_id, op order by seq) as p, lag("offset" + length) over w as e, lag(proc) over w as q from trace_lineitem window w as (partition by file_id order by "offset", proc, seq)))""", "trace_lineitem",
-)
-query("direct_ops", "proc int, file_id int, op varchar, op_no bigint, offset bigint, length bigint", lambda s: baselines.direct(s.trace("events")), "select *, seq as op_no from trace_events where length > 0", "trace_events")
+sql.cte("charged", f"""select *, (sent + length + {SMALL - 1}) // {SMALL} - (sent + {SMALL - 1}) // {SMALL} as loads from (
+      select *, coalesce(sum(length) over (partition by proc, file_id, run order by seq rows between unbounded preceding and 1 preceding), 0) as sent from runs_turns)""", "runs_turns")
 query(
-    "data_sieving", "proc int, file_id int, op varchar, chunks bigint, operations bigint, transferred bigint, extra bigint", lambda s: baselines.data_sieving(s.trace("events").where("seq % 5 < 3"), SMALL),
-    f"""select proc, file_id, op, count(*) as chunks, sum(f) as operations, sum(size * f) as transferred, sum(size * f) - sum(wanted) as extra from (
-      select *, case when op = 'write' and wanted < size then 2 else 1 end as f from (
-        select proc, file_id, op, k, sum(least("offset" + length, a + size) - greatest("offset", a)) as wanted, max(size) as size from (
-          select *, lo + k * {SMALL} as a, least({SMALL}, hi - lo - k * {SMALL}) as size from (
-            select *, unnest(range((("offset" - lo) // {SMALL})::bigint, (("offset" + length - 1 - lo) // {SMALL} + 1)::bigint)) as k from (
-              select *, min("offset") over o as lo, max("offset" + length) over o as hi from trace_events where seq % 5 < 3 and length > 0 window o as (partition by proc, file_id, op)))) group by proc, file_id, op, k)) group by proc, file_id, op""", "trace_events",
+    "readahead_stats", "wanted bigint, loaded bigint, loads bigint, requests bigint, amplification_milli bigint, hit_milli bigint", lambda s: measures.readahead_stats(s.turns(), SMALL),
+    "select wanted, loaded, loads, requests, loaded * 1000 // wanted as amplification_milli, hits * 1000 // requests as hit_milli from (select count(*) as requests, sum(length) as wanted, count(*) filter (loads = 0) as hits from charged), (select count(*) as loads, sum(length) as loaded from (" + _CLIPPED.format(op="l.op", b=SMALL, loads=_split_sql("turns", SMALL), t="turns") + "))", "whole_turns", "charged",
 )
+query("request_loads_turns", "proc int, seq bigint, loads bigint", lambda s: coalesce.request_loads(s.turns(), SMALL), "select * from charged", "charged")
+query("op_reduction", "before bigint, after bigint, factor bigint", lambda s: coalesce.predicted(s.trees("lineitem"), s.second("lineitem"), [LARGE]).selectExpr("requests as before", "operations as after", "requests div operations as factor"), "select b as before, a as after, b // a as factor from (select count(*) as b from trace_lineitem where length > 0), (select count(*) as a from behind)", "behind", "trace_lineitem")
+query("op_reduction_trace", "before bigint, after bigint, factor bigint", lambda s: measures.op_reduction(s.trace(), coalesce.write_behind(s.trace(), LARGE)), "select b as before, a as after, b // a as factor from (select count(*) as b from trace_lineitem), (select count(*) as a from behind)", "behind", "trace_lineitem")
+
 
+def _overlap_sql(t: str) -> str:
+    """Requests that another process's earlier one reaches into; the largest end of all others is kept for each of the 16 processes."""
+    others = ", ".join(f"max(case when proc <> {p} then \"offset\" + length end) over w as m{p}" for p in range(PROCS))
+    pick = "case proc " + " ".join(f"when {p} then m{p}" for p in range(PROCS)) + " end"
+    return f'select file_id, count(*) filter ("offset" < {pick}) as overlaps from (select *, {others} from {t} where length > 0 window w as (partition by file_id order by "offset", proc, seq rows between unbounded preceding and 1 preceding)) group by file_id'
+
+
+def _diagnose_sql(t: str) -> str:
+    return f"""select unnest(['requests', 'contiguous_per_mille', 'small_per_mille', 'overlaps', 'interleaved', 'advice']) as metric, unnest([r, c, m, o, i, (c >= 900 and o = 0 and m >= 500)::bigint]) as value from (
+      select count(*)::bigint as r, (count(*) filter (p = "offset") * 1000 // greatest(1, count(p)))::bigint as c, (count(*) filter (length <= 100) * 1000 // count(*))::bigint as m, count(*) filter (q <> proc)::bigint as i from (
+        select *, lag("offset" + length) over (partition by proc, file_id, op order by seq) as p, lag(proc) over (partition by file_id order by "offset", proc, seq) as q from {t})), (select sum(x."overlaps")::bigint as o from ({_overlap_sql(t)}) x)"""
+
+
+# A log whose processes do overlap: each access begins at its value.
+sql.cte("crowded", 'select proc, seq, op, file_id, (length - 1) * 64 as "offset", length from log', "log")
+
+
+def _crowded(s: Setting) -> DataFrame:
+    return s.access_log.withColumn("offset", (F.col("length") - 1) * 64)
+
+
+for _n, _f, _t in (("", lambda s: s.trace(), "trace_lineitem"), ("_single", lambda s: s.trace(files=1), "trace_single"), ("_log", _crowded, "crowded")):
+    query(f"diagnose{_n}", "metric varchar, value bigint", lambda s, f=_f: coalesce.diagnose(f(s), block=1 << 16), _diagnose_sql(_t), _t)
+query("direct_ops", "proc int, file_id int, op varchar, op_no bigint, offset bigint, length bigint", lambda s: baselines.direct(s.trace("events")), "select *, seq as op_no from trace_events where length > 0", "trace_events")
 
 def _box_updates(s: Setting) -> DataFrame:
     """The trees of a box, read and written back in place: what lies between them in the files are holes."""
@@ -329,7 +397,7 @@ def _sieved_sql(requests: str) -> str:
 
 
 SIEVED = "proc int, file_id int, op varchar, chunks bigint, operations bigint, transferred bigint, extra bigint"
-query("data_sieving_whole", SIEVED, lambda s: baselines.data_sieving(s.trace("events"), SMALL), _sieved_sql('select proc, file_id, op, "offset"::bigint as "offset", length::bigint as length from trace_events where length > 0'), "trace_events")
+query("data_sieving", SIEVED, lambda s: baselines.data_sieving(s.trace("events"), SMALL), _sieved_sql('select proc, file_id, op, "offset"::bigint as "offset", length::bigint as length from trace_events where length > 0'), "trace_events")
 query("data_sieving_box", SIEVED, lambda s: baselines.data_sieving(_box_updates(s), SMALL), _sieved_sql("""select proc, file_id, unnest(['read', 'write']) as op, "offset"::bigint as "offset", bytes::bigint as length from boxed"""), "boxed")
 query(
     "two_phase", "file_id int, op varchar, domain int, operations bigint, covered bigint, exchanged bigint", lambda s: baselines.two_phase(s.trace("events", files=1), 3, SMALL, PROCS),
@@ -345,6 +413,12 @@ _FULL = "select sfc, bytes, 36 + 4 * d + 264 * (((1 << (3 * d)::int) - 1) // 7)
 for _t in ("lineitem", "events"):
     query(f"dense_container_{_t}", "sfc bigint, bytes bigint, full_bytes bigint", lambda s, t=_t: baselines.dense_container(s.trees(t), LEVELS), _FULL.format(d=f"{LEVELS}::bigint", t=_t), f"trees_{_t}")
     query(f"hole_ratio_{_t}", "packed bigint, full bigint, ratio_milli bigint", lambda s, t=_t: measures.hole_ratio(baselines.dense_container(s.trees(t), LEVELS)), f"select packed, f as full, f * 1000 // packed as ratio_milli from (select sum(bytes) as packed, sum(full_bytes) as f from ({_FULL.format(d=f'{LEVELS}::bigint', t=_t)}))", f"trees_{_t}")
+for _t in ("lineitem", "events"):
+    query(
+        f"container_depths_{_t}", "depth int, packed bigint, full_bytes bigint, ratio_milli bigint",
+        lambda s, t=_t: functools.reduce(DataFrame.unionByName, [measures.hole_ratio(baselines.dense_container(s.trees(t), d)).withColumn("depth", F.lit(d)).withColumnRenamed("full", "full_bytes") for d in range(1, 7)]),
+        f"select d as depth, p as packed, f as full_bytes, f * 1000 // p as ratio_milli from (select d, sum(bytes) as p, sum(36 + 4 * d + 264 * (((1::bigint << (3 * d)::int) - 1) // 7)) as f from trees_{_t}, range(1, 7) r(d) group by d)", f"trees_{_t}",
+    )
 query("dense_container_own", "sfc bigint, bytes bigint, full_bytes bigint", lambda s: baselines.dense_container(s.trees("events"), LEVELS, depth="own"), _FULL.format(d="depth::bigint", t="events"), "trees_events")
 query("block_cells", "level int, flagged bigint, blocks bigint, covered bigint", lambda s: baselines.block_cells(s.cells("events")), "select level, sum(n) as flagged, count(*) as blocks, count(*) * 8 as covered from (select level, ix // 2, iy // 2, iz // 2, count(*) as n from cells_events where refined = 1 group by all) group by level", "cells_events")
 
@@ -367,9 +441,10 @@ query("throughput_events_filled", "bucket bigint, op varchar, n bigint, bytes bi
 query("mean_iops_events", "op varchar, n bigint, buckets bigint, mean_milli bigint", lambda s: measures.mean_iops(s.access_log, _HOUR), f"select op, count(*) as n, any_value(t) as buckets, count(*) * 1000 // any_value(t) as mean_milli from log, (select max({_BUCKET.format(us=_HOUR * 1_000_000)}) + 1 as t from log) group by op", "log")
 query("offset_series_events", "proc int, file_id int, seq bigint, offset bigint, rises int", lambda s: measures.offset_series(s.placed_log()), 'select *, coalesce(("offset" >= lag("offset") over (partition by proc, file_id order by seq))::int, 1) as rises from placed_log', "placed_log")
 query("monotone_offsets", "proc int, falls bigint", lambda s: measures.monotone(s.trace()), 'select proc, count(*) filter ("offset" < p) as falls from (select *, lag("offset") over (partition by proc, file_id order by seq) as p from trace_lineitem) group by proc', "trace_lineitem")
-query("overlaps_trace", "file_id int, overlaps bigint", lambda s: measures.overlaps(s.trace()), "select file_id, 0 as overlaps from trace_lineitem group by 1", "trace_lineitem")
+for _n, _f, _t in (("trace", lambda s: s.trace(), "trace_lineitem"), ("single", lambda s: s.trace(files=1), "trace_single"), ("log", _crowded, "crowded")):
+    query(f"overlaps_{_n}", "file_id int, overlaps bigint", lambda s, f=_f: measures.overlaps(f(s), 1 << 16), _overlap_sql(_t), _t)
+    query(f"interleave_{_n}", "file_id int, pairs bigint, foreign_pairs bigint", lambda s, f=_f: measures.interleave(f(s), 1 << 16).withColumnRenamed("foreign", "foreign_pairs"), f'select file_id, count(q) as pairs, count(*) filter (q <> proc) as foreign_pairs from (select *, lag(proc) over (partition by file_id order by "offset", proc, seq) as q from {_t}) group by file_id', _t)
 query("contiguity_trace", "op varchar, pairs bigint, contiguous bigint", lambda s: measures.contiguity(s.trace()), 'select op, count(p) as pairs, count(*) filter (p = "offset") as contiguous from (select *, lag("offset" + length) over (partition by proc, file_id, op order by seq) as p from trace_lineitem) group by op', "trace_lineitem")
-query("interleave_trace", "file_id int, pairs bigint, foreign_pairs bigint", lambda s: measures.interleave(s.trace()).withColumnRenamed("foreign", "foreign_pairs"), 'select file_id, count(q) as pairs, count(*) filter (q <> proc) as foreign_pairs from (select *, lag(proc) over (partition by file_id order by "offset", proc, seq) as q from trace_lineitem) group by file_id', "trace_lineitem")
 _LOG = "length(proc::varchar) + length(op) + length(file_id::varchar) + length(\"offset\"::bigint::varchar) + length(length::bigint::varchar) + 5"
 query("trace_volume", "kind varchar, lines bigint, bytes bigint", lambda s: measures.trace_bytes(s.trace()).withColumn("kind", F.lit("direct")).unionByName(measures.trace_bytes(coalesce.write_behind(s.trace(), LARGE)).withColumn("kind", F.lit("buffered"))), f"select 'direct' as kind, count(*) as lines, sum({_LOG}) as bytes from trace_lineitem union all select 'buffered', count(*), sum({_LOG}) from behind", "trace_lineitem", "behind")
 
@@ -416,18 +491,19 @@ for _n, (_ns, _ms) in _SWEEPS.items():
 query("creation_cost", "strategy varchar, procs int, files int, cost bigint", lambda s: workloads.sweep(s.spark, TREES, [64, 256], [1, 8, 64, 256]).withColumn("cost", costmodel.creation(F.col("files"), F.col("chain"), F.col("fan"))), f"select strategy, procs, files, files + chain + fan as cost from ({_sweep_sql([64, 256], [1, 8, 64, 256])})")
 
 
+RATIOS = ((16, 1), (16, 16), (64, 16))
+BUFFERS = [64 * 8**i for i in range(9)]
+
+
 def _buffers(s: Setting) -> DataFrame:
-    """Operations and bytes by buffer size and N:M ratio: from runs alone, the trace is scanned once a ratio."""
+    """Operations, bytes, usable targets and modelled rate by N:M ratio, buffer size and placement: from the sums of (process, file), without a trace."""
     out = None
-    for procs, files in ((16, 1), (16, 16), (64, 16)):
-        placed = s.second("lineitem", "object", procs, files)
-        trace = layout.request_trace(s.trees("lineitem"), placed)
-        whole = coalesce.runs(trace).groupBy("proc", "file_id", "op", "run").agg(F.sum("length").alias("total"))
-        sizes = F.explode(F.array(*[F.lit(64 * 8**i).cast("long") for i in range(7)]))
-        one = whole.withColumn("buffer", sizes).groupBy("buffer").agg(F.sum(F.expr("(total + buffer - 1) div buffer")).alias("operations"), F.sum("total").alias("bytes"))
-        one = one.select(F.lit(procs).alias("procs"), F.lit(files).alias("files"), "buffer", "operations", "bytes")
+    for procs, files in RATIOS:
+        one = coalesce.predicted(s.trees("lineitem"), s.second("lineitem", "object", procs, files), BUFFERS).select(F.lit(procs).alias("procs"), F.lit(files).alias("files"), "buffer", "operations", "bytes")
         out = one if out is None else out.unionByName(one)
-    return out
+    out = out.withColumn("placement", F.explode(F.array(F.lit("vertical"), F.lit("horizontal"))))
+    wide = F.when((F.col("placement") == "horizontal") & (F.col("buffer") >= 4096), costmodel.targets(F.col("files"), 16, 16)).otherwise(costmodel.targets(F.col("files"), 1, 16))
+    return out.withColumn("targets", wide).withColumn("rate", costmodel.buffer_rate(F.col("buffer"), F.col("files"), F.col("placement")))
 
 
 sql.procs("64", 64)
@@ -435,9 +511,34 @@ sql.first_level("s16_16", "n", 16, 16, "object")
 sql.first_level("s64_16", "64", 64, 16, "object")
 for _n in ("s16_16", "s64_16"):
     sql.second(_n, "lineitem", _n)
-_BUF = " union all ".join(f"select {p} as procs, {f} as files, 64 * 8 ** i as buffer, sum((total + 64 * (1 << (3 * i)) - 1) // (64 * (1 << (3 * i)))) as operations, sum(total) as bytes from (select file_id, proc, sum(bytes) as total from second_{k} group by 1, 2), range(7) t(i) group by i" for p, f, k in ((16, 1, "single"), (16, 16, "s16_16"), (64, 16, "s64_16")))
-query("sweep_buffer", "procs int, files int, buffer bigint, operations bigint, bytes bigint", _buffers, _BUF, "second_single", "second_s16_16", "second_s64_16")
-_RATE = "case when procs <= 4 * t then procs * 1000 else floor(4.0 * t * 1000 * (16 * t) / (12 * t + procs)) end"
+_BUF = " union all ".join(f"select {p} as procs, {f} as files, 64 * (1::bigint << (3 * i)::int) as buffer, sum((total + 64 * (1::bigint << (3 * i)::int) - 1) // (64 * (1::bigint << (3 * i)::int))) as operations, sum(total) as bytes from (select file_id, proc, sum(bytes) as total from second_{k} group by 1, 2), range(9) t(i) group by i" for p, f, k in ((16, 1, "single"), (16, 16, "s16_16"), (64, 16, "s64_16")))
+_BUF = f"""select *, case when buffer >= 1073741824 then r // 4 else r end as rate from (select *, targets * 1000 * least(buffer, 4194304) // (least(buffer, 4194304) + 65536) as r from (
+  select *, case when placement = 'horizontal' and buffer >= 4096 then 16 else least(files, 16) end as targets from ({_BUF}), (select unnest(['vertical', 'horizontal']) as placement)))"""
+query("sweep_buffer", "procs int, files int, placement varchar, buffer bigint, operations bigint, bytes bigint, targets int, rate bigint", _buffers, _BUF, "second_single", "second_s16_16", "second_s64_16")
+
+
+def _placed_load(s: Setting) -> DataFrame:
+    """Operations and bytes on each storage target, by ratio and placement, at one buffer: files of the dump on 16 targets."""
+    out = None
+    for procs, files in RATIOS:
+        ops = coalesce.write_behind(layout.request_trace(s.trees("lineitem"), s.second("lineitem", "object", procs, files)), LARGE)
+        for kind in ("vertical", "horizontal"):
+            one = measures.target_load(ops, kind, 16, 16, 16384).select(F.lit(procs).alias("procs"), F.lit(files).alias("files"), F.lit(kind).alias("placement"), "target", "ops", "bytes")
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _load_sql() -> str:
+    parts = []
+    for (p, f), k in zip(RATIOS, ("single", "s16_16", "s64_16"), strict=True):
+        ops = f'select file_id, proc, a + j * {LARGE} as "offset", least({LARGE}, total - j * {LARGE}) as length, j from (select *, unnest(range(((total + {LARGE - 1}) // {LARGE})::bigint)) as j from (select file_id, proc, min("offset") as a, sum(bytes)::bigint as total from second_{k} group by 1, 2))'
+        parts.append(f"select {p} as procs, {f} as files, 'vertical' as placement, file_id % 16 as target, count(*) as ops, sum(length) as bytes from ({ops}) group by file_id % 16")
+        parts.append(f"""select {p}, {f}, 'horizontal', t, count(*), sum(b) from (select file_id, proc, j, (file_id + u % 16) % 16 as t, sum(least("offset" + length, (u + 1) * 16384) - greatest("offset", u * 16384)) as b from (
+          select *, unnest(range(("offset" // 16384)::bigint, (("offset" + length - 1) // 16384 + 1)::bigint)) as u from ({ops})) group by 1, 2, 3, 4) group by t""")
+    return " union all ".join(parts)
+
+
+query("sweep_target_load", "procs int, files int, placement varchar, target int, ops bigint, bytes bigint", _placed_load, _load_sql(), "second_single", "second_s16_16", "second_s64_16")
 
 
 def _modelled(s: Setting) -> DataFrame:
@@ -445,9 +546,15 @@ def _modelled(s: Setting) -> DataFrame:
     return costmodel.sweep(grid)
 
 
-query("cost_model_rates", "procs int, files int, targets int, rate bigint", _modelled, f"select procs, files, t as targets, {_RATE} as rate from (select n as procs, m as files, least(m, 30) as t from unnest([16, 64, 128]) a(m), unnest([16, 32, 64, 128, 256, 512, 1024]) b(n))")
-query("best_processes", "files int, best_procs int, rate bigint", lambda s: measures.peak(_modelled(s), "files", "procs", "rate"), f"select files, procs as best_procs, rate from (select *, row_number() over (partition by files order by rate desc, procs) as k from (select procs, files, {_RATE} as rate from (select n as procs, m as files, least(m, 30) as t from unnest([16, 64, 128]) a(m), unnest([16, 32, 64, 128, 256, 512, 1024]) b(n)))) where k = 1")
-query("equal_trees_projection", "trees bigint, bytes bigint, requests bigint", lambda s: workloads.equal_trees(s.spark, 1 << 13).agg(F.count("*").alias("trees"), F.sum("bytes").alias("bytes"), F.sum(3 + F.col("nodes") * 9).alias("requests")), "select 8192 as trees, 8192 * 6140 as bytes, 8192 * 84 as requests")
+def _rate_sql(best: str) -> str:
+    return f"case when procs <= {best} then t * 1000 * procs // ({best}) else t * 1000 * 40 * t // (t * 40 + procs - {best}) end"
+
+
+_GRID = "select n as procs, m as files, least(m, 30) as t from unnest([16, 64, 128]) a(m), unnest([16, 32, 64, 128, 256, 512, 1024]) b(n)"
+query("cost_model_rates", "procs int, files int, targets int, rate bigint, read_rate bigint", _modelled, f"select procs, files, t as targets, {_rate_sql('files')} as rate, {_rate_sql('files * 8')} as read_rate from ({_GRID})")
+for _n, _c, _b in (("best_processes", "rate", "files"), ("best_readers", "read_rate", "files * 8")):
+    query(_n, f"files int, best_procs int, {_c} bigint", lambda s, c=_c: measures.peak(_modelled(s), "files", "procs", c), f"select files, procs as best_procs, {_c} from (select *, row_number() over (partition by files order by {_c} desc, procs) as k from (select procs, files, {_rate_sql(_b)} as {_c} from ({_GRID}))) where k = 1")
+query("equal_trees_projection", "trees bigint, bytes bigint, requests bigint", lambda s: workloads.equal_trees(s.spark, 1 << 21).agg(F.count("*").alias("trees"), F.sum("bytes").alias("bytes"), F.sum(3 + F.col("nodes") * 9).alias("requests")), "select count(*) as trees, sum(10 * 8 + 4 + 2 * 4 + n * (8 * 10 * 8 + 8 * 4)) as bytes, sum(3 + n * (8 + 1)) as requests from (select 1 + 8 as n from range(2097152))")
 
 # -- other objects
 query("nation_region_mapping", "file_id int, proc int, n bigint", lambda s: s.table("customer").groupBy("c_nationkey").agg(F.count("*").alias("n")).join(F.broadcast(s.table("nation")), F.col("c_nationkey") == F.col("n_nationkey")).select(F.col("n_regionkey").alias("file_id"), F.col("n_nationkey").alias("proc"), "n"), "select n_regionkey as file_id, n_nationkey as proc, count(*) as n from customer join nation on c_nationkey = n_nationkey group by all")
@@ -459,11 +566,12 @@ query("pack_conversations", PACKED, lambda s: workloads.packed_objects(s.table("
 
 def _steps(s: Setting) -> DataFrame:
     """Each day of events is a snapshot: its occupied (user, value) columns, and their bytes as unrefined trees."""
-    rows = s.table("events").select(F.to_date("ts").alias("step"), domain.fine(F.col("user_id"), 0, 150, BITS).alias("y"), domain.fine(domain.cents(F.col("value")), 0, 50000, BITS).alias("z"))
+    events = s.table("events")
+    rows = events.crossJoin(F.broadcast(events.agg((F.max("user_id") + 1).alias("users")))).select(F.to_date("ts").alias("step"), domain.fine(F.col("user_id"), 0, F.col("users"), BITS).alias("y"), domain.fine(domain.cents(F.col("value")), 0, 50000, BITS).alias("z"))
     return rows.groupBy("step", "y", "z").agg(F.count("*").alias("n")).groupBy("step").agg(F.count("*").alias("trees"), F.sum("n").alias("points"), (F.count("*") * 36).alias("bytes"))
 
 
-query("snapshot_steps", "step date, trees bigint, points bigint, bytes bigint", _steps, f"select step, count(*) as trees, sum(n) as points, count(*) * 36 as bytes from (select ts::date as step, greatest(0, least(user_id, 149)) * {1 << BITS} // 150 as y, greatest(0, least(round(value * 100)::bigint, 49999)) * {1 << BITS} // 50000 as z, count(*) as n from events group by all) group by step")
+query("snapshot_steps", "step date, trees bigint, points bigint, bytes bigint", _steps, f"select step, count(*) as trees, sum(n) as points, count(*) * 36 as bytes from (select ts::date as step, user_id * {1 << BITS} // (select max(user_id) + 1 from events) as y, greatest(0, least(round(value * 100)::bigint, 49999)) * {1 << BITS} // 50000 as z, count(*) as n from events group by all) group by step")
 query("join_snapshots", "sfc bigint, n_lineitem bigint, n_orders bigint", lambda s: amr.root_cells(*s.points("lineitem")).select("sfc", F.col("n").alias("n_lineitem")).join(amr.root_cells(*s.points("orders")).select("sfc", F.col("n").alias("n_orders")), "sfc"), "select l.sfc, l.n as n_lineitem, o.n as n_orders from cells_lineitem l join cells_orders o on l.sfc = o.sfc where l.level = 0 and o.level = 0", "cells_lineitem", "cells_orders")
 query("rollup_levels_files", "level int, file_id int, cells bigint, points bigint", lambda s: _stored(s)[0].rollup("level", "file_id").agg(F.count("*").alias("cells"), F.sum("n").alias("points")), "select level, file_id, count(*) as cells, sum(n) as points from stored group by rollup (level, file_id)", "stored")
 

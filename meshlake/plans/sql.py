@@ -33,7 +33,7 @@ cte("curve", "select x, y, z, sfc from curve0 where i = -1", "curve0")
 cte("pts_lineitem", f"select {_fine('round(l_extendedprice * 100)::bigint', '0', '10500000')} as fx, {_fine(chr(100) + 'ate_diff(' + chr(39) + 'day' + chr(39) + ', date ' + chr(39) + '1995-01-01' + chr(39) + ', l_shipdate::date)', '0', '2560')} as fy, {_fine('l_quantity::bigint', '1', '50')} as fz, 1::bigint as v1, l_quantity::bigint as v2, round(l_extendedprice * 100)::bigint as v3, round(l_discount * 100)::bigint as v4 from lineitem")
 cte("pts_events", f"select {_fine('floor(epoch(ts - timestamp ' + chr(39) + '2024-01-01' + chr(39) + '))::bigint', '0', '2592000')} as fx, {_fine('user_id', '0', '(select max(user_id) + 1 from events)')} as fy, {_fine('round(value * 100)::bigint', '0', '50000')} as fz, 1::bigint as v1, round(value * 100)::bigint as v2, round(value * 100)::bigint as v3, round(value * 100)::bigint as v4 from events")
 cte("pts_orders", f"select {_fine('date_diff(' + chr(39) + 'day' + chr(39) + ', date ' + chr(39) + '1995-01-01' + chr(39) + ', o_orderdate::date)', '0', '2560')} as fx, {_fine('round(o_totalprice * 100)::bigint', '0', '50000000')} as fy, {_fine('o_custkey', '0', '(select max(o_custkey) + 1 from orders)')} as fz, 1::bigint as v1, round(o_totalprice * 100)::bigint as v2, (o_orderstatus = 'F')::bigint as v3, (o_orderstatus = 'O')::bigint as v4 from orders")
-cte("pts_documents", f"select {_fine('d.doc_id', '0', '(select max(doc_id) + 1 from documents)')} as fx, {_fine('d.n_chars', '0', '20000')} as fy, (d.doc_id % {Q})::int as fz, (l.quality = 1)::bigint as v1 from documents d join labels l on d.doc_id = l.doc_id")
+cte("pts_documents", f"select {_fine('d.doc_id', '0', '(select max(doc_id) + 1 from documents)')} as fx, {_fine('d.n_chars', '0', '(select max(n_chars) + 1 from documents)')} as fy, (d.doc_id % {Q})::int as fz, (l.quality = 1)::bigint as v1 from documents d join labels l on d.doc_id = l.doc_id")
 
 _PATH = " + ".join(f"(case when level > {k} then (((ix >> {k}) & 1) + 2 * ((iy >> {k}) & 1) + 4 * ((iz >> {k}) & 1)) << {3 * k} else 0 end)" for k in range(LEVELS))
 

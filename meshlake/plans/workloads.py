@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions.domain import points
 from ..operators import amr, layout, mapping
+from ..sources import shared, store
 
 BITS, LEVELS, LIMIT, PROCS, FILES = 3, 4, 4, 16, 8
 TREES = 1 << (3 * BITS)
@@ -39,11 +40,29 @@ class Setting:
         return mapping.snapshot_groups(self.spark, TREES, procs, files, strategy)
 
     def second(self, table: str, strategy: str = "object", procs: int = PROCS, files: int = FILES, mode: str = "scan") -> DataFrame:
-        return mapping.second_level(self.trees(table), self.mapping(strategy, procs, files)[2], mode)
+        return mapping.second_level(self.trees(table), self.mapping(strategy, procs, files)[2], mode, procs + files)
 
     def trace(self, table: str = "lineitem", granularity: str = "cell", files: int = FILES) -> DataFrame:
         return layout.request_trace(self.trees(table), self.second(table, files=files), granularity=granularity)
 
+    def manifest(self, table: str) -> store.Manifest:
+        variables = [{"name": f"v{i + 1}", "type": "double", "width": 8, "position": i, "unit": ""} for i in range(4)]
+        return store.Manifest(FILES, TREES, (BITS,) * 3, LEVELS, variables=variables)
+
+    def dump_columnar(self, table: str, path: str) -> None:
+        store.write_columnar(self.cells(table), self.mapping()[1], path, self.manifest(table))
+
+    def dump_packed(self, table: str, path: str) -> None:
+        _, first, groups = self.mapping()
+        store.write_packed(self.cells(table), groups, first, path, self.manifest(table), ["v1", "v2", "v3", "v4"])
+
+    def columnar(self, table: str) -> str:
+        """The path of the table's snapshot as Parquet, dumped when it is first asked for in a session."""
+        return shared.once(self.spark, "columnar", (self.sf_dir, table), lambda path: self.dump_columnar(table, path))
+
+    def packed(self, table: str) -> str:
+        return shared.once(self.spark, "packed", (self.sf_dir, table), lambda path: self.dump_packed(table, path))
+
     @cached_property
     def access_log(self) -> DataFrame:
         """events as a log of accesses: a user modulo 16 is a process, views and clicks are reads, cents of the value and one are bytes."""

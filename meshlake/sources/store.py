@@ -72,11 +72,23 @@ def open_columnar(spark: SparkSession, path: str) -> tuple[DataFrame, DataFrame,
     return spark.read.option("mergeSchema", "true").parquet(f"{path}/cells"), spark.read.parquet(f"{path}/first_level"), manifest(path)
 
 
-def write_packed(cells: DataFrame, groups: DataFrame, first: DataFrame, path: str, m: Manifest, variables: list[str], buffer_bytes: int = DEFAULT_BUFFER) -> DataFrame:
+def buffer_of(spark: SparkSession, buffer_bytes: int | None) -> int:
+    """The buffer's size: as asked for, else that of the session (meshlake.buffer.bytes), else the default."""
+    return buffer_bytes or int(spark.conf.get("meshlake.buffer.bytes", str(DEFAULT_BUFFER)))
+
+
+def write_packed(cells: DataFrame, groups: DataFrame, first: DataFrame, path: str, m: Manifest, variables: list[str], buffer_bytes: int | None = None) -> DataFrame:
     """Trees as bytes in m.files binaries, each written by one task through a coalescing buffer; returns and stores (file_id, trees, bytes, operations).
 
-    Offsets come from the second level, and the writer checks them.  A file is written under a name of its task attempt and renamed when it is whole.
+    Offsets come from the second level, and the writer checks them.  A file is written under a name of its task attempt and renamed when it is whole.  Files of an older snapshot at
+    ``path`` go first; files without trees are made empty.
     """
+    buffer_bytes = buffer_of(cells.sparkSession, buffer_bytes)
+    store, base = _fs(path)
+    store.create_dir(f"{base}/packed", recursive=True)
+    store.delete_dir_contents(f"{base}/packed")
+    for r in first.where("sfc_lo >= sfc_hi").select("file_id").collect():  # M rows at most
+        store.open_output_stream(f"{base}/packed/{r.file_id}.bin", compression=None).close()
     trees = layout.sized_trees(cells, len(variables))
     second = mapping.second_level(trees, groups)
     data = layout.pack(layout.nest(cells, variables)).join(second.select("sfc", "file_id", "offset"), "sfc")
@@ -130,23 +142,40 @@ def write_packed(cells: DataFrame, groups: DataFrame, first: DataFrame, path: st
     return cells.sparkSession.read.parquet(f"{path}/files")
 
 
-def read_packed(spark: SparkSession, path: str, wanted: DataFrame | None = None, max_gap: int = 0, buffer_bytes: int = DEFAULT_BUFFER) -> DataFrame:
-    """(sfc, data): trees of a packed store, all or those of ``wanted`` (sfc); each file's trees are read in order of their offsets, near ones in one read."""
-    second = spark.read.parquet(f"{path}/second_level")
-    if wanted is not None:
-        second = second.join(wanted.select("sfc").distinct(), "sfc", "left_semi")
+def _reader(path: str, buffer_bytes: int, names: list[str]):
+    """A mapInArrow function over (file_id, offset, bytes, ...names): trees read in order of their offsets, each file through one read-ahead buffer."""
 
     def batches(it):
         store, base = _fs(path)
         at, file = None, None
         for batch in it:
             out = []
-            for f, sfc, offset, size in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            for f, offset, size in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
                 if f != at:
-                    at, file = f, CoalescingFile(store.open_input_file(f"{base}/packed/{f}.bin"), max(buffer_bytes, 1))
+                    at, file = f, CoalescingFile(store.open_input_file(f"{base}/packed/{f}.bin"), buffer_bytes)
                 file.seek(offset)
-                out.append((sfc, file.read(size)))
-            yield pa.RecordBatch.from_arrays([pa.array([a for a, _ in out], pa.int64()), pa.array([b for _, b in out], pa.binary())], ["sfc", "data"])
+                out.append(file.read(size))
+            yield pa.RecordBatch.from_arrays([*batch.columns[3:], pa.array(out, pa.binary())], [*names, "data"])
+
+    return batches
+
+
+def restart(spark: SparkSession, path: str, procs: int, buffer_bytes: int | None = None) -> DataFrame:
+    """(proc, sfc, data): a packed store read by ``procs`` new processes with equal numbers of trees, whatever the number that wrote it.  A process is a task: it finds its files and
+    segments of the second level by its range and reads each segment front to back."""
+    m = manifest(path)
+    second = spark.read.parquet(f"{path}/second_level").select("file_id", "sfc", "offset", "bytes")
+    rows = mapping.in_ranges(second, mapping.partition_equal(spark, m.trees, procs), procs)
+    dealt = rows.repartitionById(procs, F.col("proc")).sortWithinPartitions("proc", "file_id", "offset")
+    return dealt.select("file_id", "offset", "bytes", "proc", "sfc").mapInArrow(_reader(path, buffer_of(spark, buffer_bytes), ["proc", "sfc"]), "proc int, sfc long, data binary")
+
+
+def read_packed(spark: SparkSession, path: str, wanted: DataFrame | None = None, max_gap: int = 0, buffer_bytes: int | None = None) -> DataFrame:
+    """(sfc, data): trees of a packed store, all or those of ``wanted`` (sfc); each file's trees are read in order of their offsets, near ones in one read."""
+    second = spark.read.parquet(f"{path}/second_level")
+    if wanted is not None:
+        second = second.join(wanted.select("sfc").distinct(), "sfc", "left_semi")
 
     files = manifest(path).files
-    return second.select("file_id", "sfc", "offset", "bytes").repartitionById(files, F.col("file_id").cast("int")).sortWithinPartitions("file_id", "offset").mapInArrow(batches, "sfc long, data binary")
+    dealt = second.select("file_id", "offset", "bytes", "sfc").repartitionById(files, F.col("file_id").cast("int")).sortWithinPartitions("file_id", "offset")
+    return dealt.mapInArrow(_reader(path, buffer_of(spark, buffer_bytes), ["sfc"]), "sfc long, data binary")

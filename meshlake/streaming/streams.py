@@ -7,7 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 
 def iops_stream(events: DataFrame, interval: str, late: str = "1 hour", slide: str | None = None) -> DataFrame:
@@ -30,40 +30,53 @@ def snapshot_sink(path: str, step_col: str = "step"):
     return write
 
 
-class WriteBehind(StatefulProcessor):
-    """State of a process: file, start and fill of its buffer.  A buffer that is full, or left by a request elsewhere, is an operation."""
-
-    def __init__(self, buffer_bytes: int):
-        self.buffer_bytes = buffer_bytes
-
-    def init(self, handle: StatefulProcessorHandle) -> None:
-        self.state = handle.getValueState("buffer", "file_id int, start long, fill long")
-
-    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
-        file_id, start, fill = self.state.get() if self.state.exists() else (None, 0, 0)
-        out = []
-        for r in pd.concat([*rows]).sort_values("seq").itertuples():
-            if not r.length:
-                continue
-            if fill and (r.file_id != file_id or r.offset != start + fill):
-                out.append((file_id, start, fill))
-                fill = 0
-            if not fill:
-                file_id, start = r.file_id, r.offset
-            fill += r.length
-            while fill >= self.buffer_bytes:
-                out.append((file_id, start, self.buffer_bytes))
-                start, fill = start + self.buffer_bytes, fill - self.buffer_bytes
-        self.state.update((int(file_id) if file_id is not None else -1, int(start), int(fill)))
-        yield pd.DataFrame([(key[0], *o) for o in out], columns=["proc", "file_id", "offset", "length"]).astype({"proc": "int32", "file_id": "int32", "offset": "int64", "length": "int64"})
-
-    def handleInitialState(self, key, initialState, timerValues) -> None:
-        pass
-
-    def close(self) -> None:
-        pass
-
-
-def coalesce_stream(requests: DataFrame, buffer_bytes: int) -> DataFrame:
-    """(proc, file_id, offset, length): operations of a write-behind buffer for each process, as they fall due."""
-    return requests.groupBy("proc").transformWithStateInPandas(WriteBehind(buffer_bytes), "proc int, file_id int, offset long, length long", "append", "none")
+def _write_behind(buffer_bytes: int, idle_ms: int | None):
+    """State of a process: file, op, start and fill of its buffer.  A buffer that is full, left by a request elsewhere or of another kind, closed, or idle is an operation."""
+
+    def step(key, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        file_id, op, start, fill = state.get if state.exists else (-1, "", 0, 0)
+        out, last = [], None
+        if state.hasTimedOut:
+            if fill:
+                out.append((file_id, op, start, fill))
+            state.remove()
+        else:
+            rows = pd.concat([*frames])
+            for r in rows.sort_values("seq").itertuples():
+                if fill and (r.op != op or r.file_id != file_id or (r.length and r.offset != start + fill)):
+                    out.append((file_id, op, start, fill))
+                    fill = 0
+                if r.op == CLOSE or not r.length:
+                    continue
+                if not fill:
+                    file_id, op, start = r.file_id, r.op, r.offset
+                fill += r.length
+                while fill >= buffer_bytes:
+                    out.append((file_id, op, start, buffer_bytes))
+                    start, fill = start + buffer_bytes, fill - buffer_bytes
+            if fill:
+                state.update((int(file_id), str(op), int(start), int(fill)))
+                if idle_ms is not None:
+                    last = int(rows["ts"].max().timestamp() * 1000)
+                    state.setTimeoutTimestamp(max(last, state.getCurrentWatermarkMs()) + idle_ms)
+            elif state.exists:
+                state.remove()
+        yield pd.DataFrame([(key[0], *o) for o in out], columns=["proc", "file_id", "op", "offset", "length"]).astype({"proc": "int32", "file_id": "int32", "offset": "int64", "length": "int64"})
+
+    return step
+
+
+#: A request of this kind, of length 0, ends what a process has in its buffer.
+CLOSE = "close"
+
+
+def coalesce_stream(requests: DataFrame, buffer_bytes: int, idle: str | None = None) -> DataFrame:
+    """(proc, file_id, op, offset, length): operations of a write-behind buffer for each process, as they fall due.
+
+    requests: (proc, seq, ts, op, file_id, offset, length).  What is left in a buffer becomes an operation when the process sends a request CLOSE, or, with ``idle`` (as "10 minutes"),
+    when the watermark (which the stream must have on ts then) has passed its last request by so much.
+    """
+    idle_ms = int(pd.Timedelta(idle).total_seconds() * 1000) if idle else None
+    timeout = GroupStateTimeout.EventTimeTimeout if idle else GroupStateTimeout.NoTimeout
+    schema = "proc int, file_id int, op string, offset long, length long"
+    return requests.groupBy("proc").applyInPandasWithState(_write_behind(buffer_bytes, idle_ms), schema, "file_id int, op string, start long, fill long", "append", timeout)
