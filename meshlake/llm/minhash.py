@@ -8,14 +8,15 @@ With the defaults (14 chunks of 5 symbols, 1 error) that is every pair within 27
 0.75 differs in 17.5 symbols on average, and one beyond the guarantee is still met by some chunk, with all 14 missing in 8e-7.
 
 Pairs are never expanded within a bucket of copies:
-1. documents with the same shingle set become one class, named by its smallest id;
-2. each class in a bucket is linked to the bucket's smallest class, links are confirmed on full sets, and components are formed;
+1. documents with the same shingle set become one class;
+2. each class in a bucket is linked to the bucket's first class (by members, then by id), links are confirmed on full sets, and components are formed;
 3. only classes of one bucket that are still in different components are paired, if longer signatures (1536 symbols) leave a chance above
    3e-7 that they are similar enough; again confirmed on full sets.  A pair inside one component can't change the result, so no link between components is lost.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from itertools import combinations
 from math import comb, sqrt
 
@@ -25,15 +26,15 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .graph import connected_components
-from .text import SHINGLE, Words, minhash, mix, slices, small_batches, written
+from .text import SHINGLE, Words, minhash, mix, rows_of_bytes, set_hashes, slices, small_batches, written
 
 CHUNKS, WIDTH, ERRORS = 14, 5, 1
 #: Bits of a symbol, and deviations from the mean distance, that pairs of the second step are held against.
 BITS, DEVIATIONS = 4, 5.5
 #: Symbols, bits and deviations of the longer signatures of the third step: a pair of similarity 0.75 is missed in 3e-7.
 LONG, LONG_BITS, LONG_DEVIATIONS = 1536, 2, 5.0
-#: Ids that may be broadcast (16 MB of longs); above that the same join shuffles.
-BROADCAST_IDS = 2_000_000
+#: Classes that may be broadcast (40 MB); above that the same join shuffles.
+BROADCAST_IDS = 1_000_000
 
 
 def allowed_distance(symbols: int, bits: int, similarity: float, deviations: float) -> int:
@@ -43,7 +44,7 @@ def allowed_distance(symbols: int, bits: int, similarity: float, deviations: flo
 
 
 def signatures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", symbols: int = CHUNKS * WIDTH, shingle: int = SHINGLE) -> DataFrame:
-    """(id, n, h1, h2, sig) of each row: size and 128-bit hash of its set of word shingles, and its MinHash symbols.
+    """(id, t, n, h1, h2, sig) of each row: hash of its text, size and 128-bit hash of its set of word shingles, and its MinHash symbols.
 
     A null text is an empty one; without words n = 0, and sig is null.
     """
@@ -53,19 +54,14 @@ def signatures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             for rows, data, offsets in slices(batch, "text"):
                 words = Words(data, offsets, lower=True)
                 values, to = words.shingles(shingle)
-                count = len(offsets) - 1
-                n, h1, h2 = np.zeros(count, np.int64), np.zeros(count, np.uint64), np.zeros(count, np.uint64)
-                for g in np.flatnonzero(np.diff(to)):
-                    own = np.unique(values[to[g] : to[g + 1]])
-                    n[g], h1[g], h2[g] = len(own), own.sum(), mix(own ^ np.uint64(0x5DEECE66D)).sum()
-                full = np.flatnonzero(np.diff(to))
-                sig = minhash(values, np.append(to[:-1][full], to[-1]), symbols)
-                packed = [None] * count
-                for g, s in zip(full, sig, strict=True):
-                    packed[g] = s.tobytes()
-                yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(n), pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64)), pa.array(packed, pa.binary())], ["id", "n", "h1", "h2", "sig"])
+                n, h1, h2 = set_hashes(values, to)
+                full = np.flatnonzero(n)
+                sig = rows_of_bytes(minhash(values, np.append(to[:-1][full], to[-1]), symbols))
+                place = np.cumsum(n > 0) - 1
+                yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(1), pa.array(n, pa.int64()), pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64)), sig.take(pa.array(place, mask=n == 0))], ["id", "t", "n", "h1", "h2", "sig"])
 
-    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(batches, "id long, n long, h1 long, h2 long, sig binary")
+    text = F.col(text_col).cast("string")
+    return docs.select(F.col(id_col).cast("long").alias("id"), F.hash(text).alias("t"), text.alias("text")).mapInArrow(batches, "id long, t int, n long, h1 long, h2 long, sig binary")
 
 
 def chunk_keys(reps: DataFrame, chunks: int = CHUNKS, width: int = WIDTH, errors: int = ERRORS) -> DataFrame:
@@ -117,20 +113,27 @@ def traits_of(reps: DataFrame, symbols: int, bits: int) -> DataFrame:
     return reps.select("id", "n", "sig").mapInArrow(batches, "id long, n long, " + ", ".join(f"{c} long" for c in names))
 
 
+def _own_class(rows: pa.RecordBatch, values: np.ndarray, to: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(rows whose set is that of the class they were fetched for, sizes): rows may share an id."""
+    n, h1, h2 = set_hashes(values, to)
+    want = [rows.column(k).to_numpy(zero_copy_only=False) for k in (1, 2, 3)]
+    return np.flatnonzero((n > 0) & (n == want[0]) & (h1.view(np.int64) == want[1]) & (h2.view(np.int64) == want[2])), n
+
+
 def long_traits(texts: DataFrame, symbols: int, bits: int, shingle: int = SHINGLE) -> DataFrame:
-    """The same, straight from (id, text), for signatures too long to keep as symbols; texts without words are left out."""
+    """The same, straight from texts_of(), for signatures too long to keep as symbols."""
     names = _plane_columns(symbols, bits)
 
     def batches(it):
         for batch in it:
             for rows, data, offsets in slices(batch, "text"):
                 values, to = Words(data, offsets, lower=True).shingles(shingle)
+                own, n = _own_class(rows, values, to)
                 full = np.flatnonzero(np.diff(to))
-                n = [len(np.unique(values[to[g] : to[g + 1]])) for g in full]
-                sig = minhash(values, np.append(to[:-1][full], to[-1]), symbols, seed=13)
-                yield pa.RecordBatch.from_arrays([rows.column(0).take(pa.array(full)), pa.array(n, pa.int64()), *_planes(sig, bits)], ["id", "n", *names])
+                sig = minhash(values, np.append(to[:-1][full], to[-1]), symbols, seed=13)[np.isin(full, own)]
+                yield pa.RecordBatch.from_arrays([rows.column(0).take(pa.array(own)), pa.array(n[own], pa.int64()), *_planes(sig, bits)], ["id", "n", *names])
 
-    return texts.select("id", "text").mapInArrow(batches, "id long, n long, " + ", ".join(f"{c} long" for c in names))
+    return texts.mapInArrow(batches, "id long, n long, " + ", ".join(f"{c} long" for c in names))
 
 
 def _near(symbols: int, bits: int, percent: int, deviations: float) -> Column:
@@ -145,29 +148,30 @@ def _near(symbols: int, bits: int, percent: int, deviations: float) -> Column:
     return (F.least("x.n", "y.n") * 100 >= F.greatest("x.n", "y.n") * percent) & (far <= allowed_distance(symbols, bits, percent / 100, deviations))
 
 
-def shingle_sets(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str, shingle: int = SHINGLE) -> DataFrame:
-    """(id, own): the sorted distinct shingle hashes of the rows whose id is in ``ids``, as bytes."""
+def shingle_sets(texts: DataFrame, shingle: int = SHINGLE) -> DataFrame:
+    """(id, own): the sorted distinct shingle hashes of texts_of(), as bytes."""
 
     def batches(it):
         for batch in it:
             for rows, data, offsets in slices(batch, "text"):
                 values, to = Words(data, offsets, lower=True).shingles(shingle)
-                own = [np.unique(values[to[g] : to[g + 1]]).tobytes() for g in range(len(to) - 1)]
-                yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(own, pa.binary())], ["id", "own"])
+                full, _ = _own_class(rows, values, to)
+                own = [np.unique(values[to[g] : to[g + 1]]).tobytes() for g in full]
+                yield pa.RecordBatch.from_arrays([rows.column(0).take(pa.array(full)), pa.array(own, pa.binary())], ["id", "own"])
 
-    return texts_of(docs, ids, id_col, text_col).mapInArrow(batches, "id long, own binary")
+    return texts.mapInArrow(batches, "id long, own binary")
 
 
-def texts_of(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(id, text) of the rows whose id is in ``ids``: by broadcast up to BROADCAST_IDS ids, else by shuffle."""
-    ids = ids.select(F.col("id").alias("wanted"))
-    ids = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    return texts.join(ids, F.col("id") == F.col("wanted"), "left_semi")
+def texts_of(docs: DataFrame, classes: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(id, n, h1, h2, text): the texts of the rows whose id is ``first`` of one of ``classes`` (first, id, n, h1, h2): by broadcast up to BROADCAST_IDS classes, else by shuffle."""
+    classes = classes.select("first", "id", "n", "h1", "h2")
+    classes = F.broadcast(classes) if classes.count() <= BROADCAST_IDS else classes
+    texts = docs.select(F.col(id_col).cast("long").alias("first"), F.col(text_col).cast("string").alias("text"))
+    return texts.join(classes, "first").select("id", "n", "h1", "h2", "text")
 
 
-def confirmed(docs: DataFrame, pairs: DataFrame, id_col: str, text_col: str, percent: int, shingle: int = SHINGLE) -> DataFrame:
-    """The pairs (a, b) for which 100 * |A and B| >= percent * |A or B| on full shingle sets."""
+def confirmed(pairs: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int) -> DataFrame:
+    """The pairs (a, b) for which 100 * |A and B| >= percent * |A or B| on full shingle sets; sets_of(ids) gives (id, own)."""
 
     def batches(it):
         for batch in it:
@@ -180,23 +184,26 @@ def confirmed(docs: DataFrame, pairs: DataFrame, id_col: str, text_col: str, per
             yield batch.select([0, 1]).filter(pa.array(keep))
 
     ids = written(pairs.select(F.col("a").alias("id")).unionAll(pairs.select(F.col("b").alias("id"))).distinct(), "ids")
-    sets = written(shingle_sets(docs, ids, id_col, text_col, shingle), "sets")
+    sets = written(sets_of(ids), "sets")
+    if sets.count() > ids.count():  # repeated rows
+        sets = sets.dropDuplicates(["id"])
     joined = pairs.join(sets.select(F.col("id").alias("a"), F.col("own").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("own").alias("y")), "b")
     return joined.select("a", "b", "x", "y").mapInArrow(batches, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 75, shingle: int = SHINGLE, chunks: int = CHUNKS, width: int = WIDTH, errors: int = ERRORS) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept) for every row of ``docs``.
+def numbered(reps: DataFrame) -> DataFrame:
+    """Classes (.., members, first), written, with an id: a number, the less the more members a class has, then the smaller its first row is.  A class that many are copies of is
+    the likeliest to be similar to the others of its buckets, so pivots are taken by least id."""
+    ranged = reps.repartitionByRange(F.col("members").desc(), "first").sortWithinPartitions(F.col("members").desc(), "first")
+    return written(ranged.withColumn("id", F.monotonically_increasing_id()), "classes")
 
-    component_id is the smallest id reachable over links of at least ``percent`` / 100 Jaccard similarity; kept marks that document.
-    Ids are taken as keys: of rows that share an id each is judged by its own text.  A row without an id is never linked and always
-    kept, with a null component.  Empty and null texts have no shingles and no links.  Extra columns of ``docs`` are ignored.  An empty table gives an empty result.
+
+def linked(reps: DataFrame, sets_of: Callable[[DataFrame], DataFrame], long_of: Callable[[DataFrame], DataFrame], percent: int, chunks: int = CHUNKS, width: int = WIDTH, errors: int = ERRORS) -> DataFrame:
+    """(node, component): the components of more than one class over links of at least ``percent`` / 100; component is the smallest id in it.
+
+    reps: (id, n, sig), classes with different sets; sets_of(ids) and long_of(ids) give their full sets (id, own) and longer signatures (id, n, s0, ...).
     """
-    small_batches(docs.sparkSession)
     symbols = chunks * width
-    rows = written(signatures(docs, id_col, text_col, symbols, shingle), "signatures")
-    live = rows.where("n > 0 and id is not null")
-    reps = written(live.groupBy("n", "h1", "h2").agg(F.min("id").alias("id"), F.count("*").alias("members"), F.first("sig").alias("sig")), "classes")
     keyed = chunk_keys(reps, chunks, width, errors)
     pivots = keyed.groupBy("key").agg(F.min("id").alias("p"), F.max("id").alias("q")).where("p < q").select("key", "p")
     members = written(keyed.join(pivots, "key"), "buckets")
@@ -205,7 +212,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     first = members.where("id <> p").select(F.col("p").alias("a"), F.col("id").alias("b")).distinct()
     first = first.join(traits.alias("x"), F.col("a") == F.col("x.id")).join(traits.alias("y"), F.col("b") == F.col("y.id")).where(near).select("a", "b")
-    links = written(confirmed(docs, written(first, "pairs"), id_col, text_col, percent, shingle), "links")
+    links = written(confirmed(written(first, "pairs"), sets_of, percent), "links")
     labels = written(connected_components(links), "labels")
 
     # What is left: classes that share a bucket with a class of another component.
@@ -213,7 +220,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     mixed = placed.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 < c1").select("key")
     left = written(placed.join(mixed, "key"), "mixed")
     ids = written(left.select("id").distinct(), "ids")
-    long = long_traits(texts_of(docs, ids, id_col, text_col), LONG, LONG_BITS, shingle).dropDuplicates(["id"])
+    long = long_of(ids).dropDuplicates(["id"])
     keys = left.groupBy("id").agg(F.collect_set("key").alias("keys"))  # chunks * choices at most
     left = left.join(written(long.join(keys, "id"), "traits"), "id")
     near = _near(LONG, LONG_BITS, percent, LONG_DEVIATIONS)
@@ -221,19 +228,56 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     once = F.array_min(F.array_intersect("x.keys", "y.keys")) == F.col("x.key")
     second = left.alias("x").join(left.alias("y"), (F.col("x.key") == F.col("y.key")) & (F.col("x.c") < F.col("y.c")) & near & once)
     second = written(second.select(F.col("x.id").alias("a"), F.col("y.id").alias("b")), "pairs")
-    more = confirmed(docs, second, id_col, text_col, percent, shingle)
+    more = confirmed(second, sets_of, percent)
     # Links between components, by the components' names: the first round's stars need no second look.
     renamed = labels.select(F.col("node").alias("a"), F.col("component").alias("ca"))
     more = more.join(renamed, "a", "left").join(renamed.select(F.col("a").alias("b"), F.col("ca").alias("cb")), "b", "left").select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b"))
     merged = connected_components(more).select(F.col("node").alias("component"), F.col("component").alias("top"))
     single = merged.join(labels, "component", "left_anti").select(F.col("component").alias("node"), F.col("top").alias("component"))
-    labels = written(labels.join(merged, "component", "left").select("node", F.coalesce("top", "component").alias("component")).unionAll(single), "labels")
+    return written(labels.join(merged, "component", "left").select("node", F.coalesce("top", "component").alias("component")).unionAll(single), "labels")
+
 
-    classes = reps.select("n", "h1", "h2", "id", "members").join(labels.withColumnRenamed("node", "id"), "id", "left").where("members > 1 or component is not null")
-    classes = classes.select("n", "h1", "h2", F.coalesce("component", "id").alias("component"))
-    out = rows.select("id", "n", "h1", "h2").join(classes, ["n", "h1", "h2"], "left")
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 75, shingle: int = SHINGLE, chunks: int = CHUNKS, width: int = WIDTH, errors: int = ERRORS) -> DataFrame:
+    """(doc_id, n_shingles, component_id, kept, text_hash, group_no) for every row of ``docs``.
+
+    component_id is the smallest id reachable over links of at least ``percent`` / 100 Jaccard similarity; kept marks that document.
+    Ids are taken as keys: of rows that share an id each is judged by its own text.  A row without an id is never linked and always
+    kept, with a null component.  group_no tells groups of more than one row apart, also where they share the smallest id; null for a row alone.  Empty and null texts have no shingles and no links.  Extra columns of ``docs`` are ignored.  An empty table gives an empty result.
+    """
+    small_batches(docs.sparkSession)
+    rows = written(signatures(docs, id_col, text_col, chunks * width, shingle), "signatures")
+    live = rows.where("n > 0 and id is not null")
+    reps = live.groupBy("n", "h1", "h2").agg(F.min("id").alias("first"), F.count("*").alias("members"), F.first("sig").alias("sig"))
+    reps = numbered(reps)
+    texts = lambda ids: texts_of(docs, reps.join(ids, "id", "left_semi"), id_col, text_col)
+    labels = linked(reps, lambda ids: shingle_sets(texts(ids), shingle), lambda ids: long_traits(texts(ids), LONG, LONG_BITS, shingle), percent, chunks, width, errors)
+
+    classes = reps.select("n", "h1", "h2", "id", "first", "members").join(labels.withColumnRenamed("node", "id"), "id", "left").where("members > 1 or component is not null")
+    classes = written(classes.select("n", "h1", "h2", "first", F.coalesce("component", "id").alias("c")), "classes")
+    names = classes.groupBy("c").agg(F.min("first").alias("component"))
+    out = rows.select("id", "t", "n", "h1", "h2").join(classes.join(names, "c").select("n", "h1", "h2", "c", "component"), ["n", "h1", "h2"], "left")
     component = F.when(F.col("id").isNull(), F.lit(None).cast("long")).otherwise(F.coalesce("component", "id"))
-    return out.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), component.alias("component_id"), F.coalesce(F.col("id") == component, F.lit(True)).alias("kept"))
+    return out.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), component.alias("component_id"), F.coalesce(F.col("id") == component, F.lit(True)).alias("kept"), F.col("t").alias("text_hash"), F.when(F.col("id").isNotNull(), F.col("c")).alias("group_no"))
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row of each group of near-duplicates: the one of the smallest id (then of the smallest text hash, and of rows equal in both the first by the other columns).
+
+    Rows are told apart by id and text: a row whose id is that of a row that goes stays if its own text is in no group.  Rows without an id or without words stay.
+    """
+    found = written(near_duplicates(docs, id_col, text_col).where("group_no is not null").select(F.col("doc_id").alias("__id"), F.col("text_hash").alias("__t"), "group_no"), "groups")
+    keeper = F.min(F.struct("__id", "__t")).alias("k")
+    keepers = written(found.groupBy("group_no").agg(keeper), "keepers")
+    on = (F.col(id_col).cast("long") == F.col("__id")) & (F.hash(F.col(text_col).cast("string")) == F.col("__t"))
+    small = lambda df: F.broadcast(df) if df.count() <= BROADCAST_IDS else df
+    gone = written(found.join(small(keepers), "group_no").where(F.struct("__id", "__t") != F.col("k")).select("__id", "__t").distinct(), "gone")
+    rows = docs.join(small(gone), on, "left_anti")
+    twice = written(found.groupBy("__id", "__t").agg(F.count("*").alias("n")).where("n > 1").select("__id", "__t").join(small(gone), ["__id", "__t"], "left_anti"), "twice")
+    if twice.isEmpty():
+        return rows
+    others = [c for c in docs.columns if c != id_col]
+    again = rows.join(small(twice), on, "left_semi").groupBy(id_col, F.hash(text_col).alias("__t")).agg(F.min(F.struct(*others)).alias("x")).select(id_col, "x.*").select(*docs.columns)
+    return rows.join(small(twice), on, "left_anti").unionByName(again)
 
 
 def keys_per_document(chunks: int = CHUNKS, width: int = WIDTH, errors: int = ERRORS) -> int:

@@ -32,12 +32,15 @@ _powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
 def shared_dir(spark: SparkSession, name: str) -> str:
-    """A fresh path below the cluster's shared checkpoint folder (a local one only where none is set)."""
+    """A fresh path below the cluster's shared checkpoint folder; without one a folder of this machine will do only where all tasks run on it."""
+    import tempfile
     import uuid
 
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
-        base = "file:///tmp/checkpoints"
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        base = f"file://{tempfile.gettempdir()}/checkpoints"
     return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
@@ -47,10 +50,10 @@ def small_batches(spark: SparkSession, rows: int = 1000) -> None:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
 
 
-def written(df, name: str):
+def written(df, name: str, compression: str = "snappy", level: int = 3, page_bytes: int = 1 << 20):
     """df, written as Parquet to the shared folder and read back: cuts the lineage, survives lost executors."""
     path = shared_dir(df.sparkSession, name)
-    df.write.parquet(path)
+    df.write.option("compression", compression).option("parquet.compression.codec.zstd.level", level).option("parquet.block.size", 1 << 25).option("parquet.page.size", page_bytes).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
@@ -177,6 +180,72 @@ class Words:
         return self.grouped(self.first, width)
 
 
+def chosen(counts: np.ndarray, starts: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """(places, borders): the places starts[g] to starts[g] + counts[g] - width of every stretch g one after another, and where each stretch's begin among them."""
+    per = np.maximum(counts - width + 1, 0)
+    to = np.zeros(len(per) + 1, np.int64)
+    np.cumsum(per, out=to[1:])
+    return np.arange(to[-1]) + np.repeat(starts - to[:-1], per), to
+
+
+def rolled(h: np.ndarray, width: int) -> np.ndarray:
+    """Hashes of all runs of ``width`` successive words."""
+    n = max(0, len(h) - width + 1)
+    out = h[:n] * _PLACE[0]
+    for k in range(1, width):
+        out = out + h[k : k + n] * _PLACE[k]
+    return mix(out)
+
+
+def set_hashes(values: np.ndarray, to: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(size, and two 64-bit hashes) of the set of values of each stretch [to[g], to[g + 1]); zeros for an empty one."""
+    group = np.repeat(np.arange(len(to) - 1), np.diff(to))
+    order = np.lexsort((values, group))
+    v, g = values[order], group[order]
+    new = np.ones(len(v), bool)
+    new[1:] = (v[1:] != v[:-1]) | (g[1:] != g[:-1])
+    v, g = v[new], g[new]
+    ends = np.searchsorted(g, np.arange(len(to)))
+    out = []
+    for x in (v, mix(v ^ np.uint64(0x5DEECE66D))):
+        total = np.zeros(len(x) + 1, np.uint64)
+        np.cumsum(x, out=total[1:])
+        out.append(total[ends[1:]] - total[ends[:-1]])
+    return np.diff(ends), *out
+
+
+def rows_of_bytes(matrix: np.ndarray) -> pa.Array:
+    """A binary column of the rows of a matrix."""
+    size = matrix.shape[1] * matrix.itemsize
+    offsets = np.arange(0, (len(matrix) + 1) * size, size, dtype=np.int32)
+    return pa.Array.from_buffers(pa.binary(), len(matrix), [None, pa.py_buffer(offsets), pa.py_buffer(np.ascontiguousarray(matrix))])
+
+
+def least_of(values: np.ndarray, to: np.ndarray, width: int) -> np.ndarray:
+    """Places of the least value of every ``width`` (at most 64) neighbours within a stretch [to[g], to[g + 1]), and of a shorter stretch; ascending."""
+    n = len(values)
+    if not n:
+        return np.zeros(0, np.int64)
+    # The last six bits tell neighbours apart, so a least value tells its place.
+    keys = (values & ~np.uint64(63)) | (np.uint64(63) - (np.arange(n, dtype=np.uint64) & np.uint64(63)))
+    least, span = keys, 1
+    while span < width:
+        step = min(span, width - span)
+        more = np.full(n, np.uint64(2**64 - 1))
+        more[: max(0, n - step)] = least[step:]
+        least, span = np.minimum(least, more), span + step
+    whole, _ = chosen(np.diff(to), to[:-1], width)
+    short = np.flatnonzero((np.diff(to) < width) & (np.diff(to) > 0))
+    at, low = whole, least[whole]
+    if len(short):
+        edges = np.stack([to[:-1][short], to[1:][short]], axis=1).ravel()
+        edges = edges[:-1] if edges[-1] == n else edges
+        at, low = np.append(at, to[:-1][short]), np.append(low, np.minimum.reduceat(keys, edges)[::2])
+    found = np.zeros(n, bool)
+    found[at + ((63 - (low & np.uint64(63)).astype(np.int64) - at) & 63)] = True
+    return np.flatnonzero(found)
+
+
 def minhash(values: np.ndarray, to: np.ndarray, count: int, seed: int = 7) -> np.ndarray:
     """(groups x count) 16-bit MinHash symbols; groups must not be empty."""
     rng = np.random.default_rng(seed)
