@@ -56,11 +56,13 @@ def block_top(q_ids: np.ndarray, q: np.ndarray, c_ids: np.ndarray, c: np.ndarray
 def exact_top_k(vectors: DataFrame, is_query: Column, k: int = 20, tile_rows: int = TILE_ROWS, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """(query_id, rank, vec_id, score) for the rows of integer_vectors() where ``is_query`` holds, against all rows but the query's own.
 
-    vec_id is taken as a key: rows that share the query's id are the query's own.  Vectors are compared with vectors of their own length.  Fewer
-    candidates than k give all of them; an empty table gives an empty result.
+    vec_id is taken as a key: rows that share the query's id are the query's own.  Vectors are compared with vectors of their own length.  Scores beyond 64-bit integers stop at
+    their ends, and are ties then.  Fewer candidates than k give all of them; an empty table gives an empty result.  Components travel in the least width that holds them all.
     """
     sized = vectors.withColumn("dim", F.size("v")).withColumn("q", is_query)
-    n, m = sized.agg(F.count("*"), F.sum(F.col("q").cast("long"))).first()
+    n, m, low, high = sized.agg(F.count("*"), F.sum(F.col("q").cast("long")), F.min(F.array_min("v")), F.max(F.array_max("v"))).first()
+    kind = next((t for t, bits in (("smallint", 15), ("int", 31)) if -(1 << bits) <= (low or 0) and (high or 0) < 1 << bits), "bigint")
+    sized = sized.withColumn("v", F.col("v").cast(f"array<{kind}>"))
     shards, tiles = max(1, -(-n // shard_rows)), max(1, -(-(m or 0) // tile_rows))
     own = lambda count: F.pmod(F.xxhash64("vec_id"), F.lit(count)).cast("int")
     queries = sized.where("q").select("dim", own(tiles).alias("tile"), F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("shard"), "vec_id", "v")
@@ -69,7 +71,7 @@ def exact_top_k(vectors: DataFrame, is_query: Column, k: int = 20, tile_rows: in
 
     def matrix(t: pa.Table, id_col: str, vector_col: str) -> tuple[np.ndarray, np.ndarray]:
         ids = t.column(id_col).to_numpy()
-        flat = t.column(vector_col).combine_chunks().flatten().to_numpy(zero_copy_only=False)
+        flat = t.column(vector_col).combine_chunks().flatten().to_numpy(zero_copy_only=False).astype(np.int64)
         order = np.argsort(ids, kind="stable")
         return ids[order], flat.reshape(len(ids), -1)[order]
 

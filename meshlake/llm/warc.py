@@ -11,16 +11,19 @@ import base64
 import gzip
 import hashlib
 import html
+import io
 import uuid
+import zlib
 from collections.abc import Iterator
 from urllib.parse import urljoin
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .html_blocks import plain_text
 from .html_scan import attribute, tags
+from .text import written
 
 SPACE = uuid.uuid5(uuid.NAMESPACE_URL, "urn:meshlake:derivatives")
 FIELDS = "WARC-Type WARC-Record-ID WARC-Date WARC-Target-URI WARC-Refers-To WARC-Refers-To-Date WARC-Block-Digest WARC-Payload-Digest Content-Type Content-Length".split()
@@ -96,6 +99,76 @@ def parsed(data: bytes) -> Iterator[dict]:
         yield out
 
 
+def stream_records(raw) -> Iterator[dict]:
+    """The records of an open WARC file, plain or gzipped, one at a time: no more than one record is held."""
+    file = raw if raw.peek(2)[:2] != b"\x1f\x8b" else gzip.GzipFile(fileobj=raw)
+    while line := file.readline():
+        if not line.strip():
+            continue
+        if not line.startswith(b"WARC/"):
+            raise ValueError(f"no record where one should begin: {line[:40]!r}")
+        out = {}
+        while (line := file.readline()).strip():
+            name, _, value = line.decode("utf-8", "replace").partition(":")
+            out[name.strip()] = value.strip()
+        out["block"] = file.read(int(out["Content-Length"]))
+        if len(out["block"]) != int(out["Content-Length"]):
+            raise ValueError("a record is shorter than its length says")
+        yield out
+
+
+def http_parts(block: bytes) -> tuple[str, bytes]:
+    """(status line and header lines, payload) of a response record's block; chunks are joined and compressed payloads unpacked, where they are whole."""
+    head, _, body = block.partition(b"\r\n\r\n")
+    headers = head.decode("utf-8", "replace")
+    said = {k.strip().lower(): v.strip().lower() for k, _, v in (x.partition(":") for x in headers.split("\r\n")[1:])}
+    if said.get("transfer-encoding") == "chunked":
+        rest, parts = body, []
+        while (end := rest.find(b"\r\n")) > 0:
+            try:
+                size = int(rest[:end].split(b";")[0], 16)
+            except ValueError:
+                break
+            parts.append(rest[end + 2 : end + 2 + size])
+            rest = rest[end + 4 + size :]
+        body = b"".join(parts) if parts else body
+    if said.get("content-encoding") in ("gzip", "x-gzip", "deflate"):
+        try:
+            body = zlib.decompress(body, 47)
+        except zlib.error:
+            pass
+    return headers + "\r\n", body
+
+
+def read_responses(spark: SparkSession, paths: list[str], batch_bytes: int = 1 << 23) -> DataFrame:
+    """(source_id, record_id, target_uri, date, http_headers, payload) of the response records of WARC files (URIs of any store that Arrow's filesystems reach): a task a file, a
+    record at a time.  source_id is the record's id.  Records of other types are passed over; an empty list gives an empty result."""
+    names = ["source_id", "record_id", "target_uri", "date", "http_headers", "payload"]
+
+    def batches(it):
+        from pyarrow import fs
+
+        for batch in it:
+            for path in batch.column(0).to_pylist():
+                store, name = fs.FileSystem.from_uri(path)
+                held, size = [], 0
+                with store.open_input_stream(name, compression=None) as stream:
+                    for r in stream_records(io.BufferedReader(stream)):
+                        if r.get("WARC-Type") == "response":
+                            headers, payload = http_parts(r["block"])
+                            held.append((r["WARC-Record-ID"], r["WARC-Record-ID"], r.get("WARC-Target-URI", ""), r.get("WARC-Date", ""), headers, payload))
+                            size += len(payload)
+                        if size >= batch_bytes:
+                            yield pa.RecordBatch.from_arrays([pa.array(c, pa.binary() if k == 5 else pa.string()) for k, c in enumerate(zip(*held, strict=True))], names)
+                            held, size = [], 0
+                if held:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.binary() if k == 5 else pa.string()) for k, c in enumerate(zip(*held, strict=True))], names)
+
+    files = spark.createDataFrame([(i, p) for i, p in enumerate(paths)], "n int, path string")
+    dealt = files.repartitionById(max(1, len(paths)), F.col("n")).select("path")
+    return dealt.mapInArrow(batches, "source_id string, record_id string, target_uri string, date string, http_headers string, payload binary")
+
+
 def responses(pages: DataFrame, url_col: str = "url", html_col: str = "html", id_col: str = "page_id", date: str = "2024-01-01T00:00:00Z") -> DataFrame:
     """Response records for a table of raw pages (which keeps no headers and dates of its own): (source_id, record_id, target_uri, date, http_headers, payload)."""
     payload = F.encode(F.coalesce(F.col(html_col).cast("string"), F.lit("")), "utf-8")
@@ -136,8 +209,10 @@ def derivatives(rows: DataFrame) -> DataFrame:
 def write_files(records: DataFrame, path: str, bytes_per_file: int = 1 << 30) -> DataFrame:
     """Writes gzipped WARC files, one member a record, below ``path`` (any store that Arrow's filesystems reach), and returns their manifest (file, records, bytes).
 
-    Records are dealt by hash of the response's id; a task writes one file under a name of its own and then renames it, so a retry leaves no half file.
+    The records are made once and written to the shared folder first; the files are written when this is called, not again with each use of the manifest.  Records are dealt by hash
+    of the response's id; a task writes one file under a name of its own and then renames it, so a retry leaves no half file.
     """
+    records = written(records.select("refers_to", "record_type", "record_id", "record"), "records")
     total = records.agg(F.sum(F.length("record"))).first()[0] or 0
     files = max(1, -(-total // bytes_per_file))
 
@@ -161,4 +236,4 @@ def write_files(records: DataFrame, path: str, bytes_per_file: int = 1 << 30) ->
         yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([n], pa.int64()), pa.array([size], pa.int64())], ["file", "records", "bytes"])
 
     dealt = records.repartition(files, "refers_to").sortWithinPartitions("refers_to", "record_type", "record_id").select("record")
-    return dealt.mapInArrow(batches, "file string, records long, bytes long")
+    return written(dealt.mapInArrow(batches, "file string, records long, bytes long"), "manifest")
