@@ -238,6 +238,11 @@ def linked(reps: DataFrame, sets_of: Callable[[DataFrame], DataFrame], long_of:
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 75, shingle: int = SHINGLE, chunks: int = CHUNKS, width: int = WIDTH, errors: int = ERRORS) -> DataFrame:
+    """(doc_id, n_shingles, component_id, kept) for every row of ``docs``: see judged()."""
+    return judged(docs, id_col, text_col, percent, shingle, chunks, width, errors).select("doc_id", "n_shingles", "component_id", "kept")
+
+
+def judged(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 75, shingle: int = SHINGLE, chunks: int = CHUNKS, width: int = WIDTH, errors: int = ERRORS) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept, text_hash, group_no) for every row of ``docs``.
 
     component_id is the smallest id reachable over links of at least ``percent`` / 100 Jaccard similarity; kept marks that document.
@@ -265,7 +270,7 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 
     Rows are told apart by id and text: a row whose id is that of a row that goes stays if its own text is in no group.  Rows without an id or without words stay.
     """
-    found = written(near_duplicates(docs, id_col, text_col).where("group_no is not null").select(F.col("doc_id").alias("__id"), F.col("text_hash").alias("__t"), "group_no"), "groups")
+    found = written(judged(docs, id_col, text_col).where("group_no is not null").select(F.col("doc_id").alias("__id"), F.col("text_hash").alias("__t"), "group_no"), "groups")
     keeper = F.min(F.struct("__id", "__t")).alias("k")
     keepers = written(found.groupBy("group_no").agg(keeper), "keepers")
     on = (F.col(id_col).cast("long") == F.col("__id")) & (F.hash(F.col(text_col).cast("string")) == F.col("__t"))
