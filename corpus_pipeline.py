@@ -1,85 +1,8 @@
-"""Corpus pipeline over documents: quality, near-duplicates, repeated substrings, source mixing, packing.
-
-Every stage takes (spark, docs, sf_dir) and works on all rows that the stage before it kept; all but the last return the columns of documents.
-"""
-
-from __future__ import annotations
-
-from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
-
-from meshlake.llm import minhash, mixing, packing, paragraphs, quality, tokens
-from meshlake.llm.queries import byte_bpe
-from meshlake.llm.text import written
-
-COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
-
-
-def good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops the documents that the quality ranking rejects."""
-    model = quality.learn(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    return quality.keep_good(docs, model)
-
-
-def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps one document of each group of near-duplicates: the one with the smallest id, and of its repeated rows the first by text.
-    Documents without an id are kept."""
-    found = minhash.near_duplicates(docs)
-    gone = written(found.where(~F.col("kept")).select(F.col("doc_id").alias("gone")).distinct(), "gone")
-    gone = F.broadcast(gone) if gone.count() <= minhash.BROADCAST_IDS else gone
-    rows = docs.join(gone, docs.doc_id == F.col("gone"), "left_anti")
-    twice = written(docs.where("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").select(F.col("doc_id").alias("twice")), "twice")
-    if twice.isEmpty():
-        return rows
-    again = rows.join(twice, rows.doc_id == F.col("twice"), "left_semi")
-    again = again.groupBy("doc_id").agg(F.min(F.struct(*[c for c in rows.columns if c != "doc_id"])).alias("x")).select("doc_id", "x.*").select(*rows.columns)
-    return rows.join(twice, rows.doc_id == F.col("twice"), "left_anti").unionByName(again)
-
-
-def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Cuts repeated paragraphs and passages out of the texts; all documents stay."""
-    rows = paragraphs.dedup_substrings(docs)
-    return rows.withColumn("n_chars", F.when(F.col("removed_words") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars"))).select(*docs.columns)
-
-
-def mixed_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Repeats and leaves out documents, so that sources come near their target weights; a document is taken at most twice."""
-    copies = mixing.mix_sources(docs).where("copies > 0").select(F.col("doc_id").alias("taken_id"), F.col("source").alias("taken_source"), F.col("size").alias("taken_size"), "copies")
-    copies = written(copies, "copies")
-    # A row is known by id, source and size; equal ones (repeated rows) have equal copies or are taken in the same order.
-    once = copies.groupBy("taken_id", "taken_source", "taken_size").agg(F.sort_array(F.collect_list("copies"), asc=False).alias("copies"))
-    words = F.regexp_count(F.coalesce("text", F.lit("")), F.lit(mixing.WORDS)).cast("long")
-    from pyspark.sql import Window as W
-
-    rows = docs.withColumn("taken_size", words).withColumn("nth", F.row_number().over(W.partitionBy("doc_id", "source", "taken_size").orderBy("text")))
-    same = rows.doc_id.eqNullSafe(once.taken_id) & rows.source.eqNullSafe(once.taken_source) & (rows.taken_size == once.taken_size)
-    taken = rows.join(once, same).where(F.col("nth") <= F.size("copies"))
-    return taken.withColumn("copy", F.explode(F.sequence(F.lit(1), F.element_at("copies", F.col("nth"))))).select(*docs.columns)
-
-
-def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token sequences of at most 2048 ids: a row for each piece of a document (a document that is taken twice has two)."""
-    return packing.best_fit_pack(tokens.token_pieces(docs, byte_bpe(), 2048), 2048)
-
-
-STAGES = [
-    ("quality classifier", good_documents),
-    ("MinHash near-dedup", one_of_each_group),
-    ("substring dedup", without_repeats),
-    ("mixing sources to target weights", mixed_sources),
-    ("best-fit packing", packed),
-]
-
-
-def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over documents; each result is written as Parquet to the shared folder and read back as the next one's docs."""
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for k, (_, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
-        if k + 1 < len(STAGES):
-            docs = written(docs, f"stage-{k}")
-    return docs
+"""Corpus pipeline over documents: quality, near-duplicates, repeated substrings, source mixing, packing (meshlake.llm.stages)."""
 
+from meshlake.llm.stages import STAGES, run
 
 #: No stage but mixing can be said in SQL (learned scores, MinHash, tokens); tests hold the stages against brute-force versions.
 ORACLE_SQL = None
+
+__all__ = ["ORACLE_SQL", "STAGES", "run"]
