@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import html_blocks, line_frequency, minhash, mixing, packing, paragraphs, quality, tokens, topk, training_order, warc
+from .text import shared_dir
+from .tokens import byte_bpe
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,13 +18,6 @@ def op10_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(table(spark, sf_dir, "documents"))
 
 
-def byte_bpe() -> str:
-    """The public vocabulary that the contract names; any other is a parameter of the operators."""
-    from meshlake import _tokenizer_assets
-
-    return _tokenizer_assets.path("byte_bpe_50k.json")
-
-
 def op1_warc_derivatives(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = warc.derivatives(warc.responses(table(spark, sf_dir, "pages")))
     return rows.withColumnRenamed("source_id", "page_id").withColumn("block", F.decode("block", "utf-8")).drop("record")
@@ -50,8 +45,12 @@ def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = training_order.sequences(table(spark, sf_dir, "documents"), byte_bpe(), 2048)
-    return training_order.training_order(rows, key=20240607, stride_bytes=4096).select("slot", "shard", "byte_offset", "sequence", "first_doc", "tokens", F.crc32("ids").alias("ids_crc32"), "ids")
+    """The shards are written below the shared folder; the rows are read from them."""
+    stream = training_order.token_stream(training_order.in_file_order(table(spark, sf_dir, "documents")), byte_bpe(), 2048)
+    path = shared_dir(spark, "shards")
+    index = training_order.write_shards(training_order.training_order(stream, 2048, key=20240607), path, 4096, key=20240607)
+    rows = training_order.read_shards(index, path)
+    return rows.select("slot", "shard", "byte_offset", "sequence", "first_doc", "tokens", F.col("crc32").alias("ids_crc32"), "ids")
 
 
 def op7_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:

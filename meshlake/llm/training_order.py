@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import json
 import zlib
+from bisect import bisect_right
 
 import numpy as np
 import pyarrow as pa
@@ -16,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .text import mix, slices, written
+from .text import mix, slices, small_batches, written
 from .tokens import tokenizer, with_end
 
 ROUNDS = 6
@@ -50,86 +51,165 @@ def permuted(i: np.ndarray, n: int, key: int, back: bool = False, rounds: int =
     return x.astype(np.int64)
 
 
-def sequences(docs: DataFrame, vocabulary: str, length: int, id_col: str = "doc_id", text_col: str = "text", end_id: int = 0, group_bytes: int = 1 << 23) -> DataFrame:
-    """(part, number, first_doc, tokens, ids): the ids of all documents (each with the end id after it) run together and cut every ``length`` ids.
+def in_file_order(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(a, b, id, text) of a table read from files: a row is known by its file and its number there, however the files are split."""
+    return docs.select(F.col("_metadata.file_path").alias("a"), F.col("_metadata.row_index").alias("b"), F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
 
-    Documents run together within a part, that is within about ``group_bytes`` of text in the order of the input; a part's last sequence is shorter.  ids are unsigned
-    16-bit numbers, little-endian.  A null text is an empty one; a null id passes through as first_doc.
-    """
 
-    def batches(it):
-        from pyspark import TaskContext
+def in_id_order(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The same for any table: rows are put in the order of id and text (one shuffle), null ids first."""
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
+    rows = rows.withColumn("h", F.xxhash64("text")).repartitionByRange("id", "h").sortWithinPartitions("id", "h", "text")
+    return rows.select(F.lpad(F.spark_partition_id().cast("string"), 9, "0").alias("a"), (F.monotonically_increasing_id() % (1 << 33)).alias("b"), "id", "text")
+
+
+def token_stream(rows: DataFrame, vocabulary: str, length: int, end_id: int = 0, id_bytes: int = 2) -> DataFrame:
+    """(a, b, number, tokens, owners, starts, ids): the ids of all documents (each with the end id after it) run together and cut every ``length`` ids.
 
-        part, group = TaskContext.get().partitionId(), 0
-        rest, rest_doc, number, seen = np.zeros(0, np.uint16), [], 0, 0
+    rows: (a, b, id, text), in which a task holds stretches of successive rows (b counts them within a).  A stretch is named by its first row, and its chunks are numbered
+    from 0; owners are the documents in a chunk and starts the places in it where they begin (0 for one that began before it).  ids are unsigned little-endian numbers of
+    id_bytes; an id that does not fit is an error.  A null text is an empty one, a null id an owner like any other.
+    """
+    small_batches(rows.sparkSession)
+    width = np.dtype(f"<u{id_bytes}")
+    names = ["a", "b", "number", "tokens", "owners", "starts", "ids"]
 
-        def flush(ids, docs_, last):
-            nonlocal number
-            n = -(-len(ids) // length) if last else len(ids) // length
-            rows = [(ids[k * length : (k + 1) * length], docs_[k * length]) for k in range(n)]
+    def batches(it):
+        file, after, first, number = None, -1, 0, 0
+        rest, begins, owners = np.zeros(0, width), np.zeros(0, np.int64), pa.array([], pa.int64())
+
+        def cut(last: bool):
+            nonlocal rest, begins, owners, number
+            n = -(-len(rest) // length) if last else len(rest) // length
+            if not n:
+                return None
+            lo = np.arange(n) * length
+            i, j = np.searchsorted(begins, lo, side="right") - 1, np.searchsorted(begins, lo + length)
+            count = j - i
+            to = np.append(0, np.cumsum(count))
+            take = np.arange(to[-1]) + np.repeat(i - to[:-1], count)
+            raw = memoryview(rest.tobytes())
+            size = length * id_bytes
+            tokens = np.minimum(length, len(rest) - lo)
             out = pa.RecordBatch.from_arrays(
-                [pa.array([(part << 24) + group] * n, pa.int64()), pa.array(range(number, number + n), pa.int32()), pa.array([d for _, d in rows], pa.int64()), pa.array([len(x) for x, _ in rows], pa.int32()), pa.array([x.tobytes() for x, _ in rows], pa.binary())],
-                ["part", "number", "first_doc", "tokens", "ids"],
-            )
+                [
+                    pa.array([file] * n, pa.string()), pa.array([first] * n, pa.int64()), pa.array(np.arange(number, number + n)), pa.array(tokens, pa.int32()),
+                    pa.ListArray.from_arrays(pa.array(to, pa.int32()), owners.take(pa.array(take))), pa.ListArray.from_arrays(pa.array(to, pa.int32()), pa.array(np.maximum(begins[take] - np.repeat(lo, count), 0), pa.int32())),
+                    pa.array([raw[k * size : (k + 1) * size] for k in range(n)], pa.binary()),
+                ], names,
+            )
             number += n
-            return out, ids[n * length :], docs_[n * length :]
+            keep = max(0, int(np.searchsorted(begins, n * length, side="right")) - 1)
+            rest, begins, owners = rest[n * length :], begins[keep:] - n * length, owners.slice(keep)
+            return out
 
-        rest_doc = np.zeros(0, object)
         for batch in it:
-            for rows, data, offsets in slices(batch, "text"):
+            for part, data, offsets in slices(batch, "text"):
                 ids, to = with_end(*tokenizer(vocabulary, added=True).encode(data, offsets), end_id)
-                names = np.array(rows.column(0).to_pylist(), object)
-                ids = np.concatenate([rest, ids.astype("<u2")])
-                owner = np.concatenate([rest_doc, np.repeat(names, np.diff(to))])
-                seen += len(data)
-                out, rest, rest_doc = flush(ids, owner, seen >= group_bytes)
-                yield out
-                if seen >= group_bytes:
-                    group, number, seen = group + 1, 0, 0
-        out, rest, rest_doc = flush(rest, rest_doc, True)
-        yield out
-
-    return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(batches, "part long, number int, first_doc long, tokens int, ids binary")
+                if len(ids) and int(ids.max()) > np.iinfo(width).max:
+                    raise ValueError(f"id {int(ids.max())} does not fit {id_bytes} bytes")
+                ids = ids.astype(width)
+                a, b = part.column(0).to_pylist(), part.column(1).to_numpy(zero_copy_only=False)
+                # Stretches end where the file changes or rows do not follow one another.
+                turns = np.flatnonzero([x != y for x, y in zip(a, [file, *a[:-1]], strict=True)] | (b != np.append(after, b[:-1]) + 1))
+                for s, e in zip([0, *turns], [*turns, len(a)], strict=True):
+                    if s in turns:
+                        if (out := cut(True)) is not None:
+                            yield out
+                        rest, begins, owners = rest[:0], begins[:0], owners.slice(0, 0)
+                        file, first, number = a[s], int(b[s]), 0
+                    if s < e:
+                        begins = np.concatenate([begins, to[s:e] - to[s] + len(rest)])
+                        rest = np.concatenate([rest, ids[to[s] : to[e]]])
+                        owners = pa.concat_arrays([owners, part.column(2).slice(s, e - s)])
+                after = int(b[-1])
+                if (out := cut(False)) is not None:
+                    yield out
+        if (out := cut(True)) is not None:
+            yield out
+
+    return rows.select("a", "b", "id", "text").mapInArrow(batches, "a string, b long, number long, tokens int, owners array<long>, starts array<int>, ids binary")
+
+
+def _joined(rows: DataFrame, n: int, key: int, stride_bytes: int, shard_slots: int, id_bytes: int) -> DataFrame:
+    """Sequences from their pieces, which come in the order of slot and place."""
+    names = ["slot", "shard", "byte_offset", "sequence", "first_doc", "tokens", "ids"]
 
+    def batches(it):
+        held: tuple | None = None
 
-def training_order(rows: DataFrame, key: int, stride_bytes: int, shard_slots: int = SHARD_SLOTS, id_cols: tuple[str, ...] = ("part", "number")) -> DataFrame:
-    """``rows`` (with a binary column ids) with sequence, slot, shard and byte_offset, sorted by slot within range partitions: one partition holds whole shards.
+        def done(items):
+            slot = np.array([x[0] for x in items], np.int64)
+            columns = [slot, slot // shard_slots, slot % shard_slots * stride_bytes, permuted(slot, n, key, back=True)]
+            ids = [b"".join(x[2]) for x in items]
+            return pa.RecordBatch.from_arrays([*map(pa.array, columns), pa.array([x[1] for x in items], pa.int64()), pa.array([len(x) // id_bytes for x in ids], pa.int32()), pa.array(ids, pa.binary())], names)
 
-    Sequence numbers are dense: rows of a part are counted, and a part starts where those before it end.  id_cols name a row; the last counts rows within the
-    others from 0.  ids longer than the stride are an error; shorter ones are padded with zeros when written.  An empty table gives an empty result.
+        for batch in it:
+            out = []
+            for slot, owner, tokens, ids in zip(*(batch.column(k).to_pylist() for k in (0, 2, 3, 4)), strict=True):
+                data = pa.decompress(ids, tokens * id_bytes, codec="zstd", asbytes=True)
+                if held and held[0] == slot:
+                    held[2].append(data)
+                else:
+                    if held:
+                        out.append(held)
+                    held = slot, owner, [data]
+            if out:
+                yield done(out)
+        if held:
+            yield done([held])
+
+    return rows.mapInArrow(batches, "slot long, shard long, byte_offset long, sequence long, first_doc long, tokens int, ids binary")
+
+
+def training_order(stream: DataFrame, length: int, key: int, stride_bytes: int | None = None, shard_slots: int = SHARD_SLOTS, id_bytes: int = 2) -> DataFrame:
+    """(slot, shard, byte_offset, sequence, first_doc, tokens, ids), sorted by slot; a partition holds one shard, a range of slots.
+
+    stream: chunks of token_stream().  All stretches are one stream in the order of their names, cut every ``length`` ids whatever the tasks were: the sequence that a
+    stretch ends in is joined with the start of the next.  Only the very last sequence is shorter.  Sequence numbers go to slots by the permutation of ``key``.  A length
+    that does not fit the stride is an error.  An empty table gives an empty result.
     """
-    rows = written(rows, "sequences")
-    # One row a part; a part is megabytes of text, so a terabyte has about a hundred thousand.
-    parts = rows.groupBy(*id_cols[:-1]).count().orderBy(*id_cols[:-1]).toArrow()
-    counts = parts.column("count").to_numpy()
-    n = int(counts.sum())
-    first = np.cumsum(counts) - counts
-    part = parts.column(0).to_numpy()
-    names = rows.columns
-    at, number = names.index(id_cols[0]), names.index(id_cols[-1])
-    size = names.index("ids")
+    stride_bytes = stride_bytes or length * id_bytes
+    if length * id_bytes > stride_bytes:
+        raise ValueError(f"{length} ids of {id_bytes} bytes do not fit a stride of {stride_bytes}")
+    small_batches(stream.sparkSession, 500)
+    stream = written(stream, "stream", "zstd", 9, 1 << 23)
+    # One row a stretch, which is a split of a file: a hundred terabytes have about a million.
+    runs = stream.groupBy("a", "b").agg(F.sum("tokens").alias("n")).orderBy("a", "b").toArrow()
+    total = runs.column("n").to_numpy().astype(np.int64)
+    before = dict(zip(zip(runs.column("a").to_pylist(), runs.column("b").to_pylist(), strict=True), (np.cumsum(total) - total).tolist(), strict=True))
+    n = -(-int(total.sum()) // length)
+    names = ["slot", "at", "owner", "tokens", "ids"]
 
     def batches(it):
         for batch in it:
-            seq = first[np.searchsorted(part, batch.column(at).to_numpy(zero_copy_only=False))] + batch.column(number).to_numpy(zero_copy_only=False)
-            slot = permuted(seq, n, key)
-            for x in batch.column(size):
-                if x.is_valid and len(x.as_buffer()) > stride_bytes:
-                    raise ValueError(f"a sequence of {len(x.as_buffer())} bytes does not fit a stride of {stride_bytes}")
-            yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(c) for c in (seq, slot, slot // shard_slots, slot % shard_slots * stride_bytes))], [*names, "sequence", "slot", "shard", "byte_offset"])
-
-    schema = T.StructType(list(rows.schema))
-    for c in ("sequence", "slot", "shard", "byte_offset"):
-        schema = schema.add(c, "long")
+            out = []
+            for a, b, number, tokens, owners, starts, ids in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                at = before[a, b] + number * length
+                border = -at % length
+                for lo, hi in ((0, min(border, tokens)), (border, tokens)):
+                    if lo < hi:
+                        owner = owners[bisect_right(starts, lo) - 1] if (at + lo) % length == 0 else None
+                        out.append(((at + lo) // length, owner, (at + lo) % length, hi - lo, pa.compress(ids[lo * id_bytes : hi * id_bytes], codec="zstd", asbytes=True)))
+            if out:
+                sequence, owner, at, tokens, ids = zip(*out, strict=True)
+                slot = permuted(np.array(sequence, np.int64), n, key)
+                yield pa.RecordBatch.from_arrays([pa.array(slot), pa.array(at, pa.int32()), pa.array(owner, pa.int64()), pa.array(tokens, pa.int32()), pa.array(ids, pa.binary())], names)
+
+    # Only the slot, the place in it and the packed ids are shuffled; the rest follows from the slot.
+    pieces = stream.mapInArrow(batches, "slot long, at int, owner long, tokens int, ids binary")
     shards = max(1, -(-n // shard_slots))
-    return rows.mapInArrow(batches, schema).repartitionByRange(shards, "shard").sortWithinPartitions("slot")
+    shard = F.call_function("div", F.col("slot"), F.lit(shard_slots).cast("long")).cast("int")
+    return _joined(pieces.repartitionById(shards, shard).sortWithinPartitions("slot", "at"), n, key, stride_bytes, shard_slots, id_bytes)
 
 
-def write_shards(ordered: DataFrame, path: str, stride_bytes: int, key: int, shard_slots: int = SHARD_SLOTS) -> dict:
-    """Writes one file a shard below ``path`` (a URI of any store that Arrow's filesystems reach) and manifest.json, and returns the manifest.
+def write_shards(ordered: DataFrame, path: str, stride_bytes: int, key: int, shard_slots: int = SHARD_SLOTS) -> DataFrame:
+    """Writes one file a shard below ``path`` (a URI of any store that Arrow's filesystems reach), index/ (Parquet) and manifest.json, and returns the index:
+    (slot, shard, byte_offset, sequence, first_doc, tokens, bytes, crc32).
 
     A shard is written under a name of its task attempt and renamed when it is whole; retries and speculative copies write the same bytes.
     """
+    spark = ordered.sparkSession
 
     def batches(it):
         from pyarrow import fs
@@ -138,36 +218,66 @@ def write_shards(ordered: DataFrame, path: str, stride_bytes: int, key: int, sha
 
         store, base = fs.FileSystem.from_uri(path)
         store.create_dir(base, recursive=True)
-        attempt, out, shard, state, done = TaskContext.get().taskAttemptId(), None, None, [0, 0], []
+        attempt, out, shard = TaskContext.get().taskAttemptId(), None, None
 
         def close():
             if out is not None:
                 out.close()
                 store.move(f"{base}/shard-{shard:08d}.{attempt}.part", f"{base}/shard-{shard:08d}.bin")
-                done.append((shard, *state))
 
         for batch in it:
-            for s, ids in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            sizes, sums = [], []
+            for s, ids in zip(batch.column(1).to_pylist(), batch.column(6).to_pylist(), strict=True):
                 if s != shard:
                     close()
-                    shard, state = s, [0, 0]
+                    shard = s
                     out = store.open_output_stream(f"{base}/shard-{s:08d}.{attempt}.part", compression=None)
-                padded = (ids or b"").ljust(stride_bytes, b"\0")
-                out.write(padded)
-                state = [state[0] + 1, zlib.crc32(padded, state[1])]
+                if len(ids) > stride_bytes:
+                    raise ValueError(f"a sequence of {len(ids)} bytes does not fit a stride of {stride_bytes}")
+                out.write(ids.ljust(stride_bytes, b"\0"))
+                sizes.append(len(ids))
+                sums.append(zlib.crc32(ids))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:6], pa.array(sizes, pa.int32()), pa.array(sums, pa.int64())], [*batch.schema.names[:6], "bytes", "crc32"])
         close()
-        a, b, c = zip(*done, strict=True) if done else ((), (), ())
-        yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(c, pa.int64())], ["shard", "slots", "crc32"])
 
     from pyarrow import fs
 
-    rows = ordered.select("shard", "ids").mapInArrow(batches, "shard long, slots long, crc32 long").collect()  # one row a shard
-    manifest = {"stride_bytes": stride_bytes, "shard_slots": shard_slots, "key": key, "slots": sum(r.slots for r in rows), "shards": {str(r.shard): {"slots": r.slots, "crc32": r.crc32} for r in sorted(rows)}}
+    rows = ordered.select("slot", "shard", "byte_offset", "sequence", "first_doc", "tokens", "ids")
+    schema = "slot long, shard long, byte_offset long, sequence long, first_doc long, tokens int, bytes int, crc32 long"
+    rows.mapInArrow(batches, schema).write.mode("overwrite").parquet(f"{path}/index")
+    index = spark.read.schema(schema).parquet(f"{path}/index")
+    slots = index.count()
+    manifest = {"stride_bytes": stride_bytes, "shard_slots": shard_slots, "key": key, "slots": slots, "shards": -(-slots // shard_slots)}
     store, base = fs.FileSystem.from_uri(path)
     store.create_dir(base, recursive=True)
     with store.open_output_stream(f"{base}/manifest.json", compression=None) as out:
         out.write(json.dumps(manifest).encode())
-    return manifest
+    return index
+
+
+def read_shards(index: DataFrame, path: str) -> DataFrame:
+    """``index`` with ids, read from the shards (each task reads its slots in order) and held against their checksums: a damaged or missing slot is an error."""
+
+    def batches(it):
+        from pyarrow import fs
+
+        store, base = fs.FileSystem.from_uri(path)
+        shard, file = None, None
+        for batch in it:
+            ids = []
+            for slot, s, at, size, crc in zip(*(batch.column(k).to_pylist() for k in (0, 1, 2, 6, 7)), strict=True):
+                if s != shard:
+                    if file is not None:
+                        file.close()
+                    shard, file = s, store.open_input_file(f"{base}/shard-{s:08d}.bin")
+                file.seek(at)
+                ids.append(file.read(size))
+                if zlib.crc32(ids[-1]) != crc:
+                    raise ValueError(f"slot {slot} is damaged")
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(ids, pa.binary())], [*batch.schema.names, "ids"])
+
+    rows = index.select("slot", "shard", "byte_offset", "sequence", "first_doc", "tokens", "bytes", "crc32")
+    return rows.mapInArrow(batches, T.StructType(list(rows.schema)).add("ids", "binary"))
 
 
 def read_slots(path: str, start: int = 0, stop: int | None = None, block: int = 256):

@@ -89,6 +89,55 @@ def test_packing_of_edges(edge):
     assert packing.best_fit_pack(tokens.token_pieces(edge.limit(0), queries.byte_bpe(), 64), 64).count() == 0
 
 
+def test_packing_of_the_table_by_plain_rules(spark):
+    """Every piece by the tokenizer itself, sequences gapless and within 2048, and no more of them than first-fit decreasing takes."""
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(queries.byte_bpe())
+    want, lengths = {}, []
+    for r in spark.read.parquet(f"{SF}/documents.parquet").collect():
+        ids = [*t.encode(r.text or "", add_special_tokens=False).ids, 0]
+        head = (len(ids) - 1) % 2048 + 1
+        for k, (a, b) in enumerate(zip([0, *range(head, len(ids), 2048)], [*range(head, len(ids) + 1, 2048)], strict=True)):
+            want[r.doc_id, k] = a, b - a, zlib.crc32(np.array(ids[a:b], "<u4").tobytes())
+            lengths.append(b - a)
+    got = queries.op2_best_fit_packing(spark, SF).collect()
+    assert {(r.doc_id, r.piece): (r.start, r.length, r.ids_crc32) for r in got} == want and len(got) == len(want)
+    bins = {}
+    for r in got:
+        bins.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    for items in bins.values():
+        items.sort()
+        assert items[0][0] == 0 and all(a + n == b for (a, n), (b, _) in zip(items, items[1:], strict=False)) and sum(n for _, n in items) <= 2048
+    gaps = []
+    for n in sorted(lengths, reverse=True):
+        i = next((i for i, g in enumerate(gaps) if g >= n), None)
+        if i is None:
+            gaps.append(2048 - n)
+        else:
+            gaps[i] -= n
+    assert -(-sum(lengths) // 2048) <= len(bins) <= len(gaps)
+
+
+def test_derivatives_of_the_pages_by_plain_rules(spark):
+    from html import unescape
+    from urllib.parse import urljoin
+
+    pages = {r.page_id: r for r in spark.read.parquet(f"{SF}/pages.parquet").collect()}
+    rows = queries.op1_warc_derivatives(spark, SF).collect()
+    assert len(rows) == 2 * len(pages)
+    for r in rows:
+        page = pages[r.page_id]
+        assert r.target_uri == page.url and r.payload_digest == warc.digest(page.html.encode()) and r.block_digest == warc.digest(r.block.encode()) and r.content_length == len(r.block.encode())
+        if r.record_type == "conversion":
+            body = re.sub(r"(?s)<!--.*?-->|<(script|style|title)\b.*?</\1>", "", page.html)
+            lines = (" ".join(unescape(re.sub(r"<[^>]*>", "", x.replace("<br>", " "))).split()) for x in re.split(r"</?(?!/?(?:b|br|a|i|em|strong|span)\b)[a-zA-Z!][^>]*>", body))
+            assert r.block == "\n".join(x for x in lines if x)
+        else:
+            links = [line.partition(": ")[2] for line in r.block.split("\r\n") if line.startswith("outlink: ")]
+            assert links == [urljoin(page.url, unescape(x)) for x in re.findall(r'<a href="([^"]*)"', page.html)]
+
+
 def test_tokens_equal_the_tokenizer():
     from tokenizers import Tokenizer
 
@@ -113,7 +162,7 @@ def test_added_tokens_are_those_of_the_tokenizer_as_loaded(spark):
     rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = {r.doc_id: np.frombuffer(r.ids, "<u4").tolist() for r in tokens.token_pieces(rows, queries.byte_bpe(), 1 << 20, end_id=7, with_ids=True).collect()}
     assert got == {i: [*x, 7] for i, x in want.items()}
-    flat = Counter(x for r in training_order.sequences(rows, queries.byte_bpe(), 64).collect() for x in np.frombuffer(r.ids, "<u2").tolist())
+    flat = Counter(x for r in training_order.token_stream(training_order.in_id_order(rows), queries.byte_bpe(), 64).collect() for x in np.frombuffer(r.ids, "<u2").tolist())
     assert flat[50256] == sum(x.count(50256) for x in want.values())
 
 
@@ -134,8 +183,31 @@ def test_mixing(spark, edge):
         own = [r for r in rows if r.source == source]
         assert target <= 2 * own[0].source_size and abs(sum(r.taken for r in own) - target) <= max(r.size for r in own) / 2
     assert mixing.mix_sources(edge.limit(0)).count() == 0
-    weighted = mixing.mix_sources(edge, priority=F.col("doc_id") * 1.0).collect()
-    assert len(weighted) == len(ROWS) and all(r.copies <= 2 for r in weighted)
+    for levels in (lambda n: F.lit(1), lambda n: n % 7 + 1):
+        weighted = mixing.mix_sources(spark.read.parquet(f"{SF}/documents.parquet"), priority=levels).collect()
+        assert len(weighted) == 200 and all(r.copies <= 2 for r in weighted)
+        for source in {r.source for r in weighted}:
+            own = [r for r in weighted if r.source == source]
+            assert abs(sum(r.taken for r in own) - own[0].target) <= max(r.size for r in own) / 2
+
+
+def test_mixing_prefers_what_has_priority(spark):
+    """Sizes of equal counts and priorities 1, 2 and 3, and a target under the sources' own sizes: inclusion goes with priority."""
+    rows = [(i, " ".join(["w"] * (50, 500, 2000)[i % 3]), "abc"[i // 3 % 3]) for i in range(5400)]
+    got = mixing.mix_sources(spark.createDataFrame(rows, "doc_id long, text string, source string"), share=(1, 2)).collect()
+    for source in "abc":
+        own = [r for r in got if r.source == source]
+        assert abs(sum(r.taken for r in own) - own[0].target) <= 1000  # half of the largest
+        mean = [np.mean([r.copies for r in own if r.size == n]) for n in (50, 500, 2000)]
+        level = next(x for x in (k / 1000 for k in range(3000)) if sum(600 * n * min(2, x * v) for n, v in ((50, 1), (500, 2), (2000, 3))) >= own[0].target)
+        assert all(abs(m - min(2, level * v)) < 0.08 for m, v in zip(mean, (1, 2, 3), strict=True)), (mean, level)
+
+
+def test_mixing_many_rows_without_ids(spark):
+    """100,000 rows without an id, a third of them equal, and repeats of one id: no bucket holds them all, and the copies are those of the plain rule."""
+    rows = spark.range(100_000).select(F.when(F.col("id") % 3 == 0, 7).alias("doc_id"), F.when(F.col("id") % 3 == 1, "one and the same").otherwise(F.concat_ws(" ", F.lit("words of"), F.col("id"))).alias("text"), F.element_at(F.array(F.lit("a"), F.lit("b"), F.lit(None)), (F.col("id") % 9 / 3).cast("int") + 1).alias("source"))
+    got = mixing.mix_sources(rows).groupBy("source", "target").agg(F.count("*").alias("n"), F.sum("taken").alias("taken"), F.max("copies").alias("most"), F.max("size").alias("size")).collect()
+    assert sum(r.n for r in got) == 100_000 and all(abs(r.taken - r.target) <= r["size"] and r.most <= 2 for r in got)
 
 
 def test_quality(spark, edge):
@@ -280,6 +352,33 @@ def test_warc(spark, tmp_path):
     assert warc.derivatives(warc.responses(df.limit(0))).count() == 0
 
 
+def test_responses_are_read_from_archives(spark, tmp_path):
+    import gzip
+
+    page = PAGE.encode()
+    chunked = b"HTTP/1.1 200 OK\r\nTransfer-Encoding: chunked\r\nContent-Encoding: gzip\r\n\r\n"
+    packed = gzip.compress(page)
+    chunked += b"".join(b"%x\r\n%s\r\n" % (len(packed[i : i + 100]), packed[i : i + 100]) for i in range(0, len(packed), 100)) + b"0\r\n\r\n"
+    plain = b"HTTP/1.1 404 Not Found\r\nContent-Type: text/html\r\nServer: s\r\n\r\n<title>no</title><p>not here"
+
+    def record(kind, n, block):
+        return f"WARC/1.1\r\nWARC-Type: {kind}\r\nWARC-Record-ID: <urn:uuid:{n}>\r\nWARC-Target-URI: http://h/{n}\r\nWARC-Date: 2024-05-0{n}T00:00:00Z\r\nContent-Length: {len(block)}\r\n\r\n".encode() + block + b"\r\n\r\n"
+
+    parts = [record("warcinfo", 1, b"x"), record("response", 2, chunked), record("request", 3, b"GET /"), record("response", 4, plain)]
+    (tmp_path / "a.warc").write_bytes(b"".join(parts))
+    (tmp_path / "b.warc.gz").write_bytes(b"".join(gzip.compress(p) for p in parts))
+    for name in ("a.warc", "b.warc.gz"):
+        got = {r.record_id: r for r in warc.read_responses(spark, [f"file://{tmp_path}/{name}"]).collect()}
+        assert set(got) == {"<urn:uuid:2>", "<urn:uuid:4>"} and bytes(got["<urn:uuid:2>"].payload) == page and got["<urn:uuid:4>"].date == "2024-05-04T00:00:00Z"
+    both = warc.read_responses(spark, [f"file://{tmp_path}/a.warc", f"file://{tmp_path}/b.warc.gz"])
+    made = warc.derivatives(both).where("refers_to = '<urn:uuid:4>' and record_type = 'metadata'").collect()
+    assert len(made) == 2 and "http-status-line: HTTP/1.1 404 Not Found\r\nhttp-header-content-type: text/html\r\nhttp-header-server: s\r\ntitle: no\r\n" in bytes(made[0].block).decode()
+    assert warc.read_responses(spark, []).count() == 0
+    (tmp_path / "c.warc").write_bytes(parts[1][:-40])
+    with pytest.raises(Exception, match="shorter"):
+        warc.read_responses(spark, [f"file://{tmp_path}/c.warc"]).count()
+
+
 def test_top_k(spark):
     rng = np.random.default_rng(8)
     rows = [(i, [float(x) for x in np.round(rng.normal(size=6), 1)]) for i in range(300)] + [(300 + i, [0.5] * 6) for i in range(40)]
@@ -306,16 +405,53 @@ def test_permutation_and_shards(spark, tmp_path, edge):
         slots = training_order.permuted(np.arange(n), n, 99)
         assert sorted(slots.tolist()) == list(range(n)) and (training_order.permuted(slots, n, 99, back=True) == np.arange(n)).all()
     assert (training_order.permuted(np.arange(1000), 1000, 1) != training_order.permuted(np.arange(1000), 1000, 2)).any()
-    rows = training_order.sequences(edge, queries.byte_bpe(), 32).cache()
-    ordered = training_order.training_order(rows, 5, 64, shard_slots=7)
-    m = training_order.write_shards(ordered, f"file://{tmp_path}/s", 64, 5, 7)
+    rows = training_order.token_stream(training_order.in_id_order(edge), queries.byte_bpe(), 32)
+    ordered = training_order.training_order(rows, 32, 5, 64, shard_slots=7).cache()
+    index = training_order.write_shards(ordered, f"file://{tmp_path}/s", 64, 5, 7)
     want = {r.slot: bytes(r.ids).ljust(64, b"\0") for r in ordered.collect()}
-    assert m["slots"] == rows.count() and dict(training_order.read_slots(f"file://{tmp_path}/s")) == want
+    assert index.count() == len(want) and dict(training_order.read_slots(f"file://{tmp_path}/s")) == want
     assert [s for s, _ in training_order.read_slots(f"file://{tmp_path}/s", 5, 20)] == list(range(5, 20))
-    flat = [x for r in rows.orderBy("part", "number").collect() for x in np.frombuffer(r.ids, "<u2").tolist()]
+    back = training_order.read_shards(index, f"file://{tmp_path}/s").collect()
+    assert {r.slot: bytes(r.ids) for r in back} == {r.slot: bytes(r.ids) for r in ordered.collect()} and all(r.byte_offset == r.slot % 7 * 64 and r.shard == r.slot // 7 for r in back)
+    flat = [x for r in ordered.orderBy("sequence").collect() for x in np.frombuffer(r.ids, "<u2").tolist()]
     each = tokens.token_pieces(edge, queries.byte_bpe(), 1 << 20, with_ids=True).collect()
-    assert Counter(flat) == Counter(x for r in each for x in np.frombuffer(r.ids, "<u4").tolist())
-    assert training_order.training_order(training_order.sequences(edge.limit(0), queries.byte_bpe(), 32), 5, 64).count() == 0
+    each.sort(key=lambda r: (r.doc_id is not None, r.doc_id))
+    assert flat == [x for r in each for x in np.frombuffer(r.ids, "<u4").tolist()] and [r.tokens for r in ordered.orderBy("sequence").collect()][:-1] == [32] * (len(want) - 1)
+    starts = np.cumsum([0] + [r.length for r in each])
+    owner = lambda at: each[int(np.searchsorted(starts, at, side="right")) - 1].doc_id
+    assert all(r.first_doc == owner(32 * r.sequence) for r in ordered.collect())
+    with open(f"{tmp_path}/s/shard-00000000.bin", "r+b") as f:
+        f.write(b"\xff\xff")
+    with pytest.raises(Exception, match="damaged"):
+        training_order.read_shards(index, f"file://{tmp_path}/s").collect()
+    with pytest.raises(ValueError, match="stride"):
+        training_order.training_order(rows, 32, 5, 63)
+    with pytest.raises(Exception, match="does not fit 1 bytes"):
+        training_order.token_stream(training_order.in_id_order(edge), queries.byte_bpe(), 32, id_bytes=1).count()
+    empty = training_order.training_order(training_order.token_stream(training_order.in_id_order(edge.limit(0)), queries.byte_bpe(), 32), 32, 5, 64)
+    assert training_order.write_shards(empty, f"file://{tmp_path}/e", 64, 5).count() == 0 and [*training_order.read_slots(f"file://{tmp_path}/e")] == []
+
+
+def test_training_order_is_that_of_the_files_however_they_are_split(spark, tmp_path):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    docs.repartition(3).write.option("parquet.block.size", 8192).option("parquet.page.row.count.limit", 5).parquet(f"{tmp_path}/d")
+    table = spark.read.parquet(f"{tmp_path}/d")
+    made, tasks = [], []
+    for settings in ({"spark.sql.files.minPartitionNum": "1"}, {"spark.sql.files.maxPartitionBytes": "16k", "spark.sql.files.openCostInBytes": "1"}):
+        for k, v in settings.items():
+            spark.conf.set(k, v)
+        stream = training_order.token_stream(training_order.in_file_order(spark.read.parquet(f"{tmp_path}/d")), queries.byte_bpe(), 256)
+        tasks.append(stream.rdd.getNumPartitions())
+        made.append(training_order.training_order(stream, 256, 3).orderBy("sequence").collect())
+        for k in settings:
+            spark.conf.unset(k)
+    one = made[0]
+    assert tasks[0] < tasks[1] and made[0] == made[1]
+    rows = table.select("_metadata.file_path", "_metadata.row_index", "doc_id", "text").orderBy("file_path", "row_index").collect()
+    data, offsets = text.buffers(pa.array([r.text for r in rows]))
+    ids, to = tokens.with_end(*tokens.tokenizer(queries.byte_bpe(), added=True).encode(data, offsets), 0)
+    assert np.array_equal(np.concatenate([np.frombuffer(r.ids, "<u2") for r in one]), ids)
+    assert all(r.first_doc == rows[int(np.searchsorted(to, 256 * r.sequence, side="right")) - 1].doc_id for r in one)
 
 
 def words(rng, n):
@@ -331,7 +467,7 @@ def test_substrings(spark, edge):
     rows += [(10, f"{words(rng, 45)}\n{para}\nend"), (11, f"{' '.join(near)}\n{words(rng, 45)}")] + [(20 + i, words(rng, 200)) for i in range(5)]
     got = {r.doc_id: r for r in paragraphs.dedup_substrings(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert all(got[i].removed_words == 0 and got[i].text == t for i, t in rows if i in (0, 10) or i >= 20)
-    assert all(25 <= got[i].removed_words <= 55 and passage not in got[i].text for i in range(1, 6))
+    assert all(got[i].removed_words == 55 and passage not in got[i].text for i in range(1, 6))
     assert "changed" not in got[11].text and got[11].removed_words == 80
     for i, t in rows:
         raw, s = t.encode(), got[i].removed_spans
@@ -363,10 +499,63 @@ def test_passages_go_from_end_to_end(spark):
 
 def test_winnowing_meets_every_window():
     rng = np.random.default_rng(1)
-    for n in (1, 5, 16, 17, 200):
-        h = rng.integers(0, 50, n).astype(np.uint64)
-        at = set(paragraphs.winnowed(h, 16).tolist())
-        assert all(at & set(range(i, i + 16)) for i in range(max(1, n - 15)))
+    for width in (1, 4, 16, 64):
+        for sizes in ((1,), (5, 0, 16, 17), (200,), (3, 64, 65, 0, 150)):
+            to = np.append(0, np.cumsum(sizes))
+            h = rng.integers(0, 50, to[-1]).astype(np.uint64) << np.uint64(40)
+            at = text.least_of(h, to, width)
+            assert (np.diff(at) > 0).all()
+            for a, b in zip(to[:-1], to[1:], strict=True):
+                own = set(at[(at >= a) & (at < b)].tolist())
+                assert all(any(x in own and h[x] == h[i : min(i + width, b)].min() for x in range(i, min(i + width, b))) for i in range(a, max(a + (b > a), b - width + 1)))
+                assert all(any(h[x] == h[max(a, i) : min(b, i + width)].min() for i in range(max(a, x - width + 1), x + 1)) for x in own)
+
+
+def test_set_hashes_and_lines():
+    rng = np.random.default_rng(3)
+    values, to = rng.integers(0, 9, 60).astype(np.uint64), np.array([0, 0, 7, 7, 30, 60])
+    n, h1, h2 = text.set_hashes(values, to)
+    assert n.tolist() == [len(set(values[a:b].tolist())) for a, b in zip(to[:-1], to[1:], strict=True)]
+    again = text.set_hashes(np.concatenate([values[::-1], values]), np.array([0, 60, 120]))
+    assert all(x[0] == x[1] for x in again) and h1[0] == h2[0] == 0
+    texts = ["", "a b\n\nc\n", "\n", "x", "", "p q\nr"]
+    data, offsets = text.buffers(pa.array(texts))
+    w = text.Words(data, offsets)
+    lines = paragraphs.Lines(w)
+    got = {}
+    for k, (d, i) in enumerate(zip(lines.doc.tolist(), lines.number.tolist(), strict=True)):
+        got[d, i] = [w.data[s:e].tobytes().decode() for s, e in zip(w.starts[lines.first[k] : lines.first[k + 1]], w.ends[lines.first[k] : lines.first[k + 1]], strict=True)]
+    want = {(d, i): line.split() for d, t in enumerate(texts) for i, line in enumerate(t.split("\n"))}
+    assert {k: v for k, v in got.items() if v} == {k: v for k, v in want.items() if v}
+
+
+def test_large_ids_many_lines_and_repeated_ids(spark):
+    """Against brute force: lines and passages, with ids to 2^62, lines beyond 2^20, rows that share an id, rows without one."""
+    rng = random.Random(44)
+    a, b, c, d = (words(rng, 30) for _ in range(4))
+    near = c.split()
+    near[1] = "other"
+    rows = [(2**62, f"{a}\n{words(rng, 25)}"), (2**62 + 5, f"x\n{a}"), (2**45 + 6, f"{b}\ny z"), (6, f"q\n{b}\nr"), (7, "n\n" * (1 << 20) + f"{c}\nlast"), (8, f"{' '.join(near)}\nz"), (None, a), (None, b)]
+    rows += [(9, f"{d} end"), (9, f"start {d}"), (9, f"start {d}"), (9, "nothing of it"), (-5, f"{words(rng, 40)}"), (10, None)]
+    got = Counter((r.doc_id, r.text, r.removed_words) for r in paragraphs.dedup_substrings(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    gone = {1: "x\n", 2: "y z", 5: "z"}
+    want = Counter()
+    for i, (k, t) in enumerate(rows):
+        want[k, gone.get(i, t), 30 if i in gone else 0] += 1
+    shared = [x for x in got if x[0] == 9]
+    assert {x: n for x, n in got.items() if x[0] != 9} == {x: n for x, n in want.items() if x[0] != 9}
+    # Of the two texts of id 9 one keeps the passage; equal rows are cut alike.
+    assert sum(got[x] for x in shared) == 4 and sorted({d in x[1] for x in shared if "nothing" not in x[1]}) == [False, True] and (9, "nothing of it", 0) in shared
+
+
+def test_a_passage_of_a_removed_line_is_kept_once(spark):
+    """Document 2's first line goes as a near copy; what only it and document 3 have stays in document 3."""
+    rng = random.Random(45)
+    line = words(rng, 200).split()
+    own = words(rng, 24)
+    rows = [(1, " ".join(line)), (2, f"{' '.join(line[:100])} {own} {' '.join(line[100:])}\n{words(rng, 9)}"), (3, f"{words(rng, 30)} {own} {words(rng, 30)}")]
+    got = {r.doc_id: r for r in paragraphs.dedup_substrings(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got[1].removed_words == got[3].removed_words == 0 and got[2].removed_words == 224
 
 
 @pytest.mark.parametrize("name", ["op5_source_mixing", "op7_line_frequency", "op9_exact_top_k"])
@@ -396,15 +585,27 @@ def test_pipeline(spark):
     assert {r.doc_id: r["count"] for r in mixed.groupBy("doc_id").count().collect()} == want
     packed = corpus_pipeline.STAGES[4][1](spark, mixed, SF).collect()
     assert len({(r.sequence_id, r.offset) for r in packed}) == len(packed)
-    twice = docs.limit(5).unionAll(docs.limit(5)).withColumn("text", F.when(F.col("doc_id") > 2, F.col("text")))
-    assert corpus_pipeline.STAGES[1][1](spark, twice, SF).count() <= 5
+
+
+def test_near_duplicate_stage_keeps_every_text(spark):
+    import corpus_pipeline
+
+    t, u, v = (" ".join(f"{x}{k}" for k in range(40)) for x in "tuv")
+    near = t.replace("t20", "else")
+    rows = [(1, t), (5, t), (5, u), (5, near), (6, v), (6, v), (None, t), (None, None), (7, ""), (7, ""), (8, None), (9, near)]
+    docs = spark.createDataFrame([(i, x, "en", "s", 1) for i, x in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    got = Counter((r.doc_id, r.text) for r in corpus_pipeline.STAGES[1][1](spark, docs, SF).collect())
+    assert got == Counter([(1, t), (5, u), (6, v), (None, t), (None, None), (7, ""), (7, ""), (8, None)])
 
 
 def test_mixed_rows_without_ids_are_taken_as_often_as_planned(spark):
     import corpus_pipeline
 
-    rows = [(None if i % 2 else 7, " ".join([f"w{i}"] * (i + 1)), "en", "ab"[i % 4 > 1], 1) for i in range(24)]
+    rows = [(None if i % 2 else 7, " ".join([f"w{i % 20}"] * (i % 20 + 1)), "en", "ab"[i % 4 > 1], i) for i in range(44)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
-    want = Counter({(r.doc_id, r.source, r["size"]): r.copies for r in mixing.mix_sources(docs).collect() if r.copies})
-    got = corpus_pipeline.mixed_sources(spark, docs, SF).collect()
-    assert Counter((r.doc_id, r.source, len(r.text.split())) for r in got) == want
+    want = Counter()
+    for r in mixing.mix_sources(docs).collect():
+        want[r.doc_id, r.source, r["size"]] += r.copies
+    got = corpus_pipeline.STAGES[3][1](spark, docs, SF).collect()
+    assert Counter((r.doc_id, r.source, len(r.text.split())) for r in got) == +want
+    assert max(Counter(r.n_chars for r in got).values()) <= 2
