@@ -497,6 +497,67 @@ def test_passages_go_from_end_to_end(spark):
     assert all(got[i].removed_words == 0 and got[i].text == t for i, t in rows if i not in want)
 
 
+def test_substrings_of_the_table_by_plain_rules(spark):
+    """All lines of 20 words by all pairs, then all runs of words by plain dictionaries: nothing but runs of 20 words that an earlier document has is cut, and all those of 23."""
+    from .brute import shingles
+
+    docs = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{SF}/documents.parquet").collect()}
+    lines = {(i, n): shingles(x) for i, t in docs.items() for n, x in enumerate(t.split("\n")) if len(WORD.findall(x)) >= 20}
+    by, shared, parent = {}, Counter(), {k: k for k in lines}
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for k, own in lines.items():
+        for x in own:
+            by.setdefault(x, []).append(k)
+    for keys in by.values():
+        shared.update((a, b) for n, a in enumerate(keys) for b in keys[n + 1 :])
+    for (a, b), n in shared.items():
+        if 100 * n >= 75 * (len(lines[a]) + len(lines[b]) - n):
+            x, y = find(a), find(b)
+            parent[max(x, y)] = min(x, y)
+    gone = {k for k in lines if find(k) != k}
+    stretches = {}  # words with their places, cut at lines that go
+    dead = {}
+    for i, t in docs.items():
+        at, run = 0, []
+        for n, x in enumerate(t.split("\n")):
+            w = [y.translate(ASCII_LOWER) for y in WORD.findall(x)]
+            if (i, n) in gone:
+                dead.setdefault(i, set()).update(range(at, at + len(w)))
+                stretches.setdefault(i, []).append(run)
+                run = []
+            else:
+                run = run + [(at + k, y) for k, y in enumerate(w)]
+            at += len(w)
+        stretches.setdefault(i, []).append(run)
+
+    def covered(width):
+        first, out = {}, {}
+        for i in sorted(stretches):
+            for run in stretches[i]:
+                for k in range(len(run) - width + 1):
+                    gram = tuple(y for _, y in run[k : k + width])
+                    if first.setdefault(gram, i) != i:
+                        out.setdefault(i, set()).update(p for p, _ in run[k : k + width])
+        return out
+
+    least, most = covered(23), covered(20)
+    got = {r.doc_id: r for r in paragraphs.dedup_substrings(spark.read.parquet(f"{SF}/documents.parquet")).collect()}
+    assert len(gone) > 10 and sum(map(len, least.values())) > 100
+    for i, t in docs.items():
+        raw, spans = t.encode(), got[i].removed_spans
+        out, at = set(), 0
+        for n, m in enumerate(re.finditer(rb"[^\x20\x09-\x0D]+", raw)):
+            if any(a <= m.start() < b for a, b in zip(spans[::2], spans[1::2], strict=True)):
+                out.add(n)
+        assert len(out) == got[i].removed_words and dead.get(i, set()) <= out
+        assert least.get(i, set()) <= out <= most.get(i, set()) | dead.get(i, set()), i
+
+
 def test_winnowing_meets_every_window():
     rng = np.random.default_rng(1)
     for width in (1, 4, 16, 64):
