@@ -11,6 +11,7 @@ from dataclasses import asdict, dataclass, field
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators import layout, mapping
 from ..operators.coalesce import DEFAULT_BUFFER, CoalescingFile
@@ -44,32 +45,47 @@ def parameters(spark: SparkSession, m: Manifest) -> DataFrame:
 
 
 def _commit(path: str, m: Manifest) -> None:
-    store, base = _fs(path)
-    store.create_dir(base, recursive=True)
-    with store.open_output_stream(f"{base}/manifest.json", compression=None) as out:
-        out.write(json.dumps(asdict(m)).encode())
+    _save(path, "manifest.json", asdict(m))
 
 
 def manifest(path: str) -> Manifest:
-    store, base = _fs(path)
-    with store.open_input_stream(f"{base}/manifest.json", compression=None) as f:
-        m = json.loads(f.read())
+    m = _load(path, "manifest.json")
     m["bits"] = tuple(m["bits"])
     return Manifest(**m)
 
 
+def _save(path: str, name: str, value) -> None:
+    store, base = _fs(path)
+    store.create_dir(base, recursive=True)
+    with store.open_output_stream(f"{base}/{name}", compression=None) as out:
+        out.write(json.dumps(value).encode())
+
+
+def _load(path: str, name: str):
+    store, base = _fs(path)
+    with store.open_input_stream(f"{base}/{name}", compression=None) as f:
+        return json.loads(f.read())
+
+
 def write_columnar(cells: DataFrame, first: DataFrame, path: str, m: Manifest) -> None:
-    """Cells by file: each file is one task, sorted by (sfc, level, path), so that min/max statistics of row groups follow the curve.  The manifest is written last."""
-    f = F.broadcast(first.select("file_id", "sfc_lo", "sfc_hi"))
+    """Cells by file: each file is one task, sorted by (sfc, level, path), so that min/max statistics of row groups follow the curve.  The first level (M rows) and the
+    schema are kept beside them as JSON, so that a reader needs no job to open the store.  The manifest is written last."""
+    f = F.broadcast(first.select("file_id", "sfc_lo", "sfc_hi"))  # M rows
     placed = cells.join(f, (F.col("sfc") >= F.col("sfc_lo")) & (F.col("sfc") < F.col("sfc_hi"))).drop("sfc_lo", "sfc_hi")
     placed.repartitionById(m.files, F.col("file_id")).sortWithinPartitions("file_id", "sfc", "level", "path").write.partitionBy("file_id").mode("overwrite").parquet(f"{path}/cells")
     first.coalesce(1).write.mode("overwrite").parquet(f"{path}/first_level")
+    _save(path, "schema.json", T.StructType([x for x in placed.schema if x.name != "file_id"] + [T.StructField("file_id", T.IntegerType())]).jsonValue())
+    _save(path, "first_level.json", [[r.file_id, r.sfc_lo, r.sfc_hi, r.first_proc] for r in first.select("file_id", "sfc_lo", "sfc_hi", "first_proc").collect()])
     _commit(path, m)
 
 
-def open_columnar(spark: SparkSession, path: str) -> tuple[DataFrame, DataFrame, Manifest]:
-    """(cells, first level, manifest).  Variables that older snapshots lack are null (mergeSchema)."""
-    return spark.read.option("mergeSchema", "true").parquet(f"{path}/cells"), spark.read.parquet(f"{path}/first_level"), manifest(path)
+def open_columnar(spark: SparkSession, path: str, schema: T.StructType | None = None) -> tuple[DataFrame, DataFrame, Manifest]:
+    """(cells, first level, manifest).  With the schema of a newer snapshot, variables that this one lacks are null."""
+    schema = schema or T.StructType.fromJson(_load(path, "schema.json"))
+    rows = _load(path, "first_level.json")
+    kinds = {"file_id": pa.int32(), "sfc_lo": pa.int64(), "sfc_hi": pa.int64(), "first_proc": pa.int32()}
+    first = spark.createDataFrame(pa.table({name: pa.array([r[k] for r in rows], kind) for k, (name, kind) in enumerate(kinds.items())}))
+    return spark.read.schema(schema).parquet(f"{path}/cells"), first, manifest(path)
 
 
 def buffer_of(spark: SparkSession, buffer_bytes: int | None) -> int:

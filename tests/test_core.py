@@ -184,6 +184,8 @@ def test_look_ups_prune_the_stored_snapshot(spark, capsys):
     registered.queries()["project_variables"](spark, SF).explain("formatted")
     assert "v1" not in capsys.readouterr().out.split("ReadSchema:")[1].split("\n")[0]
     cells, first, m = store.open_columnar(spark, s.columnar("lineitem"))
+    newer = store.open_columnar(spark, s.columnar("lineitem"), cells.schema.add("v5", "long"))[0]
+    assert newer.where("v5 is null and v1 is not null").count() == cells.count()
     table = {r.key: r.value for r in store.parameters(spark, m).select(F.explode("parameters")).collect()}
     assert table["files"] == "8" and table["trees"] == "512" and table["strategy"] == "object" and json.loads(table["variables"])[2]["name"] == "v3"
 
