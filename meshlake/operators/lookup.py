@@ -104,8 +104,7 @@ def box_cover(box: tuple[int, int, int, int, int, int], bits: int, max_ranges: i
 
 def in_box(box: tuple[int, int, int, int, int, int]) -> Column:
     """Cells (any level) whose root lies in the box."""
-    root = lambda a: F.expr(f"cast(shiftright(i{a}, level) as int)")
-    return (root("x") >= box[0]) & (root("x") < box[3]) & (root("y") >= box[1]) & (root("y") < box[4]) & (root("z") >= box[2]) & (root("z") < box[5])
+    return F.expr(" and ".join(f"shiftright(i{a}, level) >= {box[k]} and shiftright(i{a}, level) < {box[k + 3]}" for k, a in enumerate("xyz")))
 
 
 def get_box(cells: DataFrame, first: DataFrame, box: tuple[int, int, int, int, int, int], bits: int, max_ranges: int = 4096, max_level: int | None = None, variables: list[str] | None = None) -> DataFrame:
@@ -128,10 +127,7 @@ def get_box(cells: DataFrame, first: DataFrame, box: tuple[int, int, int, int, i
     if variables is not None:
         rows = rows.select("file_id", "sfc", "level", "path", "ix", "iy", "iz", "refined", *variables)
     if len(ranges) <= 32:
-        any_ = F.lit(False)
-        for a, b in ranges:
-            any_ = any_ | F.col("sfc").between(a, b - 1)
-        rows = rows.where(any_)
+        rows = rows.where(" or ".join(f"sfc between {a} and {b - 1}" for a, b in ranges))
     else:
         r = F.broadcast(spark.createDataFrame(ranges, "lo long, hi long"))
         rows = rows.join(r, (F.col("sfc") >= F.col("lo")) & (F.col("sfc") < F.col("hi")), "left_semi")
