@@ -103,11 +103,11 @@ def _ends(found: list[Tag]) -> dict[int, int]:
     return out
 
 
-def blocks(source: str | None) -> list[Block]:
+def blocks(source: str | None, found: list[Tag] | None = None) -> list[Block]:
     """The flat text blocks of a page in page order; a null or empty page has none.  Unclosed and crossing tags are tolerated: a skipped element is left
     out up to its own end tag, and only its tag is where it has none.  Takes time linear in the page."""
     page, source, at = _Page(), source or "", 0
-    found = list(tags(source))
+    found = list(tags(source)) if found is None else found
     ends, i, in_option = _ends(found), -1, False
     while (i := i + 1) < len(found):
         t = found[i]
@@ -247,9 +247,9 @@ def main_text(source: str | None, node=None) -> str:
     return "\n\n".join(b.text for b in main_blocks(source, node))
 
 
-def plain_text(source: str | None) -> str:
-    """All visible text of a page, one block a line."""
-    return "\n".join(b.text for b in blocks(source))
+def plain_text(source: str | None, found: list[Tag] | None = None) -> str:
+    """All visible text of a page, one block a line; found: its tags, where they are known."""
+    return "\n".join(b.text for b in blocks(source, found))
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:

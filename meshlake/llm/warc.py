@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .html_blocks import plain_text
-from .html_scan import attribute, tags
+from .html_scan import Tag, attribute, tags
 from .text import written
 
 SPACE = uuid.uuid5(uuid.NAMESPACE_URL, "urn:meshlake:derivatives")
@@ -36,14 +36,14 @@ def record_id(kind: str, *names: str) -> str:
     return f"<urn:uuid:{uuid.uuid5(SPACE, chr(10).join((kind, *names)))}>"
 
 
-def metadata_block(uri: str, headers: str, payload: bytes, source: str) -> bytes:
+def metadata_block(uri: str, headers: str, payload: bytes, found: list[Tag]) -> bytes:
     """application/warc-fields: digest, length, source headers, then what the page says of itself and its links in page order."""
     one = lambda text: " ".join(html.unescape(text or "").split())
     lines = [("payload-digest", digest(payload)), ("payload-length", str(len(payload)))]
     status, *rest = [x for x in headers.splitlines() if x.strip()] or [""]
     lines += [("http-status-line", status)] * bool(status) + [("http-header-" + k.strip().lower(), v.strip()) for k, colon, v in (x.partition(":") for x in rest) if colon]
     said, links = {}, []
-    for t in tags(source):
+    for t in found:
         if t.closing:
             continue
         if t.name == "title":
@@ -67,7 +67,8 @@ def metadata_block(uri: str, headers: str, payload: bytes, source: str) -> bytes
 def derived(rid: str, uri: str, date: str, headers: str, payload: bytes) -> Iterator[dict]:
     """The two records of one response, as header fields and block."""
     source = payload.decode("utf-8", "replace")
-    for kind, content, block in (("metadata", "application/warc-fields", metadata_block(uri, headers, payload, source)), ("conversion", "text/plain", plain_text(source).encode())):
+    found = list(tags(source))
+    for kind, content, block in (("metadata", "application/warc-fields", metadata_block(uri, headers, payload, found)), ("conversion", "text/plain", plain_text(source, found).encode())):
         yield {
             "WARC-Type": kind, "WARC-Record-ID": record_id(kind, rid, digest(payload)), "WARC-Date": date, "WARC-Target-URI": uri, "WARC-Refers-To": rid, "WARC-Refers-To-Date": date,
             "WARC-Block-Digest": digest(block), "WARC-Payload-Digest": digest(payload), "Content-Type": content, "Content-Length": str(len(block)), "block": block,
