@@ -48,7 +48,7 @@ def op6_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The shards are written below the shared folder; the rows are read from them."""
     stream = training_order.token_stream(training_order.in_file_order(table(spark, sf_dir, "documents")), byte_bpe(), 2048)
     path = shared_dir(spark, "shards")
-    index = training_order.write_shards(training_order.training_order(stream, 2048, key=20240607), path, 4096, key=20240607)
+    index = training_order.write_training_order(stream, path, 2048, key=20240607, stride_bytes=4096)
     rows = training_order.read_shards(index, path)
     return rows.select("slot", "shard", "byte_offset", "sequence", "first_doc", "tokens", F.col("crc32").alias("ids_crc32"), "ids")
 

@@ -131,8 +131,12 @@ def token_stream(rows: DataFrame, vocabulary: str, length: int, end_id: int = 0,
     return rows.select("a", "b", "id", "text").mapInArrow(batches, "a string, b long, number long, tokens int, owners array<long>, starts array<int>, ids binary")
 
 
-def _joined(rows: DataFrame, n: int, key: int, stride_bytes: int, shard_slots: int, id_bytes: int) -> DataFrame:
-    """Sequences from their pieces, which come in the order of slot and place."""
+ORDERED = "slot long, shard long, byte_offset long, sequence long, first_doc long, tokens int, ids binary"
+INDEX = "slot long, shard long, byte_offset long, sequence long, first_doc long, tokens int, bytes int, crc32 long"
+
+
+def _joined(n: int, key: int, stride_bytes: int, shard_slots: int, id_bytes: int):
+    """A step over batches: sequences (ORDERED) from their pieces, which come in the order of slot and place."""
     names = ["slot", "shard", "byte_offset", "sequence", "first_doc", "tokens", "ids"]
 
     def batches(it):
@@ -159,17 +163,11 @@ def _joined(rows: DataFrame, n: int, key: int, stride_bytes: int, shard_slots: i
         if held:
             yield done([held])
 
-    return rows.mapInArrow(batches, "slot long, shard long, byte_offset long, sequence long, first_doc long, tokens int, ids binary")
-
+    return batches
 
-def training_order(stream: DataFrame, length: int, key: int, stride_bytes: int | None = None, shard_slots: int = SHARD_SLOTS, id_bytes: int = 2) -> DataFrame:
-    """(slot, shard, byte_offset, sequence, first_doc, tokens, ids), sorted by slot; a partition holds one shard, a range of slots.
 
-    stream: chunks of token_stream().  All stretches are one stream in the order of their names, cut every ``length`` ids whatever the tasks were: the sequence that a
-    stretch ends in is joined with the start of the next.  Only the very last sequence is shorter.  Sequence numbers go to slots by the permutation of ``key``.  A length
-    that does not fit the stride is an error.  An empty table gives an empty result.
-    """
-    stride_bytes = stride_bytes or length * id_bytes
+def _dealt(stream: DataFrame, length: int, key: int, stride_bytes: int, shard_slots: int, id_bytes: int):
+    """(pieces of sequences, dealt to shards and sorted by slot and place; the step over batches that joins them)."""
     if length * id_bytes > stride_bytes:
         raise ValueError(f"{length} ids of {id_bytes} bytes do not fit a stride of {stride_bytes}")
     small_batches(stream.sparkSession, 500)
@@ -200,16 +198,22 @@ def training_order(stream: DataFrame, length: int, key: int, stride_bytes: int |
     pieces = stream.mapInArrow(batches, "slot long, at int, owner long, tokens int, ids binary")
     shards = max(1, -(-n // shard_slots))
     shard = F.call_function("div", F.col("slot"), F.lit(shard_slots).cast("long")).cast("int")
-    return _joined(pieces.repartitionById(shards, shard).sortWithinPartitions("slot", "at"), n, key, stride_bytes, shard_slots, id_bytes)
+    return pieces.repartitionById(shards, shard).sortWithinPartitions("slot", "at"), _joined(n, key, stride_bytes, shard_slots, id_bytes)
 
 
-def write_shards(ordered: DataFrame, path: str, stride_bytes: int, key: int, shard_slots: int = SHARD_SLOTS) -> DataFrame:
-    """Writes one file a shard below ``path`` (a URI of any store that Arrow's filesystems reach), index/ (Parquet) and manifest.json, and returns the index:
-    (slot, shard, byte_offset, sequence, first_doc, tokens, bytes, crc32).
+def training_order(stream: DataFrame, length: int, key: int, stride_bytes: int | None = None, shard_slots: int = SHARD_SLOTS, id_bytes: int = 2) -> DataFrame:
+    """(slot, shard, byte_offset, sequence, first_doc, tokens, ids), sorted by slot; a partition holds one shard, a range of slots.
 
-    A shard is written under a name of its task attempt and renamed when it is whole; retries and speculative copies write the same bytes.
+    stream: chunks of token_stream().  All stretches are one stream in the order of their names, cut every ``length`` ids whatever the tasks were: the sequence that a
+    stretch ends in is joined with the start of the next.  Only the very last sequence is shorter.  Sequence numbers go to slots by the permutation of ``key``.  A length
+    that does not fit the stride is an error.  An empty table gives an empty result.
     """
-    spark = ordered.sparkSession
+    pieces, joined = _dealt(stream, length, key, stride_bytes or length * id_bytes, shard_slots, id_bytes)
+    return pieces.mapInArrow(joined, ORDERED)
+
+
+def _into_files(path: str, stride_bytes: int):
+    """A step over batches: writes sequences (ORDERED) to their shards and leaves their rows of the index (INDEX)."""
 
     def batches(it):
         from pyarrow import fs
@@ -240,12 +244,15 @@ def write_shards(ordered: DataFrame, path: str, stride_bytes: int, key: int, sha
             yield pa.RecordBatch.from_arrays([*batch.columns[:6], pa.array(sizes, pa.int32()), pa.array(sums, pa.int64())], [*batch.schema.names[:6], "bytes", "crc32"])
         close()
 
+    return batches
+
+
+def _indexed(rows: DataFrame, path: str, stride_bytes: int, key: int, shard_slots: int) -> DataFrame:
+    """Runs ``rows`` (INDEX, whose making writes the shards) into index/, adds the manifest and returns the index."""
     from pyarrow import fs
 
-    rows = ordered.select("slot", "shard", "byte_offset", "sequence", "first_doc", "tokens", "ids")
-    schema = "slot long, shard long, byte_offset long, sequence long, first_doc long, tokens int, bytes int, crc32 long"
-    rows.mapInArrow(batches, schema).write.mode("overwrite").parquet(f"{path}/index")
-    index = spark.read.schema(schema).parquet(f"{path}/index")
+    rows.write.mode("overwrite").parquet(f"{path}/index")
+    index = rows.sparkSession.read.schema(INDEX).parquet(f"{path}/index")
     slots = index.count()
     manifest = {"stride_bytes": stride_bytes, "shard_slots": shard_slots, "key": key, "slots": slots, "shards": -(-slots // shard_slots)}
     store, base = fs.FileSystem.from_uri(path)
@@ -255,6 +262,28 @@ def write_shards(ordered: DataFrame, path: str, stride_bytes: int, key: int, sha
     return index
 
 
+def write_shards(ordered: DataFrame, path: str, stride_bytes: int, key: int, shard_slots: int = SHARD_SLOTS) -> DataFrame:
+    """Writes one file a shard below ``path`` (a URI of any store that Arrow's filesystems reach), index/ (Parquet) and manifest.json, and returns the index:
+    (slot, shard, byte_offset, sequence, first_doc, tokens, bytes, crc32).
+
+    A shard is written under a name of its task attempt and renamed when it is whole; retries and speculative copies write the same bytes.
+    """
+    rows = ordered.select("slot", "shard", "byte_offset", "sequence", "first_doc", "tokens", "ids")
+    return _indexed(rows.mapInArrow(_into_files(path, stride_bytes), INDEX), path, stride_bytes, key, shard_slots)
+
+
+def write_training_order(stream: DataFrame, path: str, length: int, key: int, stride_bytes: int | None = None, shard_slots: int = SHARD_SLOTS, id_bytes: int = 2) -> DataFrame:
+    """write_shards() of training_order(), joined and written by one Python worker a task.
+
+    With a worker for each of the two steps an executor has twice as many workers as cores.  They are used in turn from then on, so every one of them comes to hold a
+    tokenizer and the pieces that it remembers.
+    """
+    stride_bytes = stride_bytes or length * id_bytes
+    pieces, joined = _dealt(stream, length, key, stride_bytes, shard_slots, id_bytes)
+    into_files = _into_files(path, stride_bytes)
+    return _indexed(pieces.mapInArrow(lambda it: into_files(joined(it)), INDEX), path, stride_bytes, key, shard_slots)
+
+
 def read_shards(index: DataFrame, path: str) -> DataFrame:
     """``index`` with ids, read from the shards (each task reads its slots in order) and held against their checksums: a damaged or missing slot is an error."""
 

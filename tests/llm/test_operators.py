@@ -454,6 +454,26 @@ def test_training_order_is_that_of_the_files_however_they_are_split(spark, tmp_p
     assert all(r.first_doc == rows[int(np.searchsorted(to, 256 * r.sequence, side="right")) - 1].doc_id for r in one)
 
 
+def test_training_order_keeps_one_python_worker_a_task(spark, tmp_path, edge):
+    status = spark._jsparkSession.sharedState().statusStore()
+    begun = status.executionsCount()
+    assert queries.op6_training_order(spark, SF).count() > 0
+    plans = [e.physicalPlanDescription() for e in (status.executionsList().apply(k) for k in range(begun, status.executionsCount()))]
+    # The tree of each plan as it ran, from the last step to the first: between two exchanges lies what one task does.
+    stages = [part for plan in plans for part in re.split("Exchange", plan.split("== Initial Plan ==")[0].split("\n\n")[0])]
+    assert sum(part.count("MapInArrow") for part in stages) >= 4 and max(part.count("MapInArrow") for part in stages) == 1
+
+    rows = training_order.token_stream(training_order.in_id_order(edge), queries.byte_bpe(), 32)
+    two = training_order.write_shards(training_order.training_order(rows, 32, 5, 64, shard_slots=7), f"file://{tmp_path}/two", 64, 5, 7)
+    one = training_order.write_training_order(rows, f"file://{tmp_path}/one", 32, 5, 64, shard_slots=7)
+    assert one.schema == two.schema and sorted(one.collect()) == sorted(two.collect())
+    assert dict(training_order.read_slots(f"file://{tmp_path}/one")) == dict(training_order.read_slots(f"file://{tmp_path}/two"))
+    empty = training_order.token_stream(training_order.in_id_order(edge.limit(0)), queries.byte_bpe(), 32)
+    assert training_order.write_training_order(empty, f"file://{tmp_path}/e", 32, 5).count() == 0 and [*training_order.read_slots(f"file://{tmp_path}/e")] == []
+    with pytest.raises(ValueError, match="stride"):
+        training_order.write_training_order(rows, f"file://{tmp_path}/s", 32, 5, 63)
+
+
 def words(rng, n):
     return " ".join(f"{rng.choice('abcdefgh')}{rng.randrange(10**6)}" for _ in range(n))
 
