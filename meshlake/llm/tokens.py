@@ -20,8 +20,8 @@ from pyspark.sql import functions as F
 
 from .text import slices, span_hashes
 
-#: Pieces that a worker remembers before it starts anew (about 60 bytes each).
-CACHE_PIECES = 1 << 20
+#: Pieces, and ids of pieces, that a worker remembers before it starts anew; its arrays double up to 70 MB for these (ids: with those of one more slice).
+CACHE_PIECES, CACHE_IDS = 1 << 20, 6 << 20
 
 # Bytes that may follow a space that begins a token: printable ASCII, and first bytes of characters of which none is white space.
 _SAFE = np.zeros(256, bool)
@@ -198,12 +198,16 @@ class PieceTokenizer:
         starts = np.flatnonzero(cut)
         ends = np.append(starts[1:], n)
         keys = span_hashes(data, starts, ends)
-        if self.count > CACHE_PIECES:
+        if self.filled > CACHE_IDS:
             self.clear()
         place = self.known.find(keys)
         missing = np.flatnonzero(place < 0)
         if len(missing):
             new, first = np.unique(keys[missing], return_index=True)
+            if self.count and self.count + len(new) > CACHE_PIECES:  # before the arrays double for them
+                self.clear()
+                missing = np.arange(len(keys))
+                new, first = np.unique(keys, return_index=True)
             first = missing[first]
             order = np.argsort(first)
             self._learn(new[order], data, kinds, starts[first[order]], ends[first[order]])

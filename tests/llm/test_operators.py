@@ -454,6 +454,22 @@ def test_training_order_is_that_of_the_files_however_they_are_split(spark, tmp_p
     assert all(r.first_doc == rows[int(np.searchsorted(to, 256 * r.sequence, side="right")) - 1].doc_id for r in one)
 
 
+def test_pieces_remembered_by_a_tokenizer_are_bounded(monkeypatch):
+    monkeypatch.setattr(tokens, "CACHE_PIECES", 1000)
+    monkeypatch.setattr(tokens, "CACHE_IDS", 3000, raising=False)
+    rng = random.Random(3)
+    made, plain = tokens.PieceTokenizer(queries.byte_bpe(), added=True), tokens.PieceTokenizer(queries.byte_bpe(), added=True).tokenizer
+    # 300 new words a call, some of the call before; then texts that no place cuts, one piece each.
+    calls = [[f"{words(rng, 100)} w{k} w{k - 1} {words(rng, 50)}", "", f"w{k}"] for k in range(20)] + [["".join(chr(0x4E00 + rng.randrange(20000)) for _ in range(200)) for _ in range(3)] for _ in range(20)]
+    most = 0
+    for call in calls:
+        ids, to = made.encode(*text.buffers(pa.array(call)))
+        assert [ids[a:b].tolist() for a, b in zip(to[:-1], to[1:], strict=True)] == [e.ids for e in plain.encode_batch(call, add_special_tokens=False)]
+        assert made.count <= 1000 and len(made.known.keys) <= 1 << 16
+        most = max(most, len(ids))
+        assert made.filled <= 3000 + most
+
+
 def test_training_order_keeps_one_python_worker_a_task(spark, tmp_path, edge):
     status = spark._jsparkSession.sharedState().statusStore()
     begun = status.executionsCount()
